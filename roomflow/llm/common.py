@@ -48,3 +48,14 @@ def ascii_lower(c: Column) -> Column:
 def word_count(text: Column) -> Column:
     """Number of `[^\\x20\\x09-\\x0D]+` in the text; a null text has none."""
     return F.coalesce(F.regexp_count(text, F.lit(r"[^\x20\x09-\x0D]+")), F.lit(0)).cast("long")
+
+
+def text_slices(batches, rows: int = 256, most_chars: int = 4 << 20):
+    """Splits Arrow batches so that Python holds few texts at a time: yields RecordBatches of at
+    most `rows` rows and, unless one row is longer, about `most_chars` bytes."""
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        step = max(1, min(rows, int(most_chars / (batch.nbytes / batch.num_rows + 1))))
+        for i in range(0, batch.num_rows, step):
+            yield batch.slice(i, step)

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import word_count
-from .operators import exact_dedup, mixing, url_filter
+from .operators import exact_dedup, language_id, mixing, packing, url_filter, warc
 
 RULES = [
     url_filter.Rule("allow", "org", "/"),
@@ -22,6 +22,21 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def tokenizer_path() -> str:
+    from roomflow import _tokenizer_assets
+
+    return _tokenizer_assets.path("word_bpe_49k.json")
+
+
+def op1_warc_archives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = warc.round_trip(spark, table(spark, sf_dir, "pages"))
+    return out.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "url")
+
+
+def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.identify(table(spark, sf_dir, "documents"))
+
+
 def op7_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "source", word_count(F.col("text")).alias("n"))
     out = mixing.mix(docs, F.array("source"), F.col("n"), MIX)
@@ -40,7 +55,11 @@ def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_filter.filter_urls(pages, RULES, listed).select("page_id", "host", "path", "rule", "verdict", "canonical_url")
 
 
-QUERIES = {f.__name__: f for f in (op7_mix_sources, op9_exact_dedup, op10_url_filter)}
+def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack_documents(table(spark, sf_dir, "documents"), tokenizer_path())
+
+
+QUERIES = {f.__name__: f for f in (op1_warc_archives, op2_language_id, op7_mix_sources, op8_best_fit_packing, op9_exact_dedup, op10_url_filter)}
 
 ORACLES = {
     "op9_exact_dedup": r"""
