@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import word_count
-from .operators import exact_dedup, language_id, mixing, packing, url_filter, warc
+from .common import staged, word_count
+from .operators import exact_dedup, fingerprints, language_id, mixing, packing, secrets, url_filter, warc
 
 RULES = [
     url_filter.Rule("allow", "org", "/"),
@@ -37,8 +37,17 @@ def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.identify(table(spark, sf_dir, "documents"))
 
 
+def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return secrets.scan(docs, secrets.fit(docs))
+
+
+def op5_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.compare_with_next(table(spark, sf_dir, "documents"))
+
+
 def op7_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents").select("doc_id", "source", word_count(F.col("text")).alias("n"))
+    docs = staged(table(spark, sf_dir, "documents").select("doc_id", "source", word_count(F.col("text")).alias("n")), "sizes")
     out = mixing.mix(docs, F.array("source"), F.col("n"), MIX)
     return out.select("doc_id", "size", "source_size", "target", (F.col("size") * F.col("copies")).cast("long").alias("taken"), "copies")
 
@@ -59,7 +68,7 @@ def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), tokenizer_path())
 
 
-QUERIES = {f.__name__: f for f in (op1_warc_archives, op2_language_id, op7_mix_sources, op8_best_fit_packing, op9_exact_dedup, op10_url_filter)}
+QUERIES = {f.__name__: f for f in (op1_warc_archives, op2_language_id, op3_secret_scan, op5_fingerprints, op7_mix_sources, op8_best_fit_packing, op9_exact_dedup, op10_url_filter)}
 
 ORACLES = {
     "op9_exact_dedup": r"""
