@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import staged, word_count
-from .operators import exact_dedup, fingerprints, language_id, mixing, packing, secrets, url_filter, warc
+from .operators import exact_dedup, fingerprints, language_id, mixing, near_dedup, packing, secrets, url_filter, warc
 
 RULES = [
     url_filter.Rule("allow", "org", "/"),
@@ -46,6 +46,10 @@ def op5_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.compare_with_next(table(spark, sf_dir, "documents"))
 
 
+def op6_hyperminhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dedup.near_duplicates(table(spark, sf_dir, "documents"), words=4, percent=80)
+
+
 def op7_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = staged(table(spark, sf_dir, "documents").select("doc_id", "source", word_count(F.col("text")).alias("n")), "sizes")
     out = mixing.mix(docs, F.array("source"), F.col("n"), MIX)
@@ -68,7 +72,7 @@ def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), tokenizer_path())
 
 
-QUERIES = {f.__name__: f for f in (op1_warc_archives, op2_language_id, op3_secret_scan, op5_fingerprints, op7_mix_sources, op8_best_fit_packing, op9_exact_dedup, op10_url_filter)}
+QUERIES = {f.__name__: f for f in (op1_warc_archives, op2_language_id, op3_secret_scan, op5_fingerprints, op6_hyperminhash_dedup, op7_mix_sources, op8_best_fit_packing, op9_exact_dedup, op10_url_filter)}
 
 ORACLES = {
     "op9_exact_dedup": r"""
