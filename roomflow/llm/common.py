@@ -50,6 +50,13 @@ def word_count(text: Column) -> Column:
     return F.coalesce(F.regexp_count(text, F.lit(r"[^\x20\x09-\x0D]+")), F.lit(0)).cast("long")
 
 
+def small_batches(df: DataFrame) -> DataFrame:
+    """Has Spark hand texts to Python in Arrow batches of about 8 MB (a runtime setting that has
+    no effect on results), so that a worker's memory does not depend on the length of texts."""
+    df.sparkSession.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(8 << 20))
+    return df
+
+
 def text_slices(batches, rows: int = 256, most_chars: int = 4 << 20):
     """Splits Arrow batches so that Python holds few texts at a time: yields RecordBatches of at
     most `rows` rows and, unless one row is longer, about `most_chars` bytes."""

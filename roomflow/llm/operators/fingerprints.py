@@ -12,7 +12,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..common import shuffle_parts, text_slices
+from ..common import shuffle_parts, small_batches, text_slices
 
 SAMPLES = 128
 #: Increments and multipliers of a published 64-bit mixing function.
@@ -176,7 +176,7 @@ def compare_with_next(docs: DataFrame, samples: int = SAMPLES, id_col: str = "do
     empty one. Null ids come last in the order; rows of equal id follow each other by text. A
     single row is its own next document; an empty table gives no rows. Extra columns are ignored.
     """
-    return in_descending_pairs(docs, id_col, text_col).mapInArrow(_compare(samples), SCHEMA)
+    return small_batches(in_descending_pairs(docs, id_col, text_col)).mapInArrow(_compare(samples), SCHEMA)
 
 
 def fingerprint(docs: DataFrame, samples: int = SAMPLES, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

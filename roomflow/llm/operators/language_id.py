@@ -11,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..common import text_slices
+from ..common import small_batches, text_slices
 
 UNKNOWN = "und"
 LETTER = re.compile(r"[^\W\d_]")
@@ -202,7 +202,7 @@ def predict(docs: DataFrame, model: PpmModel, id_col: str = "doc_id", text_col:
                     lang[i], score[i], rate[i] = m.languages[best[k]], float(p[k]), float(bits[k, best[k]] / size[k])
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(lang, pa.string()), pa.array(score, pa.float64()), pa.array(rate, pa.float64())], names=[*keep, "lang_pred", "score", "bits_per_byte"])
 
-    return docs.select(*keep, F.col(text_col).alias("_text")).mapInArrow(score, schema)
+    return small_batches(docs.select(*keep, F.col(text_col).alias("_text"))).mapInArrow(score, schema)
 
 
 def held_out(id_col: Column) -> Column:

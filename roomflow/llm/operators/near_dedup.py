@@ -12,7 +12,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..common import staged, text_slices
+from ..common import small_batches, staged, text_slices
 from .components import components
 from .fingerprints import MIX1, _mixed
 
@@ -187,7 +187,7 @@ def near_classes(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str
     """
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("row"), F.col(text_col).alias("text"))
-    signs = staged(rows.mapInArrow(_signs(words), SIGNS), "signatures")
+    signs = staged(small_batches(rows).mapInArrow(_signs(words), SIGNS), "signatures")
     some = signs.where("n_shingles > 0")
     classes = staged(some.groupBy("set_hash").agg(F.min("row").alias("cls"), F.min("doc_id").alias("low"), F.first("n_shingles").alias("n")), "classes")
     # band keys of one row of each class; an all-empty band says nothing
@@ -204,7 +204,7 @@ def near_classes(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str
     few = wanted.count() <= BROADCAST_IDS
     texts = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("text"))
     texts = texts.join(F.broadcast(ids) if few else ids, F.col("_id").eqNullSafe(F.col("doc_id")), "left_semi").select("text")
-    sets = texts.mapInArrow(_sets(words), "set_hash string, regs binary, shingles binary")
+    sets = small_batches(texts).mapInArrow(_sets(words), "set_hash string, regs binary, shingles binary")
     sets = staged(sets.join(wanted.select("set_hash", "cls"), "set_hash").drop("set_hash").dropDuplicates(["cls"]), "sets")
 
     def verified(pairs: DataFrame) -> DataFrame:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import functools
+import os
 import re
 import zlib
 from collections.abc import Iterator
@@ -11,11 +13,21 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..common import staged, text_slices
+from ..common import small_batches, staged, text_slices
 
 PIECE = "doc_id long, row long, piece int, start long, length long, ids_crc32 long"
 SALTS = 64
 CHUNK = re.compile("[^ \t\n\r]+")
+PLAIN = re.compile("[!-&(-~À-ÖØ-öø-ÿ]+")
+PART = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+|[0-9]|[^0-9A-Za-zÀ-ÖØ-öø-ÿ]+")
+
+
+def byte_letters() -> dict[int, str]:
+    """The tokenizer's letters for bytes: printable bytes stand for themselves, the others for the
+    characters from 256 on, in order."""
+    plain = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    rest = [b for b in range(256) if b not in plain]
+    return {b: chr(b) for b in plain} | {b: chr(256 + i) for i, b in enumerate(rest)}
 
 
 class ChunkEncoder:
@@ -23,37 +35,66 @@ class ChunkEncoder:
 
     The tokenizer's pre-tokenizer drops white space and never matches across it, and no character
     composes with a preceding blank, so the ids of a text are those of its chunks in turn. Chunks
-    repeat, and so the ids of the last `most` different ones are kept.
+    repeat, and so the ids of up to `most` different ones are kept, and of as many of their parts.
+    A chunk of Latin-1 letters and ASCII signs without an apostrophe falls into parts (a run of
+    letters, a digit, a run of signs) that the pre-tokenizer would make too, and these go straight
+    to the merge model; all other chunks take the tokenizer's whole way.
     """
 
-    def __init__(self, path: str, most: int = 200_000):
+    def __init__(self, path: str, most: int = 100_000):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # Spark has a task on every core
         from tokenizers import Tokenizer
 
-        self.tokenizer, self.known, self.most = Tokenizer.from_file(path), {}, most
+        self.tokenizer, self.known, self.parts, self.most = Tokenizer.from_file(path), {}, {}, most
         self.tokenizer.encode_special_tokens = True  # such strings in a text are ordinary text
+        self.model, self.letters = self.tokenizer.model, byte_letters()
+
+    def _part(self, part: str) -> bytes:
+        own = part if part.isascii() else "".join(map(self.letters.get, part.encode()))
+        ids = b"".join([t.id.to_bytes(4, "little") for t in self.model.tokenize(own)])
+        self.parts[part] = ids
+        return ids
+
+    def _chunk(self, chunk: str) -> bytes | None:
+        if not PLAIN.fullmatch(chunk):
+            return None
+        parts = self.parts
+        ids = b"".join([parts.get(p) or self._part(p) for p in PART.findall(chunk.lower())])
+        self.known[chunk] = ids
+        return ids
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids as little-endian unsigned 32-bit numbers."""
-        chunks = [CHUNK.findall(t) for t in texts]
-        known = self.known
-        fresh = list({c for own in chunks for c in own if c not in known})
-        if len(known) + len(fresh) > self.most:
-            self.known = known = {}
-            fresh = list({c for own in chunks for c in own})
-        for i in range(0, len(fresh), 4096):
-            part = fresh[i : i + 4096]
-            for c, e in zip(part, self.tokenizer.encode_batch_fast(part, add_special_tokens=False), strict=True):
-                known[c] = b"".join(x.to_bytes(4, "little") for x in e.ids)
-        return [b"".join([known[c] for c in own]) for own in chunks]
+        if len(self.known) > self.most:
+            self.known = {}
+        if len(self.parts) > self.most:
+            self.parts = {}
+        known, out = self.known, []
+        for text in texts:
+            own = CHUNK.findall(text)
+            ids = [known.get(c) or self._chunk(c) for c in own]
+            if None in ids:
+                odd = list({c for c, i in zip(own, ids, strict=True) if i is None})
+                for c, e in zip(odd, self.tokenizer.encode_batch_fast(odd, add_special_tokens=False), strict=True):
+                    known[c] = b"".join([x.to_bytes(4, "little") for x in e.ids])
+                ids = [known[c] if i is None else i for c, i in zip(own, ids, strict=True)]
+            out.append(b"".join(ids))
+        return out
+
+
+@functools.cache
+def encoder(path: str) -> ChunkEncoder:
+    """One for each worker process: tasks that follow each other share it."""
+    return ChunkEncoder(path)
 
 
 def _pieces(path: str, capacity: int, end_id: int):
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder = ChunkEncoder(path)
+        own_encoder = encoder(path)
         for b in text_slices(batches):
             docs, rows, texts = (c.to_pylist() for c in b.columns)
             out = []
-            for doc, row, ids in zip(docs, rows, encoder.encode([t or "" for t in texts]), strict=True):
+            for doc, row, ids in zip(docs, rows, own_encoder.encode([t or "" for t in texts]), strict=True):
                 ids += end_id.to_bytes(4, "little")
                 for k, at in enumerate(range(0, len(ids), 4 * capacity)):
                     own = ids[at : at + 4 * capacity]
@@ -68,7 +109,7 @@ def token_pieces(docs: DataFrame, tokenizer_path: str, capacity: int = 2048, end
     """Pieces of at most `capacity` ids of every document, closed by `end_id`: doc_id, row (a
     number of the row's own), piece, start, length, ids_crc32. Null texts count as empty."""
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("row"), F.col(text_col).alias("text"))
-    return rows.mapInArrow(_pieces(tokenizer_path, capacity, end_id), PIECE)
+    return small_batches(rows).mapInArrow(_pieces(tokenizer_path, capacity, end_id), PIECE)
 
 
 def fullest(counts: dict[int, int], room: int) -> dict[int, int]:

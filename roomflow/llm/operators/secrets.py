@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..common import text_slices
+from ..common import small_batches, text_slices
 
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
@@ -225,4 +225,4 @@ def scan(docs: DataFrame, net: CharCnn, id_col: str = "doc_id", text_col: str =
             counts = [[sum(k == j for _, k, _ in x) for x in base] for j in range(3)]
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), *(pa.array(c, pa.int64()) for c in counts), pa.array(digests, pa.string()), pa.array(text_of[len(texts) :], pa.string()), pa.array(learned, pa.int64()), pa.array(top, pa.float64())], names=[x.split()[0] for x in SCHEMA.split(", ")])
 
-    return docs.select(F.col(id_col).cast("long"), text_col).mapInArrow(run, SCHEMA)
+    return small_batches(docs.select(F.col(id_col).cast("long"), text_col)).mapInArrow(run, SCHEMA)

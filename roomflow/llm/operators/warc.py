@@ -15,7 +15,7 @@ import zstandard as zs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..common import new_folder, shuffle_parts, staged, text_slices
+from ..common import new_folder, shuffle_parts, small_batches, staged, text_slices
 
 # Fixed values of the formats.
 DICT_MAGIC, FRAME_MAGIC = 0x184D2A5D, b"\x28\xb5\x2f\xfd"
@@ -144,7 +144,7 @@ def write_archives(pages: DataFrame, folder: str, min_bytes: int = 0, archive_by
     typed = record_types(pages, min_bytes).select("page_id", "url", "html", "sha1", "payload_bytes", "record_type", "refers_to")
     fs, root = open_store(folder)
     fs.create_dir(root, recursive=True)
-    return staged(typed.mapInArrow(_write(folder, archive_bytes, dict_bytes), MANIFEST), "warc-manifest")
+    return staged(small_batches(typed).mapInArrow(_write(folder, archive_bytes, dict_bytes), MANIFEST), "warc-manifest")
 
 
 def _read(folder: str, payloads: bool):
