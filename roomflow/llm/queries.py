@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import staged, word_count
-from .operators import exact_dedup, fingerprints, language_id, mixing, near_dedup, packing, secrets, url_filter, warc
+from .operators import exact_dedup, fingerprints, language_id, mixing, near_dedup, packing, secrets, suffix_dedup, url_filter, warc
 
 RULES = [
     url_filter.Rule("allow", "org", "/"),
@@ -42,6 +42,10 @@ def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan(docs, secrets.fit(docs))
 
 
+def op4_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.remove_repeats(table(spark, sf_dir, "documents"), window=400)
+
+
 def op5_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.compare_with_next(table(spark, sf_dir, "documents"))
 
@@ -72,7 +76,7 @@ def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack_documents(table(spark, sf_dir, "documents"), tokenizer_path())
 
 
-QUERIES = {f.__name__: f for f in (op1_warc_archives, op2_language_id, op3_secret_scan, op5_fingerprints, op6_hyperminhash_dedup, op7_mix_sources, op8_best_fit_packing, op9_exact_dedup, op10_url_filter)}
+QUERIES = {f.__name__: f for f in (op1_warc_archives, op2_language_id, op3_secret_scan, op4_suffix_array_dedup, op5_fingerprints, op6_hyperminhash_dedup, op7_mix_sources, op8_best_fit_packing, op9_exact_dedup, op10_url_filter)}
 
 ORACLES = {
     "op9_exact_dedup": r"""
