@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 import hashlib
 from collections import Counter
 from collections.abc import Iterator
@@ -25,64 +26,92 @@ def _mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
+@functools.cache
+def gamma_quantiles(bits: int = 16) -> np.ndarray:
+    """Quantiles of the gamma distribution of shape 2 at the centres of 2^bits equal parts, by
+    Newton's method on 1 - (1 + x) exp(-x) = q."""
+    q = (np.arange(1 << bits) + 0.5) / (1 << bits)
+    x = np.sqrt(2 * q) - np.log1p(-q)
+    for _ in range(60):
+        x = np.maximum(x - (1 - (1 + x) * np.exp(-x) - q) / (x * np.exp(-x)), x / 4)
+    return x
+
+
 class WeightedSampler:
     """Signatures of weighted sets whose places agree with the probability that equals the
     generalised Jaccard similarity (sum of minima over sum of maxima).
 
-    For a term and each sample there are two gamma variates (shape 2) and a uniform one, drawn by
-    hashing the term; from them and the weight follow a level and a rank, and the term of lowest
-    rank is sampled with its level. Ranks of (term, weight) pairs are kept for reuse.
+    For a term and each sample there are two gamma variates (shape 2) and a uniform one, each read
+    from 16 bits of a hash of the term; from them and the weight follow a level and a rank, and
+    the term of lowest rank is sampled with its level. Ranks of (term, weight) pairs are kept for
+    reuse, `most` at a time.
     """
 
-    def __init__(self, samples: int = SAMPLES, most: int = 60_000):
+    def __init__(self, samples: int = SAMPLES, most: int = 80_000):
         self.samples, self.most = samples, most
-        self.streams = (np.arange(5 * samples, dtype=np.uint64) + np.uint64(1)) * GOLDEN
+        self.streams = (np.arange(samples, dtype=np.uint64) + np.uint64(1)) * GOLDEN
         self.known: dict[tuple[str, int], int] = {}
-        self.rank, self.sign = np.empty((0, samples), np.float32), np.empty((0, samples), np.uint16)
-
-    def _draw(self, pairs: list[tuple[str, int]]) -> tuple[np.ndarray, np.ndarray]:
-        seed = np.array([xxhash.xxh64_intdigest(t.encode()) for t, _ in pairs], np.uint64)[:, None]
-        log_weight = np.log(np.array([w for _, w in pairs], np.float64))[:, None]
-        u = (_mixed(seed + self.streams) >> np.uint64(11)) * 2.0**-53 + 2.0**-54
-        u = u.reshape(len(pairs), 5, self.samples)
-        r, c = -np.log(u[:, 0] * u[:, 1]), -np.log(u[:, 2] * u[:, 3])
-        level = np.floor(log_weight / r + u[:, 4])
-        rank = np.log(c) - r * (level - u[:, 4] + 1)
-        sign = _mixed(seed ^ _mixed(level.astype(np.int64).astype(np.uint64) + self.streams[: self.samples]))
-        return rank.astype(np.float32), (sign >> np.uint64(48)).astype(np.uint16)
+        self.rank, self.sign = np.empty((most, samples), np.float32), np.empty((most, samples), np.uint16)
+        self.uses = np.zeros(most, np.int64)
+        gamma = gamma_quantiles()
+        self.r, self.per_r, self.log_c = gamma.astype(np.float32), (1 / gamma).astype(np.float32), np.log(gamma).astype(np.float32)
+
+    def _draw(self, pairs: list[tuple[str, int]], at: int) -> None:
+        seed = np.array([xxhash.xxh64_intdigest(t) for t, _ in pairs], np.uint64)[:, None]
+        log_weight = np.log(np.array([w for _, w in pairs], np.float32))[:, None]
+        words = _mixed(seed + self.streams).view(np.uint16).reshape(len(pairs), self.samples, 4)
+        r, beta = self.r[words[:, :, 0]], (words[:, :, 2] + np.float32(0.5)) * np.float32(2.0**-16)
+        level = np.floor(log_weight * self.per_r[words[:, :, 0]] + beta)
+        self.rank[at : at + len(pairs)] = self.log_c[words[:, :, 1]] - r * (level - beta + 1)
+        self.sign[at : at + len(pairs)] = words[:, :, 3] ^ (level.astype(np.int32) * 40503).astype(np.uint16)
 
     def _places(self, sets: list[dict[str, int]]) -> list[np.ndarray]:
+        """Rows of the kept ranks; callers give sets of `most` different pairs in all at most."""
         fresh = list({p for s in sets for p in s.items() if p not in self.known})
         if len(self.known) + len(fresh) > self.most:
-            self.known, self.rank, self.sign = {}, self.rank[:0], self.sign[:0]
-            fresh = list({p for s in sets for p in s.items()})
-        if fresh:
-            drawn = [self._draw(fresh[i : i + 1024]) for i in range(0, len(fresh), 1024)]
-            self.known.update(zip(fresh, range(len(self.rank), len(self.rank) + len(fresh)), strict=True))
-            self.rank = np.concatenate([self.rank, *(x[0] for x in drawn)])
-            self.sign = np.concatenate([self.sign, *(x[1] for x in drawn)])
+            self._make_room(max(0, min(self.most // 2, self.most - sum(map(len, sets)))))
+            fresh = list({p for s in sets for p in s.items() if p not in self.known})
+        for i in range(0, len(fresh), 512):
+            part, at = fresh[i : i + 512], len(self.known)
+            self._draw(part, at)
+            self.known.update(zip(part, range(at, at + len(part)), strict=True))
         known = self.known
-        return [np.fromiter((known[p] for p in s.items()), np.int64, len(s)) for s in sets]
+        out = [np.fromiter(map(known.__getitem__, s.items()), np.int64, len(s)) for s in sets]
+        for at in out:
+            self.uses[at] += 1
+        return out
+
+    def _make_room(self, keep: int) -> None:
+        names, n = list(self.known), len(self.known)
+        best = np.sort(np.argsort(-self.uses[:n], kind="stable")[:keep])
+        self.rank[: len(best)], self.sign[: len(best)] = self.rank[best], self.sign[best]
+        self.uses[: len(best)], self.uses[len(best) :] = self.uses[best] // 2, 0
+        self.known = {names[i]: k for k, i in enumerate(best.tolist())}
 
     def signatures(self, sets: list[dict[str, int]]) -> list[np.ndarray | None]:
         """16 bits a sample; None for an empty set."""
         out: list[np.ndarray | None] = []
-        places, every = self._places(sets), np.arange(self.samples)
-        for at in places:
-            if not len(at):
-                out.append(None)
-                continue
-            best, where = None, None
-            for i in range(0, len(at), 4096):  # very long texts in parts
-                rank = self.rank[at[i : i + 4096]]
-                low = rank.argmin(0)
-                value, own = rank[low, every], at[i + low]
-                if best is None:
-                    best, where = value, own
-                else:
-                    where, best = np.where(value < best, own, where), np.minimum(value, best)
-            out.append(self.sign[where, every])
-        return out
+        group: list[dict[str, int]] = []
+        for s in sets:
+            if sum(map(len, group)) + len(s) > self.most:
+                out += self._signatures(group)
+                group = []
+            if len(s) > self.most:  # the lowest rank of parts is the lowest of all
+                items = list(s.items())
+                parts = [self._lowest(self._places([dict(items[i : i + self.most])])[0]) for i in range(0, len(items), self.most)]
+                ranks, signs = np.stack([p[0] for p in parts]), np.stack([p[1] for p in parts])
+                out.append(signs[ranks.argmin(0), np.arange(self.samples)])
+            else:
+                group.append(s)
+        return out + self._signatures(group)
+
+    def _signatures(self, sets: list[dict[str, int]]) -> list[np.ndarray | None]:
+        return [self._lowest(at)[1] if len(at) else None for at in self._places(sets)]
+
+    def _lowest(self, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        rank, every = self.rank[at], np.arange(self.samples)
+        low = rank.argmin(0)
+        return rank[low, every], self.sign[at[low], every]
 
 
 def terms(text: str) -> dict[str, int]:
