@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from roomflow.llm.common import new_folder, staged, word_count
+from roomflow.llm.common import at_hand, new_folder, staged, word_count
 from roomflow.llm.operators import exact_dedup, language_id, mixing, near_dedup, packing
 from roomflow.llm.queries import MIX, tokenizer_path
 
@@ -40,7 +40,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """As many copies of each document (0, 1 or 2) as its source's target asks for."""
     sizes = staged(docs.select("doc_id", "source", word_count(F.col("text")).alias("n")), "sizes")
     taken = mixing.mix(sizes, F.array("source"), F.col("n"), MIX).groupBy(F.col("doc_id").alias("_id")).agg(F.max("copies").alias("_copies"))
-    out = docs.join(taken.where("_copies > 0"), F.col("doc_id").eqNullSafe(F.col("_id")))
+    out = docs.join(at_hand(staged(taken.where("_copies > 0"), "taken")), F.col("doc_id").eqNullSafe(F.col("_id")))
     return out.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_copies")))).select(*docs.columns)
 
 

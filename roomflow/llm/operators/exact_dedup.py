@@ -9,7 +9,7 @@ from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..common import BLANKS, shuffle_parts, staged
+from ..common import BLANKS, at_hand, shuffle_parts, staged
 
 RUN = "bucket int, run int, digest string, best_len long, best_id long, best_row long, size long"
 
@@ -121,10 +121,19 @@ def exact_groups(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 
 def drop_copies(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of `docs` that stay, with all their columns; one row of each group."""
-    best = tree_merge(digest_table(docs, id_col, text_col)).select(
-        F.col("digest").alias("_digest"), F.col("best_id").alias("_id"), F.col("best_len").alias("_len")
-    )
-    own = docs.withColumns({"_own": F.sha2(normalised(F.col(text_col)).cast("binary"), 256), "_n": F.length(F.coalesce(F.col(text_col), F.lit(""))).cast("long")})
-    same = (F.col("_own") == F.col("_digest")) & F.col(id_col).cast("long").eqNullSafe(F.col("_id")) & (F.col("_n") == F.col("_len"))
-    return own.join(best, same, "left_semi").dropDuplicates([id_col, "_own"]).drop("_own", "_n")
+    """The rows of `docs` that stay, with all their columns; one row of each group.
+
+    Rows of an id of their own are kept or dropped by id, without moving texts while the dropped
+    ids are few enough to be at hand. Rows that share an id are told apart by digest and length.
+    """
+    table = digest_table(docs, id_col, text_col)
+    best = staged(tree_merge(table), "kept-digests")
+    judged = table.join(best, "digest").groupBy("id").agg(F.count("*").alias("n"), F.max(F.col("row") == F.col("best_row")).alias("kept"))
+    judged = staged(judged.where("n > 1 OR NOT kept").select(F.col("id").alias("_id"), (F.col("n") > 1).alias("_shared")), "dropped")
+    same_id = F.col(id_col).cast("long").eqNullSafe(F.col("_id"))
+    single = docs.join(at_hand(judged.select("_id")), same_id, "left_anti")
+    shared = docs.join(at_hand(staged(judged.where("_shared").select("_id"), "shared-ids")), same_id, "left_semi")
+    shared = shared.withColumns({"_own": F.sha2(normalised(F.col(text_col)).cast("binary"), 256), "_n": F.length(F.coalesce(F.col(text_col), F.lit(""))).cast("long")})
+    kept = best.select(F.col("digest").alias("_digest"), F.col("best_id").alias("_id"), F.col("best_len").alias("_len"))
+    shared = shared.join(kept, (F.col("_own") == F.col("_digest")) & same_id & (F.col("_n") == F.col("_len")), "left_semi")
+    return single.unionByName(shared.dropDuplicates([id_col, "_own"]).drop("_own", "_n"))

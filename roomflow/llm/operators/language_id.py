@@ -107,6 +107,8 @@ def train(samples: dict[str, list[bytes]], order: int = 4) -> PpmModel:
     """Counts the samples of every language; escapes by method C (a context's number of different
     successors), no exclusion. Bytes that no language saw share one class."""
     languages = sorted(samples)
+    if not languages:
+        return PpmModel([], np.zeros(256, np.int32), [], [], [])
     docs = [(i, np.frombuffer(d, np.uint8)) for i, k in enumerate(languages) for d in samples[k]]
     seen = np.zeros(256, bool)
     for _, d in docs:

@@ -6,22 +6,20 @@ import functools
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..common import small_batches, staged, text_slices
+from ..common import at_hand, shuffle_parts, small_batches, staged, text_slices
 from .components import components
 from .fingerprints import MIX1, _mixed
 
-BANDS, ROWS = 64, 6  # a pair of similarity 0.8 misses all bands once in 3e8
+BANDS, ROWS = 40, 5  # a pair of similarity 0.8 misses all bands once in 8 million
 REGISTERS = BANDS * ROWS
 MANTISSA = 10  # bits kept behind the leading one; a register is 6 + 10 bits
 POLY = np.uint64(0xD6E8FEB86659FD93)
 BLOCK = 1000  # classes compared with one another in one call
-BROADCAST_IDS = 2_000_000
 
 
 class Shingler:
@@ -115,60 +113,97 @@ def _sets(words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingle = Shingler(words)
         for b in text_slices(batches):
-            sets = [s for s in map(shingle, b.column(0).to_pylist()) if len(s)]
-            yield pa.RecordBatch.from_arrays([pa.array([xxhash.xxh128_hexdigest(s.tobytes()) for s in sets], pa.string()), pa.array([registers(s).tobytes() for s in sets], pa.binary()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["set_hash", "regs", "shingles"])
+            own = [(d, s) for d, t in zip(*(c.to_pylist() for c in b.columns[:2]), strict=True) if len(s := shingle(t))]
+            docs, sets = [d for d, _ in own], [s for _, s in own]
+            yield pa.RecordBatch.from_arrays([pa.array(docs, pa.int64()), pa.array([xxhash.xxh128_hexdigest(s.tobytes()) for s in sets], pa.string()), pa.array([s.tobytes() for s in sets], pa.binary())], names=["doc_id", "set_hash", "shingles"])
 
     return run
 
 
-def _verify(percent: int):
-    """Pairs that pass: by the registers' estimate first, which drops what lies six standard
-    errors below the threshold, then by the full sets."""
+def _might(percent: int):
+    """Pairs whose estimate lies no more than six standard errors below the threshold."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for i in range(0, batch.num_rows, 256):
-                rows, out = batch.slice(i, 256).to_pylist(), []
+            for i in range(0, batch.num_rows, 1024):
+                rows, out = batch.slice(i, 1024).to_pylist(), []
                 for r in rows:
-                    a, b = (np.frombuffer(r[k], np.uint64) for k in ("sa", "sb"))
-                    est, err = estimate(np.frombuffer(r["ra"], np.uint16), np.frombuffer(r["rb"], np.uint16)[None], len(a), np.array([len(b)]))
-                    if est[0] >= percent / 100 - 6 * err[0] and linked(a, b, percent):
+                    est, err = estimate(np.frombuffer(r["ra"], np.uint16), np.frombuffer(r["rb"], np.uint16)[None], r["na"], np.array([r["nb"]]))
+                    if est[0] >= percent / 100 - 6 * err[0]:
                         out.append((r["a"], r["b"]))
-                yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.int64()), pa.array([x[1] for x in out], pa.int64())], names=["a", "b"])
+                yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
 
     return run
 
 
-def _within(percent: int):
-    """Links inside one group (or two of its blocks) that join different components: every pair of
-    different components is estimated, and what may pass is verified until the components are
-    one. Emits fewer links than there are members."""
-
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        own = pdf.drop_duplicates("cls").sort_values("cls")
-        sets = [np.frombuffer(x, np.uint64) for x in own.shingles]
-        regs = np.stack([np.frombuffer(x, np.uint16) for x in own.regs])
-        size, block, out = np.array([len(s) for s in sets]), own.block.to_numpy(), []
-        root = {c: c for c in own.component}
-
-        def find(c: int) -> int:
-            while root[c] != c:
-                root[c] = c = root[root[c]]
-            return c
-
-        crossing = len(set(block)) > 1
-        ids, comp = own.cls.tolist(), own.component.tolist()
-        for i in range(len(own) - 1):
-            est, err = estimate(regs[i], regs[i + 1 :], size[i], size[i + 1 :])
-            able = est >= percent / 100 - 6 * err
+def _verify(percent: int):
+    """Pairs that pass on their full sets."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for i in range(0, batch.num_rows, 256):
+                rows = batch.slice(i, 256).to_pylist()
+                out = [(r["a"], r["b"]) for r in rows if linked(np.frombuffer(r["sa"], np.uint64), np.frombuffer(r["sb"], np.uint64), percent)]
+                yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
+
+    return run
+
+
+def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[list[dict]]:
+    """Rows of one (key, i, j) after the other; a group has two blocks at most."""
+    held: list[dict] = []
+    for b in batches:
+        for at in range(0, b.num_rows, 512):
+            for r in b.slice(at, 512).to_pylist():
+                if held and (r["key"], r["i"], r["j"]) != (held[0]["key"], held[0]["i"], held[0]["j"]):
+                    yield held
+                    held = []
+                if not held or held[-1]["cls"] != r["cls"]:
+                    held.append(r)
+    if held:
+        yield held
+
+
+def _within(percent: int, exact: bool):
+    """Searches a group for links between different components, every pair by its estimate. Not
+    `exact`: returns the rows that have such a partner. `exact`: verifies on full sets until the
+    components are one and returns the links, fewer than the group has members."""
+
+    def pairs(rows: list[dict]) -> Iterator[tuple[int, np.ndarray]]:
+        regs, size = np.stack([np.frombuffer(r["regs"], np.uint16) for r in rows]), np.array([r["n"] for r in rows])
+        comp, block = np.array([r["component"] for r in rows]), np.array([r["block"] for r in rows])
+        crossing = rows[0]["i"] != rows[0]["j"]
+        for i in range(len(rows) - 1):
+            other = comp[i + 1 :] != comp[i]
+            other &= 100 * np.minimum(size[i], size[i + 1 :]) >= percent * np.maximum(size[i], size[i + 1 :])
             if crossing:
-                able &= block[i + 1 :] != block[i]
-            for j in np.flatnonzero(able) + i + 1:
-                a, b = find(comp[i]), find(comp[j])
-                if a != b and linked(sets[i], sets[j], percent):
-                    root[max(a, b)] = min(a, b)
-                    out.append((ids[i], ids[j]))
-        return pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+                other &= block[i + 1 :] != block[i]
+            at = np.flatnonzero(other) + i + 1
+            if len(at):
+                est, err = estimate(regs[i], regs[at], size[i], size[at])
+                yield i, at[est >= percent / 100 - 6 * err]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in _groups(batches):
+            if not exact:
+                able = sorted({k for i, at in pairs(rows) for k in (i, *at.tolist()) if len(at)})
+                cols = [[rows[k][c] for k in able] for c in ("key", "i", "j", "cls", "component", "block")]
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int32()), strict=True)], names=["key", "i", "j", "cls", "component", "block"])
+                continue
+            sets, root, out = [np.frombuffer(r["shingles"], np.uint64) for r in rows], {r["component"]: r["component"] for r in rows}, []
+
+            def find(c: int, root: dict = root) -> int:
+                while root[c] != c:
+                    root[c] = c = root[root[c]]
+                return c
+
+            for i, at in pairs(rows):
+                for j in at.tolist():
+                    a, b = find(rows[i]["component"]), find(rows[j]["component"])
+                    if a != b and linked(sets[i], sets[j], percent):
+                        root[max(a, b)] = min(a, b)
+                        out.append((rows[i]["cls"], rows[j]["cls"]))
+            yield pa.RecordBatch.from_arrays([pa.array([x[k] for x in out], pa.int64()) for k in (0, 1)], names=["a", "b"])
 
     return run
 
@@ -177,13 +212,14 @@ def near_classes(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str
     """(rows, labels): rows has doc_id, row, n_shingles and set_hash for every row of `docs`;
     labels has set_hash and component_id, the smallest doc_id that verified links reach.
 
-    Documents of equal sets are one class. A class has 384 compressed registers; those in bands of
-    six meet by band key. Of the groups that meet, equal ones are kept once. Links are sought in
-    steps, all verified on full sets: each class with the first and then the last of its groups;
-    groups that still hold several components are searched pair by pair, large ones in blocks of
-    1000, and return links between different components only. So no group of copies becomes all
-    its pairs, no group is cut, and a pair of the given similarity is left out only if all 64
-    bands miss it.
+    Documents of equal sets are one class. A class has 200 compressed registers; those in bands of
+    five meet by band key. Links are sought in steps; pairs are estimated by their registers first
+    and what may pass is verified on full sets. Each class is compared with the first, then the
+    last class of its groups (of several, with the one it meets in most bands). Groups that then
+    still hold several components are searched pair by pair, equal groups once, large ones in
+    blocks of 1000; they return links between different components only. So no group of copies
+    becomes all its pairs, no group is cut, and a pair of the given similarity is left out only if
+    all 40 bands miss it.
     """
     spark = docs.sparkSession
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.monotonically_increasing_id().alias("row"), F.col(text_col).alias("text"))
@@ -191,47 +227,62 @@ def near_classes(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str
     some = signs.where("n_shingles > 0")
     classes = staged(some.groupBy("set_hash").agg(F.min("row").alias("cls"), F.min("doc_id").alias("low"), F.first("n_shingles").alias("n")), "classes")
     # band keys of one row of each class; an all-empty band says nothing
-    reps = some.join(classes.select(F.col("cls").alias("row")), "row", "left_semi")
+    reps = some.join(at_hand(classes.select(F.col("cls").alias("row"))), "row", "left_semi")
     width = 2 * ROWS
     keyed = F.expr(f"transform(sequence(0, {BANDS - 1}), i -> if(substring(regs, i * {width} + 1, {width}) = unhex('{'00' * width}'), null, xxhash64(i, substring(regs, i * {width} + 1, {width}))))")
     bands = reps.select("row", F.explode(keyed).alias("key")).where("key IS NOT NULL").select("key", F.col("row").alias("cls"))
-    groups = bands.groupBy("key").agg(F.count("*").alias("size"), F.min("cls").alias("lo"), F.sum(F.xxhash64("cls").cast("decimal(38,0)")).alias("sum")).where("size > 1")
-    groups = groups.groupBy("size", "lo", "sum").agg(F.min("key").alias("key")).select("key", "size")
-    members = staged(bands.join(groups, "key").join(classes.select("cls", "n"), "cls"), "members")
-
-    wanted = staged(members.select("cls").distinct().join(classes.select("cls", "set_hash"), "cls").join(signs.select(F.col("row").alias("cls"), "doc_id"), "cls"), "candidates")
-    ids = wanted.select("doc_id").distinct()
-    few = wanted.count() <= BROADCAST_IDS
-    texts = docs.select(F.col(id_col).cast("long").alias("_id"), F.col(text_col).alias("text"))
-    texts = texts.join(F.broadcast(ids) if few else ids, F.col("_id").eqNullSafe(F.col("doc_id")), "left_semi").select("text")
-    sets = small_batches(texts).mapInArrow(_sets(words), "set_hash string, regs binary, shingles binary")
-    sets = staged(sets.join(wanted.select("set_hash", "cls"), "set_hash").drop("set_hash").dropDuplicates(["cls"]), "sets")
+    shared = staged(bands.groupBy("key").agg(F.count("*").alias("size")).where("size > 1"), "shared-keys")
+    members = bands.join(at_hand(shared), "key").join(at_hand(classes.select("cls", "n")), "cls")
+    members = staged(members, "members")
+    able = members.select("cls").distinct()
+    regs = some.join(at_hand(staged(able.withColumnRenamed("cls", "row"), "candidates")), "row", "left_semi")
+    regs = staged(regs.select(F.col("row").alias("cls"), F.col("n_shingles").alias("n"), "regs", "doc_id", "set_hash"), "registers")
+    texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
+
+    def sets_of(wanted: DataFrame) -> DataFrame:
+        """cls, shingles of the classes in `wanted`, from their documents' texts."""
+        wanted = staged(regs.join(at_hand(wanted), "cls", "left_semi").select("cls", F.col("doc_id").alias("doc"), F.col("set_hash").alias("hash")), "wanted")
+        own = texts.join(at_hand(wanted.select("doc").distinct()), F.col("doc_id").eqNullSafe(F.col("doc")), "left_semi")
+        sets = small_batches(own).mapInArrow(_sets(words), "doc_id long, set_hash string, shingles binary")
+        same = (F.col("set_hash") == F.col("hash")) & F.col("doc_id").eqNullSafe(F.col("doc"))
+        return sets.join(at_hand(wanted), same).select("cls", "shingles")
 
     def verified(pairs: DataFrame) -> DataFrame:
-        a = sets.select(F.col("cls").alias("a"), F.col("regs").alias("ra"), F.col("shingles").alias("sa"))
-        b = sets.select(F.col("cls").alias("b"), F.col("regs").alias("rb"), F.col("shingles").alias("sb"))
-        return staged(pairs.join(a, "a").join(b, "b").mapInArrow(_verify(percent), "a long, b long"), "links")
+        a = regs.select(F.col("cls").alias("a"), F.col("n").alias("na"), F.col("regs").alias("ra"))
+        b = regs.select(F.col("cls").alias("b"), F.col("n").alias("nb"), F.col("regs").alias("rb"))
+        pairs = staged(pairs.join(a, "a").join(b, "b").mapInArrow(_might(percent), "a long, b long"), "pairs")
+        sets = staged(sets_of(staged(pairs.select(F.explode(F.array("a", "b")).alias("cls")).distinct(), "ends")), "sets")
+        a = sets.select(F.col("cls").alias("a"), F.col("shingles").alias("sa"))
+        b = sets.select(F.col("cls").alias("b"), F.col("shingles").alias("sb"))
+        return staged(pairs.join(a, "a").join(b, "b").mapInArrow(_verify(percent), "a long, b long").distinct(), "links")
 
     fits = 100 * F.least("n", "m") >= percent * F.greatest("n", "m")
     links, labels = None, classes.select(F.col("cls").alias("node"), F.col("cls").alias("component")).limit(0)
     for end in (F.min, F.max):
-        with_label = members.join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("component", F.coalesce("component", "cls"))
-        heads = with_label.groupBy("key").agg(end(F.struct("cls", "n", "component")).alias("h"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1")
-        pairs = with_label.join(heads.select("key", F.col("h.cls").alias("head"), F.col("h.n").alias("m"), F.col("h.component").alias("of")), "key")
-        pairs = pairs.where((F.col("component") != F.col("of")) & fits).groupBy(F.col("cls").alias("b")).agg(end("head").alias("a"))
-        new = verified(pairs.select("a", "b"))
+        now = members.join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("component", F.coalesce("component", "cls"))
+        heads = now.groupBy("key").agg(end(F.struct("cls", "n", "component")).alias("h"), F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1")
+        pairs = now.join(heads.select("key", F.col("h.cls").alias("a"), F.col("h.n").alias("m"), F.col("h.component").alias("of")), "key")
+        pairs = pairs.where((F.col("component") != F.col("of")) & fits).groupBy("a", F.col("cls").alias("b")).agg(F.count("*").alias("bands"))
+        new = verified(pairs.groupBy("b").agg(F.max_by("a", F.struct("bands", "a")).alias("a")).select("a", "b"))
         links = new if links is None else links.unionByName(new)
         labels = staged(components(links), "labels")
 
-    # what is left: groups that hold several components still
-    with_label = staged(members.join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("component", F.coalesce("component", "cls")), "labelled")
-    mixed = with_label.groupBy("key").agg(F.min("component").alias("c0"), F.max("component").alias("c1")).where("c0 <> c1").select("key")
-    left = with_label.join(mixed, "key").withColumn("blocks", F.ceil(F.col("size") / BLOCK).cast("int"))
+    # what is left: groups that hold several components still, those of equal members once
+    now = staged(members.join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("component", F.coalesce("component", "cls")), "labelled")
+    mixed = now.groupBy("key", "size").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.min("cls").alias("lo"), F.bit_xor(F.xxhash64("cls")).alias("mix")).where("c0 <> c1")
+    mixed = mixed.groupBy("size", "lo", "mix").agg(F.min("key").alias("key")).select("key")
+    left = now.join(mixed, "key").withColumn("blocks", F.ceil(F.col("size") / BLOCK).cast("int"))
     left = left.withColumn("block", F.pmod(F.xxhash64("cls"), F.col("blocks")).cast("int"))
     left = left.withColumn("other", F.explode(F.expr("sequence(0, blocks - 1)")))
-    left = left.select("key", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "cls", "component", "block").join(sets, "cls")
-    new = staged(left.groupBy("key", "i", "j").applyInPandas(_within(percent), "a long, b long"), "links")
-    labels = components(links.unionByName(new))
+    left = left.select("key", F.least("block", "other").alias("i"), F.greatest("block", "other").alias("j"), "cls", "component", "block")
+    parts, order = 4 * shuffle_parts(spark), ["key", "i", "j", "cls"]
+    left = left.join(regs.select("cls", "n", "regs"), "cls").repartition(parts, "key", "i", "j").sortWithinPartitions(*order)
+    left = left.mapInArrow(_within(percent, exact=False), "key long, i int, j int, cls long, component long, block int")
+    left = staged(left.repartition("key", "i", "j"), "near")  # little is left: few files
+    sets = sets_of(staged(left.select("cls").distinct(), "ends"))
+    left = left.join(regs.select("cls", "n", "regs"), "cls").join(sets, "cls").repartition(parts, "key", "i", "j").sortWithinPartitions(*order)
+    new = left.mapInArrow(_within(percent, exact=True), "a long, b long")
+    labels = components(links.unionByName(staged(new.repartition("a"), "links")))
 
     low = classes.join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("component", F.coalesce("component", "cls")).select("set_hash", "component", "low")
     low = staged(low, "lows")
@@ -254,6 +305,8 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80, id_col:
 
 
 def drop_near_copies(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of `docs` whose document is the smallest of its component, with all columns."""
-    gone = near_duplicates(docs, words, percent, id_col, text_col).where("NOT kept").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, F.col(id_col).cast("long").eqNullSafe(F.col("_gone")), "left_anti")
+    """The rows of `docs` whose document is the smallest of its component, with all columns. An id
+    that several texts share stays while one of them does."""
+    judged = near_duplicates(docs, words, percent, id_col, text_col).groupBy("doc_id").agg(F.max("kept").alias("kept"))
+    gone = staged(judged.where("NOT kept").select(F.col("doc_id").alias("_gone")), "gone")
+    return docs.join(at_hand(gone), F.col(id_col).cast("long").eqNullSafe(F.col("_gone")), "left_anti")
