@@ -25,7 +25,7 @@ BLOCK = 1000  # classes compared with one another in one call
 class Shingler:
     """Sorted 64-bit hashes of a text's distinct word shingles."""
 
-    def __init__(self, words: int, most: int = 300_000):
+    def __init__(self, words: int, most: int = 100_000):
         self.words, self.known, self.most = words, {}, most
 
     def __call__(self, text: str | None) -> np.ndarray:
