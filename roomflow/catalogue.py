@@ -13,7 +13,7 @@ from . import oracles as o
 from .operators import bounds, presence, regions, topology, tracking
 from .plans import queries as q
 from .plans import workloads as wl
-from .plans.workloads import Workload, sweep
+from .plans.workloads import Workload, workload
 from .sources import readings
 from .sources.space import share
 
@@ -39,11 +39,11 @@ def query(sql: str | None = None, name: str | None = None) -> Callable[[Query],
 
 
 def events(spark: SparkSession, d: str) -> Workload:
-    return Workload(spark, d)
+    return workload(spark, d)
 
 
 def lattice(spark: SparkSession, d: str) -> Workload:
-    return Workload(spark, d, plan="grid", divisor=readings.FAST)
+    return workload(spark, d, plan="grid", divisor=readings.FAST)
 
 
 # sightings, records, spans
@@ -56,7 +56,7 @@ def readings_events(spark, d):
 
 @query(o.base(source="lineitem") + " SELECT object_id, device_id, t_ms, reading_id FROM sight")
 def readings_lineitem(spark, d):
-    return Workload(spark, d, "lineitem").readings
+    return workload(spark, d, "lineitem").readings
 
 
 @query(o.base(**GRID) + " SELECT object_id, device_id, t_ms, reading_id FROM sight")
@@ -71,12 +71,12 @@ def tracking_records(spark, d):
 
 @query(o.base(source="lineitem") + " SELECT * FROM rec")
 def tracking_records_lineitem(spark, d):
-    return Workload(spark, d, "lineitem").records
+    return workload(spark, d, "lineitem").records
 
 
 @query(o.base(r=3.0) + " SELECT * FROM span")
 def spans_of_overlapping_ranges(spark, d):
-    return tracking.augment(Workload(spark, d, radius=3.0).records)
+    return tracking.augment(workload(spark, d, radius=3.0).records)
 
 
 @query("""WITH b AS (SELECT conv_id, turn, role, CASE WHEN lag(role) OVER w IS DISTINCT FROM role OR row_number() OVER w = 1 THEN 1 ELSE 0 END AS x FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn)),
@@ -237,7 +237,7 @@ for _name, _how in {"exhaustive": {}, "bounded_coarse": {"method": "bounded", "b
 
 
 def _boxed(w: Workload, ts: int, te: int) -> DataFrame:
-    return regions.piece_boxes(regions.interval(w.spans, w.space.devices(), ts, te))
+    return w.boxes(ts, te)
 
 
 @query(o.base() + o.pieces(TS, TE) + o.piece_boxes() + " SELECT object_id, kind, x0, y0, x1, y1 FROM box")
@@ -258,7 +258,7 @@ for _plan, _make, _how, (_a, _b) in (("corridor", events, {}, (TS, TE)), ("latti
         def _lists(spark, d, make=_make, kind=_kind, a=_a, b=_b):
             w = make(spark, d)
             boxed = _boxed(w, a, b)
-            return w, share(w.pois, 10), regions.coarse_boxes(boxed) if kind == "coarse" else boxed.select("object_id", "x0", "y0", "x1", "y1")
+            return w, share(w.pois, 10), regions.coarse_boxes(boxed).persist() if kind == "coarse" else boxed.select("object_id", "x0", "y0", "x1", "y1")
 
         query(_sql + o.lists(_src) + " " + o.sizes("lst"), f"join_list_sizes_{_plan}_{_kind}")(lambda spark, d, f=_lists: bounds.list_sizes(*f(spark, d)[1:]))
 

@@ -45,9 +45,12 @@ def expand(pairs: DataFrame, pois: DataFrame, objects: DataFrame, level: int) ->
     return down.select(F.col("a.node_id").alias("poi_node"), F.col("b.node_id").alias("object_node"), F.col("b.n_objects"))
 
 
-def join_list(pois: DataFrame, boxes: DataFrame, n_levels: int = 2) -> DataFrame:
+def join_list(pois: DataFrame, boxes: DataFrame, n_levels: int | None = None) -> DataFrame:
     """(poi_id, object_id) whose boxes meet, by expansion from the root; if an object has several
-    boxes, one of them must meet the place (a semi-join at the leaves)."""
+    boxes, one of them must meet the place (a semi-join at the leaves). Few boxes need one level
+    only."""
+    if n_levels is None:
+        n_levels = 1 if boxes.count() <= 1_000_000 else 2
     poi_nodes = pack(pois.select("poi_id", "x0", "y0", "x1", "y1"), "poi_id", n_levels=n_levels)
     object_nodes = pack(boxes, "object_id", n_levels=n_levels)
     pairs = root_pairs(poi_nodes, object_nodes, n_levels)

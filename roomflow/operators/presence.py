@@ -20,8 +20,9 @@ BROADCAST_POINTS = 2_000_000
 
 
 def at_hand(points: DataFrame) -> DataFrame:
-    """Sample points of few buildings are copied to every executor; more are joined by a shuffle."""
-    return F.broadcast(points) if points.count() <= BROADCAST_POINTS else points
+    """Sample points of few buildings are copied to every executor; more are joined by a shuffle.
+    One floor plan's are few by rule and marked so; of others the number is counted."""
+    return F.broadcast(points) if getattr(points, "few", False) else F.broadcast(points) if points.count() <= BROADCAST_POINTS else points
 
 
 def snapshot_hits(regions: DataFrame, points: DataFrame) -> DataFrame:

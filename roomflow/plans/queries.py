@@ -11,7 +11,9 @@ from . import topk
 
 
 def _chosen(points: DataFrame, ids: DataFrame) -> DataFrame:
-    return points.join(F.broadcast(ids), "poi_id", "left_semi")
+    out = points.join(F.broadcast(ids), "poi_id", "left_semi")
+    out.few = getattr(points, "few", False)
+    return out
 
 
 def snapshot_top_k(spans: DataFrame, space: Space, pois: DataFrame, t: int, k: int, method: str = "exhaustive", box: str = "meet", bound: str = "count", check: str = "none", v_max: float = regions.V_MAX, ring_mode: str = "annulus", pad_zero: bool = True) -> DataFrame:
@@ -30,12 +32,13 @@ def snapshot_top_k(spans: DataFrame, space: Space, pois: DataFrame, t: int, k: i
     if method == "exhaustive":
         return topk.cut(flows(spans_t, points), pois, k, pad_zero)
     spans_t = spans_t.persist()  # one row an object, though it is in many lists
+    boxes = regions.snapshot_boxes(spans_t, box).persist()  # the hierarchy's levels read it, too
     try:
-        boxes = regions.snapshot_boxes(spans_t, box)
         pairs = bounds.join_list(pois, boxes)
         limit = bounds.upper(pairs) if bound == "count" else bounds.area_upper(pois, boxes, pairs, points)
         done = topk.threshold_rounds(limit, lambda ids: flows(spans_t, _chosen(points, ids)), k)
     finally:
+        boxes.unpersist()
         spans_t.unpersist()
     return topk.cut(topk.as_flows(space.spark, done), pois, k, pad_zero)
 
@@ -54,13 +57,14 @@ def interval_top_k(spans: DataFrame, space: Space, pois: DataFrame, ts: int, te:
     if method == "exhaustive":
         return topk.cut(flows(pieces, points), pois, k, pad_zero)
     pieces = pieces.persist()
+    boxed = regions.piece_boxes(pieces)
+    boxed = (regions.coarse_boxes(boxed) if boxes == "coarse" else boxed.select("object_id", "x0", "y0", "x1", "y1")).persist()
     try:
-        boxed = regions.piece_boxes(pieces)
-        boxed = regions.coarse_boxes(boxed) if boxes == "coarse" else boxed.select("object_id", "x0", "y0", "x1", "y1")
         pairs = bounds.join_list(pois, boxed)
         limit = bounds.upper(pairs) if bound == "count" else bounds.area_upper(pois, boxed, pairs, points)
         done = topk.threshold_rounds(limit, lambda ids: flows(pieces, _chosen(points, ids)), k)
     finally:
+        boxed.unpersist()
         pieces.unpersist()
     return topk.cut(topk.as_flows(space.spark, done), pois, k, pad_zero)
 

@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable, Iterable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..operators import tracking
+from ..operators import regions, tracking
 from ..sources import readings
 from ..sources.space import Space, share
 from . import queries as q
@@ -36,7 +37,8 @@ class Workload:
             times = times.where(F.col("object_id") % 100 < fraction)
         self.times = times
         self.readings = readings.sightings(times, self.space)
-        self.pois = self.space.pois(read("part"))
+        self.pois = self.space.pois(read("part")).persist()  # 375 rows
+        self._boxes: dict[tuple[int, int], DataFrame] = {}
         self._records: DataFrame | None = None
         self._spans: DataFrame | None = None
 
@@ -52,6 +54,12 @@ class Workload:
             self._spans = tracking.augment(self.records).persist()
         return self._spans
 
+    def boxes(self, ts: int, te: int) -> DataFrame:
+        """Boxes of the pieces of an interval, kept: the levels of a hierarchy all read them."""
+        if (ts, te) not in self._boxes:
+            self._boxes[ts, te] = regions.piece_boxes(regions.interval(self.spans, self.space.devices(), ts, te)).persist()
+        return self._boxes[ts, te]
+
     def snapshot(self, k: int = K, percent: float = SHARE, t: int = MIDDLE, **how) -> DataFrame:
         return q.snapshot_top_k(self.spans, self.space, share(self.pois, percent), t, k, **how)
 
@@ -59,6 +67,16 @@ class Workload:
         return q.interval_top_k(self.spans, self.space, share(self.pois, percent), *around(minutes), k, **how)
 
 
+@functools.lru_cache(maxsize=32)
+def _kept(app: str, spark: SparkSession, sf_dir: str, options: tuple) -> Workload:
+    return Workload(spark, sf_dir, **dict(options))
+
+
+def workload(spark: SparkSession, sf_dir: str, source: str = "events", **options) -> Workload:
+    """The workload of these options, made once a session: its spans are kept as an index is."""
+    return _kept(spark.sparkContext.applicationId, spark, sf_dir, tuple(sorted({"source": source, **options}.items())))
+
+
 def sweep(values: Iterable, run: Callable[[object], DataFrame]) -> DataFrame:
     """setting, rank, poi_id, flow over the values of one parameter."""
     out = None
@@ -72,10 +90,10 @@ def experiments(spark: SparkSession, sf_dir: str, **how) -> dict[str, Callable[[
     """The thirteen experiments by name; `how` chooses the method (method='bounded', boxes=...)."""
     snap = {k: v for k, v in how.items() if k in ("method", "box", "bound", "check")}
     span = {k: v for k, v in how.items() if k in ("method", "boxes", "bound", "check")}
-    e, a = Workload(spark, sf_dir), Workload(spark, sf_dir, "lineitem")
+    e, a = workload(spark, sf_dir), workload(spark, sf_dir, "lineitem")
 
     def at_range(f: Callable[[Workload], DataFrame]) -> Callable[[], DataFrame]:
-        return lambda: sweep(RANGES, lambda r: f(Workload(spark, sf_dir, radius=r)))
+        return lambda: sweep(RANGES, lambda r: f(workload(spark, sf_dir, radius=r)))
 
     return {
         "instant_k": lambda: sweep(KS, lambda k: e.snapshot(k=k, **snap)),
@@ -84,7 +102,7 @@ def experiments(spark: SparkSession, sf_dir: str, **how) -> dict[str, Callable[[
         "interval_range": at_range(lambda w: w.interval(**span)),
         "interval_k": lambda: sweep(KS, lambda k: e.interval(k=k, **span)),
         "interval_share": lambda: sweep(SHARES, lambda p: e.interval(percent=p, **span)),
-        "interval_objects": lambda: sweep(FRACTIONS, lambda f: Workload(spark, sf_dir, "lineitem", fraction=f).interval(**span)),
+        "interval_objects": lambda: sweep(FRACTIONS, lambda f: workload(spark, sf_dir, "lineitem", fraction=f).interval(**span)),
         "interval_length": lambda: sweep(MINUTES, lambda m: e.interval(minutes=m, **span)),
         "airport_instant_k": lambda: sweep(KS, lambda k: a.snapshot(k=k, **snap)),
         "airport_instant_share": lambda: sweep(SHARES, lambda p: a.snapshot(percent=p, **snap)),

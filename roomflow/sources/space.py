@@ -83,7 +83,9 @@ class Space:
         cells = pois.select("poi_id", "partition_id", "n_points", "x0", "y0", F.explode(F.sequence(F.lit(0), F.round((F.col("x1") - F.col("x0")) / h).cast("int") - 1)).alias("i"), "y1")
         cells = cells.select("*", F.explode(F.sequence(F.lit(0), F.round((F.col("y1") - F.col("y0")) / h).cast("int") - 1)).alias("j"))
         out = cells.select("poi_id", "partition_id", "n_points", (F.col("x0") + (F.col("i") + F.lit(0.5)) * F.lit(h)).alias("px"), (F.col("y0") + (F.col("j") + F.lit(0.5)) * F.lit(h)).alias("py"))
-        return out.withColumns({"tx": F.floor(F.col("px") / TILE).cast("int"), "ty": F.floor(F.col("py") / TILE).cast("int")})
+        out = out.withColumns({"tx": F.floor(F.col("px") / TILE).cast("int"), "ty": F.floor(F.col("py") / TILE).cast("int")})
+        out.few = self.step >= 0.1  # at most 375 places of 30 square metres
+        return out
 
 
 def share(pois: DataFrame, percent: float) -> DataFrame:
