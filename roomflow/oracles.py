@@ -44,12 +44,14 @@ def times(source: str, divisor: int) -> str:
 def base(plan: str = "corridor", r: float = 1.5, source: str = "events", divisor: int = 720_000, share: float | None = None, gap: int = 20_000, of: int | None = None) -> str:
     """WITH dev, poi, pts, sight, rec, span."""
     x, y = PLANS[plan]("object_id", "t_ms", DUCK)
-    some = f" AND o_custkey % 100 < {of}" if of else ""
+    # materialised before the filter: pushed into the scan, it has DuckDB break off with an internal
+    # error of its dictionary cache
+    some = f" WHERE object_id % 100 < {of}" if of else ""
     return f"""WITH dev AS ({readers(plan, r)}), poi0 AS ({places(plan, share)}),
     poi AS (SELECT *, CAST(round((x1 - x0) / 0.5) * round((y1 - y0) / 0.5) AS BIGINT) AS n_points, (x1 - x0) * (y1 - y0) AS area FROM poi0),
     pts AS (SELECT poi_id, partition_id, n_points, x0 + (i + {D(0.5)}) * {D(0.5)} AS px, y0 + (j + {D(0.5)}) * {D(0.5)} AS py
             FROM poi, range(20) a(i), range(20) b(j) WHERE i < round((x1 - x0) / 0.5) AND j < round((y1 - y0) / 0.5)),
-    raw AS ({times(source, divisor)}{some}), pos AS (SELECT *, {x} AS x, {y} AS y FROM raw),
+    raw0 AS {'MATERIALIZED' if of else ''} ({times(source, divisor)}), raw AS (SELECT * FROM raw0{some}), pos AS (SELECT *, {x} AS x, {y} AS y FROM raw),
     sight AS (SELECT object_id, device_id, t_ms, reading_id FROM pos JOIN dev ON (x - cx) * (x - cx) + (y - cy) * (y - cy) <= r * r),
     brk AS (SELECT *, CASE WHEN lag(device_id) OVER w IS DISTINCT FROM device_id OR t_ms - lag(t_ms) OVER w > {gap} THEN 1 ELSE 0 END AS b
             FROM sight WINDOW w AS (PARTITION BY object_id ORDER BY t_ms, device_id)),
