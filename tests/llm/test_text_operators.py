@@ -188,7 +188,8 @@ def test_repeats_odd(odd_docs, no_docs):
     out = suffix_dedup.remove_repeats(odd_docs, 400).collect()
     assert len(out) == 12 and {r.doc_id: r.n_removed for r in out if r.doc_id in (3, 4, 5)} == {3: 0, 4: 0, 5: 0}
     by = {r.doc_id: r for r in out}
-    assert by[7].n_removed == by[7].n_bytes and by[8].n_bytes - by[8].n_removed == 4
+    # the long text is periodic, so the blank before the last word is repeated, too
+    assert by[7].n_removed == by[7].n_bytes and by[8].n_bytes - by[8].n_removed == len("end")
     assert suffix_dedup.remove_repeats(no_docs, 400).count() == 0
 
 
