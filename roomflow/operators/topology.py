@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..sources.space import Space
@@ -142,8 +143,8 @@ def interval_points_checked(pieces: DataFrame, space: Space, points: DataFrame,
         if mode == "point":
             hits = hits.where(f"{b1} + {b2} <= budget AND (clip1 IS NULL OR {b1} <= clip1) AND (clip2 IS NULL OR {b2} <= clip2)")
         else:
-            key = ["object_id", "span_lo", "kind", "partition_id"]
-            parts = hits.groupBy(*key).agg(F.min(F.expr(f"{b1} + {b2}")).alias("m"), F.min(F.expr(b1)).alias("m1"), F.min(F.expr(b2)).alias("m2"), F.first("clip1").alias("k1"), F.first("clip2").alias("k2"), F.first("budget").alias("budget"))
-            parts = parts.where("m <= budget AND (k1 IS NULL OR m1 <= k1) AND (k2 IS NULL OR m2 <= k2)").select(*key)
-            hits = hits.join(parts, key, "left_semi")
+            w = W.partitionBy("object_id", "span_lo", "kind", "partition_id")
+            hits = hits.withColumns({"_b1": F.expr(b1), "_b2": F.expr(b2)})
+            hits = hits.withColumns({"_m": F.min(F.col("_b1") + F.col("_b2")).over(w), "_m1": F.min("_b1").over(w), "_m2": F.min("_b2").over(w)})
+            hits = hits.where("_m <= budget AND (clip1 IS NULL OR _m1 <= clip1) AND (clip2 IS NULL OR _m2 <= clip2)")
     return hits.select("object_id", "poi_id", "n_points", "px", "py").distinct()
