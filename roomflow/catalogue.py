@@ -38,6 +38,22 @@ def query(sql: str | None = None, name: str | None = None) -> Callable[[Query],
     return add
 
 
+Chosen = Callable[[DataFrame], DataFrame]
+
+
+def on_places(sql: Callable[[float | None], str], percent: float, name: str | None = None, told: bool = True) -> Callable[[Callable[[SparkSession, str, Chosen], DataFrame]], Callable]:
+    """Registers an operator on all places, as <name>_all, and under its name on the share that its
+    SQL has always had. Without `told`, the rows of all places are too many for brute-force SQL."""
+
+    def add(f: Callable[[SparkSession, str, Chosen], DataFrame]) -> Callable:
+        key = name or f.__name__
+        query(sql(percent), key)(lambda spark, d: f(spark, d, lambda pois: share(pois, percent)))
+        query(sql(None) if told else None, f"{key}_all")(lambda spark, d: f(spark, d, lambda pois: pois))
+        return f
+
+    return add
+
+
 def events(spark: SparkSession, d: str) -> Workload:
     return workload(spark, d)
 
@@ -144,10 +160,10 @@ def snapshot_regions(spark, d):
     return regions.snapshot(w.spans, w.space.devices(), T_ACTIVE)
 
 
-@query(o.base(share=4) + o.snap(T) + o.SNAP_PRESENCE + " SELECT object_id, poi_id, hits, n_points, presence FROM pres")
-def snapshot_presence(spark, d):
+@on_places(lambda s: o.base(share=s) + o.snap(T) + o.SNAP_PRESENCE + " SELECT object_id, poi_id, hits, n_points, presence FROM pres", 4)
+def snapshot_presence(spark, d, chosen):
     w = events(spark, d)
-    return presence.snapshot_presence(regions.snapshot(w.spans, w.space.devices(), T), w.space.points(share(w.pois, 4)))
+    return presence.snapshot_presence(regions.snapshot(w.spans, w.space.devices(), T), w.space.points(chosen(w.pois)))
 
 
 @query(o.base() + o.snap(T) + o.SNAP_PRESENCE + o.FLOW + " SELECT poi_id, flow FROM flows")
@@ -173,11 +189,11 @@ for _box in ("merge", "meet"):
     )
 
 
-@query(o.base(share=10) + o.snap(T) + o.snap_boxes("meet") + o.lists() + ", " + """inbox AS (SELECT l.poi_id, count(*) AS h, any_value(n_points) AS n FROM lst l JOIN box USING (object_id) JOIN pts p ON p.poi_id = l.poi_id AND px >= x0 AND px <= x1 AND py >= y0 AND py <= y1 GROUP BY l.poi_id)
-    SELECT poi_id, CAST(h AS DOUBLE) / n AS bound FROM inbox""")
-def snapshot_area_bounds(spark, d):
+@on_places(lambda s: o.base(share=s) + o.snap(T) + o.snap_boxes("meet") + o.lists() + ", " + """inbox AS (SELECT l.poi_id, count(*) AS h, any_value(n_points) AS n FROM lst l JOIN box USING (object_id) JOIN pts p ON p.poi_id = l.poi_id AND px >= x0 AND px <= x1 AND py >= y0 AND py <= y1 GROUP BY l.poi_id)
+    SELECT poi_id, CAST(h AS DOUBLE) / n AS bound FROM inbox""", 10)
+def snapshot_area_bounds(spark, d, chosen):
     w = events(spark, d)
-    boxes, pois = regions.snapshot_boxes(regions.snapshot(w.spans, w.space.devices(), T)), share(w.pois, 10)
+    boxes, pois = regions.snapshot_boxes(regions.snapshot(w.spans, w.space.devices(), T)), chosen(w.pois)
     return bounds.area_upper(pois, boxes, bounds.join_list(pois, boxes), w.space.points(pois))
 
 
@@ -211,22 +227,26 @@ def interval_pieces(spark, d):
     return regions.interval(w.spans, w.space.devices(), TS, TE).drop("span_lo")
 
 
-@query(o.base(share=4) + o.pieces(TS, TE) + o.INTERVAL_PRESENCE + " SELECT object_id, poi_id, hits, n_points, presence FROM pres")
-def interval_presence(spark, d):
+def _interval_presence(s: float | None) -> str:
+    return o.base(share=s) + o.pieces(TS, TE) + o.INTERVAL_PRESENCE + " SELECT object_id, poi_id, hits, n_points, presence FROM pres"
+
+
+@on_places(_interval_presence, 4)
+def interval_presence(spark, d, chosen):
     w = events(spark, d)
-    return presence.interval_presence(regions.interval(w.spans, w.space.devices(), TS, TE), w.space.points(share(w.pois, 4)))
+    return presence.interval_presence(regions.interval(w.spans, w.space.devices(), TS, TE), w.space.points(chosen(w.pois)))
 
 
-@query(ORACLES["interval_presence"])
-def interval_presence_arrow(spark, d):
+@on_places(_interval_presence, 4)
+def interval_presence_arrow(spark, d, chosen):
     w = events(spark, d)
-    return presence.interval_presence_arrow(regions.interval(w.spans, w.space.devices(), TS, TE), w.space.points(share(w.pois, 4)))
+    return presence.interval_presence_arrow(regions.interval(w.spans, w.space.devices(), TS, TE), w.space.points(chosen(w.pois)))
 
 
-@query(o.base(share=10) + o.pieces(TS, TE) + o.INTERVAL_PRESENCE + o.FLOW + " SELECT poi_id, flow FROM flows")
-def interval_flow(spark, d):
+@on_places(lambda s: o.base(share=s) + o.pieces(TS, TE) + o.INTERVAL_PRESENCE + o.FLOW + " SELECT poi_id, flow FROM flows", 10)
+def interval_flow(spark, d, chosen):
     w = events(spark, d)
-    return presence.flow(presence.interval_presence(regions.interval(w.spans, w.space.devices(), TS, TE), w.space.points(share(w.pois, 10))))
+    return presence.flow(presence.interval_presence(regions.interval(w.spans, w.space.devices(), TS, TE), w.space.points(chosen(w.pois))))
 
 
 for _name, _how in {"exhaustive": {}, "bounded_coarse": {"method": "bounded", "boxes": "coarse"}, "bounded_fine": {"method": "bounded", "boxes": "fine"}, "bounded_area": {"method": "bounded", "bound": "area"}}.items():
@@ -252,22 +272,26 @@ def interval_boxes_coarse(spark, d):
 
 for _plan, _make, _how, (_a, _b) in (("corridor", events, {}, (TS, TE)), ("lattice", lattice, GRID, (GTS, GTE))):
     for _kind in ("coarse", "fine"):
-        _sql = o.base(share=10, **_how) + o.pieces(_a, _b) + o.piece_boxes() + o.COARSE
         _src = "wide" if _kind == "coarse" else "box"
 
-        def _lists(spark, d, make=_make, kind=_kind, a=_a, b=_b):
+        def _sql(s, how=_how, a=_a, b=_b, src=_src):
+            return o.base(share=s, **how) + o.pieces(a, b) + o.piece_boxes() + o.COARSE + o.lists(src)
+
+        def _lists(spark, d, chosen, make=_make, kind=_kind, a=_a, b=_b):
             w = make(spark, d)
             boxed = _boxed(w, a, b)
-            return w, share(w.pois, 10), regions.coarse_boxes(boxed).persist() if kind == "coarse" else boxed.select("object_id", "x0", "y0", "x1", "y1")
+            return w, chosen(w.pois), regions.coarse_boxes(boxed).persist() if kind == "coarse" else boxed.select("object_id", "x0", "y0", "x1", "y1")
 
-        query(_sql + o.lists(_src) + " " + o.sizes("lst"), f"join_list_sizes_{_plan}_{_kind}")(lambda spark, d, f=_lists: bounds.list_sizes(*f(spark, d)[1:]))
+        on_places(lambda s, sql=_sql: sql(s) + " " + o.sizes("lst"), 10, f"join_list_sizes_{_plan}_{_kind}")(lambda spark, d, chosen, f=_lists: bounds.list_sizes(*f(spark, d, chosen)[1:]))
 
-        def _positives(spark, d, f=_lists, a=_a, b=_b):
-            w, pois, boxes = f(spark, d)
+        def _positives(spark, d, chosen, f=_lists, a=_a, b=_b):
+            w, pois, boxes = f(spark, d, chosen)
             seen = presence.interval_presence(regions.interval(w.spans, w.space.devices(), a, b), w.space.points(pois))
             return metrics.false_positives(bounds.join_list(pois, boxes), seen)
 
-        query(_sql + o.lists(_src) + o.INTERVAL_PRESENCE + " SELECT count(*) AS pairs, count(*) FILTER (hits IS NULL) AS empty FROM lst LEFT JOIN pres USING (poi_id, object_id)", f"box_false_positives_{_plan}_{_kind}")(_positives)
+        on_places(
+            lambda s, sql=_sql: sql(s) + o.INTERVAL_PRESENCE + " SELECT count(*) AS pairs, count(*) FILTER (hits IS NULL) AS empty FROM lst LEFT JOIN pres USING (poi_id, object_id)", 10, f"box_false_positives_{_plan}_{_kind}"
+        )(_positives)
 
 
 # walking distances
@@ -284,10 +308,10 @@ def lattice_door_distances(spark, d):
     return topology.door_distances(lattice(spark, d).space)
 
 
-@query(o.base(share=4) + o.WALKS + " SELECT device_id, poi_id, px, py, walk FROM walk")
-def walk_distances(spark, d):
+@on_places(lambda s: o.base(share=s) + o.WALKS + " SELECT device_id, poi_id, px, py, walk FROM walk", 4, told=False)  # 4.9 million rows
+def walk_distances(spark, d, chosen):
     w = events(spark, d)
-    return topology.walk_points(w.space, w.space.points(share(w.pois, 4)))
+    return topology.walk_points(w.space, w.space.points(chosen(w.pois)))
 
 
 for _mode in ("part", "point"):
@@ -364,12 +388,12 @@ def flow_rank_by_region(spark, d):
 
 
 CLOCK = [600_000, 1_200_000, 1_800_000, 2_400_000, 3_000_000]
-query(" UNION ALL ".join(f"SELECT CAST({t} AS BIGINT) AS t_ms, * FROM ({o.base(share=4) + o.snap(t) + o.SNAP_PRESENCE + o.FLOW} SELECT poi_id, flow FROM flows)" for t in CLOCK), "flow_timeline")(
-    lambda spark, d: q.flow_timeline((w := events(spark, d)).spans, w.space, share(w.pois, 4), CLOCK)
+on_places(lambda s: " UNION ALL ".join(f"SELECT CAST({t} AS BIGINT) AS t_ms, * FROM ({o.base(share=s) + o.snap(t) + o.SNAP_PRESENCE + o.FLOW} SELECT poi_id, flow FROM flows)" for t in CLOCK), 4, "flow_timeline")(
+    lambda spark, d, chosen: q.flow_timeline((w := events(spark, d)).spans, w.space, chosen(w.pois), CLOCK)
 )
 _DWELL = [TS + (2 * i + 1) * (TE - TS) // 12 for i in range(6)]
-query("SELECT poi_id, CAST(sum(CAST(round(flow * 1000000) AS BIGINT)) AS DOUBLE) / CAST(6000000 AS DOUBLE) AS flow FROM (" + " UNION ALL ".join(f"SELECT * FROM ({o.base(share=4) + o.snap(t) + o.SNAP_PRESENCE + o.FLOW} SELECT poi_id, flow FROM flows)" for t in _DWELL) + ") GROUP BY poi_id", "dwell_presence")(
-    lambda spark, d: q.dwell_presence((w := events(spark, d)).spans, w.space, share(w.pois, 4), TS, TE)
+on_places(lambda s: "SELECT poi_id, CAST(sum(CAST(round(flow * 1000000) AS BIGINT)) AS DOUBLE) / CAST(6000000 AS DOUBLE) AS flow FROM (" + " UNION ALL ".join(f"SELECT * FROM ({o.base(share=s) + o.snap(t) + o.SNAP_PRESENCE + o.FLOW} SELECT poi_id, flow FROM flows)" for t in _DWELL) + ") GROUP BY poi_id", 4, "dwell_presence")(
+    lambda spark, d, chosen: q.dwell_presence((w := events(spark, d)).spans, w.space, chosen(w.pois), TS, TE)
 )
 
 _TOPS = (o.interval_top(TS, TE, 5, share=4), o.snapshot_top(T, 5, share=4))
@@ -411,7 +435,7 @@ def interval_containment(spark, d):
 @query()
 def presence_envelope(spark, d):
     w = events(spark, d)
-    return presence.envelope(regions.snapshot(w.spans, w.space.devices(), T), w.space.points(share(w.pois, 4)), w.space.step)
+    return presence.envelope(regions.snapshot(w.spans, w.space.devices(), T), w.space.points(w.pois), w.space.step)
 
 
 @query()
