@@ -19,10 +19,13 @@ ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]+")
 LONG_HEX = re.compile(r"[0-9a-f]{32,}")  # same runs: a run is taken from its start or not at all
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_=.-]{16,}")
+PART = re.compile(r"[A-Za-z0-9+_-]{16,}")  # of a candidate, between delimiters
 KINDS = ("assign", "access", "hex", "learned")
 
 BEFORE, HEAD, TAIL, AFTER = 24, 40, 24, 16  # characters of a window
 WIDTH = BEFORE + HEAD + TAIL + AFTER
+SLICE, STEP = HEAD + TAIL, 24  # of candidates longer than a window
+MOST = 8192  # windows scored together
 
 
 def base_spans(text: str) -> list[tuple[int, int, int]]:
@@ -48,6 +51,16 @@ def window(text: str, start: int, end: int) -> bytes:
     return b"".join(bytes((ord(c) if ord(c) < 128 else 127) | inside if c != "\0" else 0 for c in s) for s, inside in parts)
 
 
+def pieces(text: str, start: int, end: int) -> Iterator[tuple[int, int]]:
+    """Spans to look at in a candidate: itself, its parts between delimiters and, where a window
+    would leave out its middle, overlapping slices. Any SLICE - STEP + 1 characters in a row lie in
+    a slice."""
+    yield start, end
+    yield from (m.span() for m in PART.finditer(text, start, end) if m.span() != (start, end))
+    if end - start > SLICE:
+        yield from ((i, min(i + SLICE, end)) for i in range(start, end - SLICE + STEP, STEP))
+
+
 @dataclass
 class CharCnn:
     """Embedding, one convolution over five characters, maximum over places, two dense layers;
@@ -138,9 +151,12 @@ def train(windows: list[bytes], labels: list[int], recall: float = 0.98, epochs:
     return net
 
 
-def made_findings(n: int, seed: int = 11) -> tuple[list[bytes], list[int]]:
+def made_findings(n: int, seed: int = 11, inside: bool = False) -> tuple[list[bytes], list[int]]:
     """Labelled findings of public key formats, and look-alikes that are none: long words, paths,
-    addresses, dates, versions, card-like numbers."""
+    addresses, dates, versions, card-like numbers. With `inside`, they are in the middle of long
+    candidates, whose pieces are labelled: true where one holds the key (or a slice's worth of it),
+    false where it holds nothing of it; pieces with less of a key are left out. What surrounds them
+    there is syllables and letters at random, or the network would take any new word for a key."""
     rng = np.random.default_rng(seed)
 
     def pick(alphabet: str, k: int) -> str:
@@ -167,6 +183,18 @@ def made_findings(n: int, seed: int = 11) -> tuple[list[bytes], list[int]]:
     for i in range(n):
         before, after = " ".join(word(2) for _ in range(4)) + " ", " " + " ".join(word(2) for _ in range(3))
         token = (secret if i % 2 else other)[int(rng.integers(0, len(secret if i % 2 else other)))]()
+        if inside:
+            joint = ("/", ".", "=", "-", "_", "")[int(rng.integers(0, 6))]
+            lead, rest = (joint.join(word(int(rng.integers(1, 4))) if rng.random() < 0.5 else pick(low, int(rng.integers(2, 8))) for _ in range(int(rng.integers(6, 14)))) for _ in range(2))
+            text, at = before + lead + joint + token + joint + rest + after, len(before) + len(lead) + len(joint)
+            to, least = at + len(token), min(len(token), SLICE - STEP + 1)
+            spans = list(pieces(text, len(before), len(text) - len(after)))[1:]
+            held = [min(e, to) - max(s, at) for s, e in spans]
+            for (s, e), part in zip(spans, held, strict=True):
+                if part <= 0 or part >= least or not i % 2:
+                    windows.append(window(text, s, e))
+                    labels.append(int(i % 2 and part > 0))
+            continue
         windows.append(window(before + token + after, len(before), len(before) + len(token)))
         labels.append(i % 2)
     return windows, labels
@@ -178,19 +206,41 @@ def _labelled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for text in b.column(0).to_pylist():
             base = base_spans(text or "")
             rows += [(window(text, s, e), 1) for s, _, e in base]
-            rows += [(window(text, s, e), 0) for s, e in candidates(text or "") if not any(s < y and x < e for x, _, y in base)]
+            others = [c for c in candidates(text or "") if not any(c[0] < y and x < c[1] for x, _, y in base)]
+            rows += [(w, 0) for s, e in others for w in dict.fromkeys(window(text, *p) for p in pieces(text, s, e))]
         yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.binary()), pa.array([r[1] for r in rows], pa.int32())], names=["window", "label"])
 
 
 def fit(docs: DataFrame, sample_rows: int = 4000, most_windows: int = 6000, made: int = 4000, text_col: str = "text", id_col: str = "doc_id") -> CharCnn:
     """Learns from labelled findings: those of the fixed patterns and other candidates in about
     `sample_rows` rows chosen by a hash (at most `most_windows` windows reach the driver), and
-    `made` generated ones."""
+    `made` generated ones, and pieces of a fifth as many inside long candidates."""
     n = max(1, docs.count())
     rows = docs.where(F.pmod(F.xxhash64(F.col(id_col), F.lit("findings")), F.lit(1_000_000)) < min(1_000_000, -(-1_000_000 * sample_rows // n))).select(text_col)
     found = rows.mapInArrow(_labelled, "window binary, label int").withColumn("h", F.xxhash64("window")).orderBy("h").limit(most_windows).collect()
     windows, labels = made_findings(made)
-    return train(windows + [bytes(r.window) for r in found], labels + [r.label for r in found])
+    inner, inner_labels = made_findings(made // 5, seed=12, inside=True)
+    return train(windows + inner + [bytes(r.window) for r in found], labels + inner_labels + [r.label for r in found])
+
+
+def best_scores(net: CharCnn, found: list[tuple[str, int, int]]) -> list[float]:
+    """The best probability among all pieces of each candidate (text, start, end). Equal windows
+    are scored once; at most MOST are held."""
+    best, held = [0.0] * len(found), {}
+
+    def settle() -> None:
+        for p, owners in zip(net.probability(list(held)), held.values(), strict=True):
+            for i in owners:
+                best[i] = max(best[i], float(p))
+        held.clear()
+
+    for i, (text, start, end) in enumerate(found):
+        for s, e in pieces(text, start, end):
+            held.setdefault(window(text, s, e), set()).add(i)
+            if len(held) >= MOST:
+                settle()
+    settle()
+    return best
 
 
 SCHEMA = "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string, n_learned long, top_score double"
@@ -200,7 +250,8 @@ def scan(docs: DataFrame, net: CharCnn, id_col: str = "doc_id", text_col: str =
     """Findings of every whole text: counts of the fixed patterns, the digest of their spans, all
     spans as kind:start:end, the number the network added, and the best score of a candidate.
 
-    Fixed findings stay whatever the network says. The network scores every candidate; one that
+    Fixed findings stay whatever the network says. The network scores every candidate over its
+    whole length, by the best of its pieces; one that
     touches no fixed finding is added when its calibrated probability reaches the threshold. A
     null or empty text has no spans (and the digest of an empty string); repeated rows get equal
     results; an empty table gives none.
@@ -213,7 +264,7 @@ def scan(docs: DataFrame, net: CharCnn, id_col: str = "doc_id", text_col: str =
             ids, texts = b.column(0).to_pylist(), [t or "" for t in b.column(1).to_pylist()]
             base = [base_spans(t) for t in texts]
             asked = [(i, s, e) for i, t in enumerate(texts) for s, e in candidates(t)]
-            scores = own.probability([window(texts[i], s, e) for i, s, e in asked])
+            scores = best_scores(own, [(texts[i], s, e) for i, s, e in asked])
             spans, top, learned = [list(x) for x in base], [0.0] * len(texts), [0] * len(texts)
             for (i, s, e), p in zip(asked, scores, strict=True):
                 top[i] = max(top[i], float(p))
