@@ -20,6 +20,8 @@ HEX = re.compile(r"[0-9a-f]+")
 LONG_HEX = re.compile(r"[0-9a-f]{32,}")  # same runs: a run is taken from its start or not at all
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_=.-]{16,}")
 PART = re.compile(r"[A-Za-z0-9+_-]{16,}")  # of a candidate, between delimiters
+PREFIX = re.compile(r"(?:gh[a-z]_|xox[a-z]-|sk_[a-z]+_|AIza|eyJ)[A-Za-z0-9+/_=-]{16}")
+MIXED = re.compile(r"[A-Za-z0-9]{16,}")
 KINDS = ("assign", "access", "hex", "learned")
 
 BEFORE, HEAD, TAIL, AFTER = 24, 40, 24, 16  # characters of a window
@@ -61,6 +63,13 @@ def pieces(text: str, start: int, end: int) -> Iterator[tuple[int, int]]:
         yield from ((i, min(i + SLICE, end)) for i in range(start, end - SLICE + STEP, STEP))
 
 
+def key_like(text: str) -> bool:
+    """Does it hold what public key formats look like: a known prefix, or a run that mixes digits
+    with small and large letters?"""
+    runs = (m.group() for m in MIXED.finditer(text))
+    return bool(PREFIX.search(text)) or any(re.search("[0-9]", r) and re.search("[a-z]", r) and re.search("[A-Z]", r) for r in runs)
+
+
 @dataclass
 class CharCnn:
     """Embedding, one convolution over five characters, maximum over places, two dense layers;
@@ -70,6 +79,7 @@ class CharCnn:
     scale: float = 1.0
     shift: float = 0.0
     threshold: float = 0.5
+    precision: float = 0.0  # on the held findings, at the threshold
     K = 5
 
     @classmethod
@@ -121,7 +131,7 @@ class CharCnn:
 def train(windows: list[bytes], labels: list[int], recall: float = 0.98, epochs: int = 6, batch: int = 64, seed: int = 7) -> CharCnn:
     """Adam on the logistic loss over three quarters of the findings. On the last quarter, a
     logistic fit calibrates the scores, and of the thresholds that keep `recall` of the true
-    findings the highest is taken."""
+    findings the highest is taken, whatever precision that costs."""
     rng = np.random.default_rng(seed)
     x = np.frombuffer(b"".join(windows), np.uint8).reshape(-1, WIDTH).astype(np.int64)
     y = np.array(labels, np.float32)
@@ -146,8 +156,10 @@ def train(windows: list[bytes], labels: list[int], recall: float = 0.98, epochs:
         d = 1 / (1 + np.exp(-np.clip(scale * z + shift, -50, 50))) - y[held]
         scale, shift = scale - 0.05 * float((d * z).mean() + 1e-3 * scale), shift - 0.05 * float(d.mean())
     net.scale, net.shift = scale, shift
-    true = np.sort(net.probability([windows[i] for i in held if labels[i]]))
-    net.threshold = max(0.5, float(true[int((1 - recall) * len(true))])) if len(true) else 1.1
+    p, true = net.probability([windows[i] for i in held]), y[held] > 0
+    kept = np.sort(p[true])
+    net.threshold = float(kept[int((1 - recall) * len(kept))]) if len(kept) else 1.1
+    net.precision = float(true[p >= net.threshold].mean()) if true.any() else 0.0
     return net
 
 
@@ -206,15 +218,16 @@ def _labelled(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for text in b.column(0).to_pylist():
             base = base_spans(text or "")
             rows += [(window(text, s, e), 1) for s, _, e in base]
-            others = [c for c in candidates(text or "") if not any(c[0] < y and x < c[1] for x, _, y in base)]
+            others = [c for c in candidates(text or "") if not key_like(text[c[0] : c[1]]) and not any(c[0] < y and x < c[1] for x, _, y in base)]
             rows += [(w, 0) for s, e in others for w in dict.fromkeys(window(text, *p) for p in pieces(text, s, e))]
         yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.binary()), pa.array([r[1] for r in rows], pa.int32())], names=["window", "label"])
 
 
 def fit(docs: DataFrame, sample_rows: int = 4000, most_windows: int = 6000, made: int = 4000, text_col: str = "text", id_col: str = "doc_id") -> CharCnn:
-    """Learns from labelled findings: those of the fixed patterns and other candidates in about
-    `sample_rows` rows chosen by a hash (at most `most_windows` windows reach the driver), and
-    `made` generated ones, and pieces of a fifth as many inside long candidates."""
+    """Learns from labelled findings: those of the fixed patterns and other candidates (less those
+    that look like keys, which nobody has labelled) in about `sample_rows` rows chosen by a hash
+    (at most `most_windows` windows reach the driver), `made` generated ones, and pieces of a fifth
+    as many inside long candidates."""
     n = max(1, docs.count())
     rows = docs.where(F.pmod(F.xxhash64(F.col(id_col), F.lit("findings")), F.lit(1_000_000)) < min(1_000_000, -(-1_000_000 * sample_rows // n))).select(text_col)
     found = rows.mapInArrow(_labelled, "window binary, label int").withColumn("h", F.xxhash64("window")).orderBy("h").limit(most_windows).collect()
