@@ -176,6 +176,8 @@ for _name, _how in {
     "snapshot_topk_exhaustive": {}, "snapshot_topk_bounded": {"method": "bounded"}, "snapshot_topk_bounded_merge": {"method": "bounded", "box": "merge"}, "snapshot_topk_bounded_area": {"method": "bounded", "bound": "area"},
 }.items():
     query(o.snapshot_top(T, K, share=4), _name)(lambda spark, d, how=_how: events(spark, d).snapshot(k=K, t=T, **how))
+    if _how:
+        query(o.snapshot_top(T, K), f"{_name}_all")(lambda spark, d, how=_how: events(spark, d).snapshot(k=K, percent=100, t=T, **how))
 for _name, _how in {"snapshot_topk_active": {}, "snapshot_topk_active_bounded": {"method": "bounded"}}.items():
     query(o.snapshot_top(T_ACTIVE, K, share=10), _name)(lambda spark, d, how=_how: events(spark, d).snapshot(k=K, percent=10, t=T_ACTIVE, **how))
 query(o.snapshot_top(150_000, K, share=10, **GRID), "lattice_snapshot_topk")(lambda spark, d: lattice(spark, d).snapshot(k=K, percent=10, t=150_000, method="bounded"))
@@ -256,6 +258,10 @@ for _name, _how in {"exhaustive": {}, "bounded_coarse": {"method": "bounded", "b
     )
 
 
+    if _how:
+        query(o.interval_top(TS, TE, K), f"interval_topk_{_name}_all")(lambda spark, d, how=_how: events(spark, d).interval(k=K, percent=100, minutes=10, **how))
+
+
 def _boxed(w: Workload, ts: int, te: int) -> DataFrame:
     return w.boxes(ts, te)
 
@@ -350,8 +356,7 @@ SWEEPS = {
 }
 for _name, _parts in SWEEPS.items():
     query(_union(_parts), f"sweep_{_name}")(lambda spark, d, n=_name: wl.experiments(spark, d)[n]())
-    if _name in ("instant_k", "interval_share", "airport_instant_share"):
-        query(_union(_parts), f"sweep_{_name}_bounded")(lambda spark, d, n=_name: wl.experiments(spark, d, method="bounded")[n]())
+    query(_union(_parts), f"sweep_{_name}_bounded")(lambda spark, d, n=_name: wl.experiments(spark, d, method="bounded")[n]())
 
 
 # roll-ups, time lines, sets, soundness

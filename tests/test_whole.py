@@ -5,6 +5,7 @@ import pytest
 
 from roomflow import catalogue
 from roomflow import oracles as o
+from roomflow.plans import topk
 from roomflow.plans.workloads import workload
 from roomflow.sources.space import share
 
@@ -38,3 +39,14 @@ def test_walks_of_two_readers(spark, sf):
     want = {r[:4]: r[4] for r in duckdb.execute(sql + " SELECT device_id, poi_id, px, py, walk FROM walk WHERE device_id IN (7, 120)").fetchall()}
     got = {tuple(r)[:4]: r.walk for r in catalogue.QUERIES["walk_distances_all"](spark, sf).where("device_id IN (7, 120)").collect()}
     assert got.keys() == want.keys() and all(got[k] == pytest.approx(want[k], rel=1e-9) for k in want)
+
+
+def test_bounds_prune(spark, sf, monkeypatch):
+    seen, plain = [], topk.threshold_rounds
+    monkeypatch.setattr(topk, "threshold_rounds", lambda *a, **how: seen.append(plain(*a, **how)) or seen[-1])
+    catalogue.QUERIES["interval_topk_bounded_fine_all"](spark, sf).collect()
+    assert len(seen[0].evaluated) < seen[0].bounded and seen[0].bounded > 100
+
+
+def test_every_sweep_bounded():
+    assert len(catalogue.SWEEPS) == 13 and all(catalogue.ORACLES[f"sweep_{n}_bounded"] == catalogue.ORACLES[f"sweep_{n}"] for n in catalogue.SWEEPS)
