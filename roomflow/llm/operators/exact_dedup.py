@@ -74,6 +74,7 @@ def tree_merge(digests: DataFrame, fanout: int = 16, run_rows: int = 200_000) ->
     hold a digest once (so a hot group shrinks to one row per run at once). Runs then meet in
     rounds: in each, `fanout` runs of the same digest range are merged into one, until one run is
     left in every range. Ranges are merged side by side, so no task holds all digests.
+    A round sorts its rows anew, whatever order they had. Texts of equal digests are not compared.
     """
     spark = digests.sparkSession
     parts, buckets = digests.rdd.getNumPartitions(), shuffle_parts(spark)
