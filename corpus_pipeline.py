@@ -14,7 +14,12 @@ from roomflow.llm.common import at_hand, new_folder, staged, word_count
 from roomflow.llm.operators import exact_dedup, language_id, mixing, near_dedup, packing
 from roomflow.llm.queries import MIX, tokenizer_path
 
-LEAST_SCORE = 0.3  # of four languages, chance alone gives the best one 0.25
+OVER_CHANCE = 1.2  # of n languages, chance alone gives the best one 1 / n
+
+
+def least_score(languages: int) -> float:
+    """The score that a text must reach; with one language there is nothing to compare."""
+    return OVER_CHANCE / languages if languages > 1 else 0.0
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -23,7 +28,7 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
     model, names = language_id.fit(docs), [f"c{i}" for i in range(len(docs.columns))]
     at = dict(zip(docs.columns, names, strict=True))  # names of documents may be those of a prediction
     judged = language_id.predict(docs.toDF(*names), model, id_col=at["doc_id"], text_col=at["text"], keep=names)
-    return judged.where((F.col("lang_pred") != language_id.UNKNOWN) & (F.col("score") >= LEAST_SCORE)).select(*names).toDF(*docs.columns)
+    return judged.where((F.col("lang_pred") != language_id.UNKNOWN) & (F.col("score") >= least_score(len(model.languages)))).select(*names).toDF(*docs.columns)
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
