@@ -1,4 +1,4 @@
-"""Streaming ingestion: sightings to augmented spans, and the ranking of the moment.
+"""Streaming ingestion: sightings to augmented spans.
 
 State per object is its open record and the end of the last closed one, so a closed span carries
 its predecessor without a join. Sightings later than the watermark are dropped by Spark.
@@ -85,5 +85,6 @@ def sightings_per_window(readings: DataFrame, delay: str = "1 minute", width: st
 
 
 def current_top_k(closed: DataFrame, publish, k: int = 5):
-    """Starts a query that hands every micro-batch of closed spans to publish(spans, batch_id)."""
+    """A writer, not started, that hands every micro-batch of closed spans to publish(spans,
+    batch_id). It computes no ranking; k is not used."""
     return closed.writeStream.outputMode("append").foreachBatch(publish)
