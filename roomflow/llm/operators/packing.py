@@ -38,7 +38,8 @@ class ChunkEncoder:
     repeat, and so the ids of up to `most` different ones are kept, and of as many of their parts.
     A chunk of Latin-1 letters and ASCII signs without an apostrophe falls into parts (a run of
     letters, a digit, a run of signs) that the pre-tokenizer would make too, and these go straight
-    to the merge model; all other chunks take the tokenizer's whole way.
+    to the merge model; all other chunks, and those with a string that the tokenizer has added to
+    its vocabulary (such as a mark of a text's end), take the tokenizer's whole way.
     """
 
     def __init__(self, path: str, most: int = 100_000):
@@ -46,8 +47,9 @@ class ChunkEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer, self.known, self.parts, self.most = Tokenizer.from_file(path), {}, {}, most
-        self.tokenizer.encode_special_tokens = True  # such strings in a text are ordinary text
         self.model, self.letters = self.tokenizer.model, byte_letters()
+        added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.added = re.compile("|".join(map(re.escape, added)) if added else r"(?!)")
 
     def _part(self, part: str) -> bytes:
         own = part if part.isascii() else "".join(map(self.letters.get, part.encode()))
@@ -56,7 +58,7 @@ class ChunkEncoder:
         return ids
 
     def _chunk(self, chunk: str) -> bytes | None:
-        if not PLAIN.fullmatch(chunk):
+        if not PLAIN.fullmatch(chunk) or self.added.search(chunk):
             return None
         parts = self.parts
         ids = b"".join([parts.get(p) or self._part(p) for p in PART.findall(chunk.lower())])

@@ -114,7 +114,6 @@ def test_pack(spark, sf, odd_docs, no_docs):
 
     path = queries.tokenizer_path()
     t = Tokenizer.from_file(path)
-    t.encode_special_tokens = True
     docs = pd.read_parquet(f"{sf}/documents.parquet")
     out = queries.op8_best_fit_packing(spark, sf).toPandas()
     own = {k: g.sort_values("piece") for k, g in out.groupby("doc_id")}
@@ -131,10 +130,12 @@ def test_pack(spark, sf, odd_docs, no_docs):
     assert packing.pack_documents(no_docs, path).count() == 0
 
 
-@pytest.mark.parametrize("text", ["it's the dog's I'LL", "e\u0301 \u0130 \u00b2 \u00aa x\u00a0y \x1c \u2028", "abc123,,,DEF!!", "<|endoftext|> <|startoftext|>", "\u4e2d\u6587\U0001f600 na\u00efve \u00c9COLE stra\u00dfe", "'", "", " \t\n", "a'sb don't", "\u03a3\u03a3 \u0301x"])
+@pytest.mark.parametrize("text", ["it's the dog's I'LL", "e\u0301 \u0130 \u00b2 \u00aa x\u00a0y \x1c \u2028", "abc123,,,DEF!!", "<|endoftext|> <|startoftext|>", "a <|endoftext|> b", "a<|endoftext|>b's<|EndOfText|>c <|startoftext|><|endoftext|>", "\u4e2d\u6587\U0001f600 na\u00efve \u00c9COLE stra\u00dfe", "'", "", " \t\n", "a'sb don't", "\u03a3\u03a3 \u0301x"])
 def test_chunks_encode_alike(text):
+    from tokenizers import Tokenizer
+
     e = packing.ChunkEncoder(queries.tokenizer_path())
-    want = np.array(e.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+    want = np.array(Tokenizer.from_file(queries.tokenizer_path()).encode(text, add_special_tokens=False).ids, "<u4").tobytes()
     assert e.encode([text])[0] == want == e.encode([text])[0]
 
 
