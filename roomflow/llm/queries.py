@@ -79,6 +79,33 @@ def op8_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {f.__name__: f for f in (op1_warc_archives, op2_language_id, op3_secret_scan, op4_suffix_array_dedup, op5_fingerprints, op6_hyperminhash_dedup, op7_mix_sources, op8_best_fit_packing, op9_exact_dedup, op10_url_filter)}
 
 ORACLES = {
+    "op1_warc_archives": r"""
+        WITH p AS (SELECT page_id, url, coalesce(html, '') AS body, octet_length(encode(coalesce(html, ''))) AS payload_bytes FROM pages),
+        h AS (SELECT page_id, url, payload_bytes, sha1(body) AS hex FROM p),
+        f AS (SELECT *, first_value(page_id) OVER (PARTITION BY hex ORDER BY page_id) AS first_id FROM h)
+        SELECT page_id, payload_bytes, list_aggregate([substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', 1 + ((('0x' || substr(hex, 5 * (i // 4) + 1, 5))::BIGINT >> (15 - 5 * (i % 4))) & 31)::INT, 1) FOR i IN range(32)], 'string_agg', '') AS payload_digest,
+          CASE WHEN page_id = first_id THEN 'response' ELSE 'revisit' END AS record_type, CASE WHEN page_id <> first_id THEN first_id END AS refers_to, url FROM f""",
+    "op4_suffix_array_dedup": r"""
+        WITH d AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS h, octet_length(encode(coalesce(text, ''))) AS n_bytes, row_number() OVER () AS r FROM documents),
+        w AS (SELECT r, unnest(range(n_bytes - 399)) AS p, md5_number(substr(h, 2 * unnest(range(n_bytes - 399)) + 1, 800)) AS m FROM d WHERE n_bytes >= 400),
+        rep AS (SELECT m FROM w GROUP BY m HAVING count(*) > 1),
+        hit AS (SELECT r, p, lag(p) OVER (PARTITION BY r ORDER BY p) AS q FROM w SEMI JOIN rep USING (m)),
+        runs AS (SELECT r, p, sum(CASE WHEN q IS NULL OR p > q + 400 THEN 1 ELSE 0 END) OVER (PARTITION BY r ORDER BY p) AS k FROM hit),
+        span AS (SELECT r, k, min(p) AS s, max(p) + 400 AS e FROM runs GROUP BY r, k),
+        cut AS (SELECT r, s, e, coalesce(lag(e) OVER (PARTITION BY r ORDER BY s), 0) AS a FROM span),
+        per AS (SELECT r, sum(e - s)::BIGINT AS n_removed, count(*) AS n_spans, max(e) AS z, string_agg(substr(h, 2 * a + 1, 2 * (s - a)), '' ORDER BY s) AS head FROM cut JOIN d USING (r) GROUP BY r)
+        SELECT doc_id, n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans, sha256(unhex(coalesce(head, '') || substr(h, 2 * coalesce(z, 0) + 1))) AS kept_sha256 FROM d LEFT JOIN per USING (r)""",
+    "op6_hyperminhash_dedup": r"""
+        WITH RECURSIVE w AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+        sets AS (SELECT doc_id, CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < 4 THEN [md5_number(array_to_string(ws, ' '))] ELSE list_distinct([md5_number(array_to_string(ws[i:i + 3], ' ')) FOR i IN range(1, len(ws) - 2)]) END AS sh FROM w),
+        size AS (SELECT doc_id, len(sh)::BIGINT AS n FROM sets),
+        item AS MATERIALIZED (SELECT doc_id, unnest(sh) AS x FROM sets),
+        pair AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS both_ FROM item a JOIN item b ON a.x = b.x AND a.doc_id < b.doc_id GROUP BY a.doc_id, b.doc_id),
+        link AS MATERIALIZED (SELECT a, b FROM pair JOIN size s ON s.doc_id = a JOIN size t ON t.doc_id = b WHERE 100 * both_ >= 80 * (s.n + t.n - both_)),
+        edge AS MATERIALIZED (SELECT a, b FROM link UNION SELECT b, a FROM link),
+        reach AS (SELECT DISTINCT a AS doc_id, a AS other FROM edge UNION SELECT r.doc_id, e.b FROM reach r JOIN edge e ON e.a = r.other),
+        low AS (SELECT doc_id, min(other) AS component_id FROM reach GROUP BY doc_id)
+        SELECT doc_id, n AS n_shingles, coalesce(component_id, doc_id) AS component_id, coalesce(component_id, doc_id) = doc_id AS kept FROM size LEFT JOIN low USING (doc_id)""",
     "op9_exact_dedup": r"""
         WITH n AS (SELECT doc_id, length(coalesce(text, '')) AS len,
                           sha256(regexp_replace(coalesce(text, ''), '[\x20\x09-\x0D]', '', 'g')) AS text_sha256 FROM documents),
