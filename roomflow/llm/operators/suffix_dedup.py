@@ -277,13 +277,14 @@ def _refine(contexts: DataFrame, window: int, later_only: bool) -> DataFrame:
     spans = None
     for step in STEPS:
         cut = staged(nodes.select(*[c.split()[0] for c in CONTEXT.split(", ")], "done", "a", "b").mapInArrow(_nodes(step, window), NODE), "nodes")
-        alike = cut.groupBy("key", "slab", "core", "whole").agg(F.count("*").alias("same"), F.min(order).alias("first"), F.max(~F.col("done")).alias("open"))
+        alike = staged(cut.groupBy("key", "slab", "core", "whole").agg(F.count("*").alias("same"), F.min(order).alias("first"), F.max(~F.col("done")).alias("open")), "alike")
         cores = alike.groupBy("key", "slab", "core").agg(F.count("*").alias("kinds"), F.max(F.col("open") & (F.lit(later_only) | (F.col("same") == 1))).alias("asked"))
+        cores = staged(cores.where("kinds > 1 AND asked"), "cores")
         seen = cut.join(alike.drop("open"), ["key", "slab", "core", "whole"]).withColumn("own", order.eqNullSafe(F.col("first")))
         hit = (F.col("same") > 1) & ~F.col("done") & (~F.col("own") if later_only else F.lit(True))
         new = seen.where(hit).select("doc_id", "text_id", F.col("a").alias("s"), (F.col("b") + window).alias("e"))
         spans = new if spans is None else spans.unionByName(new)
-        nodes = seen.where("own").join(cores.where("kinds > 1 AND asked"), ["key", "slab", "core"])
+        nodes = seen.where("own").join(cores, ["key", "slab", "core"])
         nodes = nodes.withColumn("done", F.col("done") | ((F.col("same") > 1) & F.lit(not later_only)))
     return spans
 
@@ -303,11 +304,15 @@ def repeated_spans(docs: DataFrame, window: int = 400, later_only: bool = False,
     are identical contexts (the inside of copies, however many). What is left are the borders of
     repeats: different contexts under one anchor, one of each, which suffix arrays and longest
     previous factors settle exactly, group by group.
+
+    One anchor may have a third of all contexts (a line in very many documents). Counts combine on
+    the map side and are staged before they are joined, so that both sides of every join on an
+    anchor are plain shuffles, whose hot keys the adaptive planner splits.
     """
     spark = docs.sparkSession
     texts = _identified(docs, id_col, text_col)
     found = staged(small_batches(texts).mapInArrow(_anchors(window), ANCHOR), "anchors")
-    several = found.groupBy("key").agg(F.count("*").alias("k")).where("k > 1").select("key")
+    several = staged(found.groupBy("key").agg(F.count("*").alias("k")).where("k > 1").select("key"), "several")
     found = staged(found.join(several, "key"), "shared-anchors")
     place = F.struct("doc_id", "text_id", "lo", "hi", "at")
     alike = staged(found.groupBy("key", "c1", "c2").agg(F.count("*").alias("n"), F.min(place).alias("first")), "contexts")
@@ -317,6 +322,7 @@ def repeated_spans(docs: DataFrame, window: int = 400, later_only: bool = False,
     spans = whole.select("doc_id", "text_id", F.col("lo").alias("s"), (F.col("hi") + window).alias("e"))
 
     asked = alike.groupBy("key").agg(F.count("*").alias("members"), F.min("n").alias("least")).where("members > 1" if later_only else "members > 1 AND least = 1").drop("least")
+    asked = staged(asked, "asked-keys")
     edges = alike.join(asked, "key").select("first.doc_id", "first.text_id", F.struct("key", "n", "members", "first.lo", "first.hi", "first.at").alias("r"))
     edges = staged(edges.groupBy("doc_id", "text_id").agg(F.collect_list("r").alias("asked")), "asked")
     ids = edges.select(F.col("doc_id").alias("_id")).distinct()
