@@ -113,18 +113,18 @@ def augmented_spans(spark, d):
 
 @query(o.base() + f" SELECT object_id, device_id, prev_device, span_lo, span_hi FROM span WHERE span_lo < {T} AND span_hi >= {T}")
 def point_lookup(spark, d):
-    return tracking.at(events(spark, d).spans, T).select("object_id", "device_id", "prev_device", "span_lo", "span_hi")
+    return events(spark, d).at(T).select("object_id", "device_id", "prev_device", "span_lo", "span_hi")
 
 
 @query(o.base() + f" SELECT object_id, device_id, prev_device, span_lo, span_hi FROM span WHERE span_hi >= {TS} AND span_lo < {TE}")
 def range_lookup(spark, d):
-    return tracking.between(events(spark, d).spans, TS, TE).select("object_id", "device_id", "prev_device", "span_lo", "span_hi")
+    return events(spark, d).between(TS, TE).select("object_id", "device_id", "prev_device", "span_lo", "span_hi")
 
 
 @query(o.base() + f""" SELECT object_id, CASE WHEN t_start <= {T_ACTIVE} THEN 'active' ELSE 'inactive' END AS state, CASE WHEN t_start <= {T_ACTIVE} THEN device_id END AS covering,
     prev_device AS preceding, CASE WHEN t_start > {T_ACTIVE} THEN device_id END AS following FROM span WHERE span_lo < {T_ACTIVE} AND span_hi >= {T_ACTIVE}""")
 def state_at(spark, d):
-    return tracking.state_at(events(spark, d).spans, T_ACTIVE)
+    return tracking.state_at(events(spark, d).at(T_ACTIVE), T_ACTIVE)
 
 
 @query(o.base() + f""", ev AS (SELECT object_id, t_start AS t FROM span WHERE prev_end IS NULL OR prev_end < t_start UNION ALL SELECT object_id, prev_end FROM span WHERE prev_end < t_start),
@@ -141,7 +141,7 @@ def state_changes(spark, d):
       CAST(CASE WHEN a.t_start <= {TS} AND b.t_start <= {TE} THEN 1 WHEN b.t_start <= {TE} THEN 2 WHEN a.t_start <= {TS} THEN 3 ELSE 4 END AS INTEGER) AS kind, a.n AS n_records
     FROM live a JOIN live b ON a.object_id = b.object_id AND a.i = 1 AND b.j = 1""")
 def chain_ends(spark, d):
-    return tracking.chain(events(spark, d).spans, TS, TE)
+    return tracking.chain(events(spark, d).between(TS, TE), TS, TE)
 
 
 @query(o.base() + f" SELECT count(*) AS spans_total, count(*) FILTER (span_lo < {T} AND span_hi >= {T}) AS spans_hit FROM span")
@@ -157,19 +157,33 @@ REG = "object_id, active, c1x, c1y, in1, out1, c2x, c2y, in2, out2"
 @query(o.base() + o.snap(T_ACTIVE) + f" SELECT {REG} FROM reg")
 def snapshot_regions(spark, d):
     w = events(spark, d)
-    return regions.snapshot(w.spans, w.space.devices(), T_ACTIVE)
+    return regions.snapshot(w.at(T_ACTIVE), w.space.devices(), T_ACTIVE).drop("d1", "d2")
+
+
+@query(o.base() + o.snap(T_ACTIVE, active="literal") + f" SELECT {REG} FROM reg")
+def snapshot_regions_literal(spark, d):
+    """With the ring of the preceding reader in the active case, too."""
+    w = events(spark, d)
+    return regions.snapshot(w.at(T_ACTIVE), w.space.devices(), T_ACTIVE, active_mode="literal").drop("d1", "d2")
+
+
+@query(o.base() + o.snap(T_ACTIVE, slack=20_000) + f" SELECT {REG} FROM reg")
+def snapshot_regions_slack(spark, d):
+    """Active regions grown by what the merging gap hides."""
+    w = events(spark, d)
+    return regions.snapshot(w.at(T_ACTIVE), w.space.devices(), T_ACTIVE, slack_ms=20_000).drop("d1", "d2")
 
 
 @on_places(lambda s: o.base(share=s) + o.snap(T) + o.SNAP_PRESENCE + " SELECT object_id, poi_id, hits, n_points, presence FROM pres", 4)
 def snapshot_presence(spark, d, chosen):
     w = events(spark, d)
-    return presence.snapshot_presence(regions.snapshot(w.spans, w.space.devices(), T), w.space.points(chosen(w.pois)))
+    return presence.snapshot_presence(regions.snapshot(w.at(T), w.space.devices(), T), w.space.points(chosen(w.pois)))
 
 
 @query(o.base() + o.snap(T) + o.SNAP_PRESENCE + o.FLOW + " SELECT poi_id, flow FROM flows")
 def snapshot_flow(spark, d):
     w = events(spark, d)
-    return presence.snapshot_flow(regions.snapshot(w.spans, w.space.devices(), T), w.space.points(w.pois))
+    return presence.snapshot_flow(regions.snapshot(w.at(T), w.space.devices(), T), w.space.points(w.pois))
 
 
 for _name, _how in {
@@ -182,12 +196,26 @@ for _name, _how in {"snapshot_topk_active": {}, "snapshot_topk_active_bounded":
     query(o.snapshot_top(T_ACTIVE, K, share=10), _name)(lambda spark, d, how=_how: events(spark, d).snapshot(k=K, percent=10, t=T_ACTIVE, **how))
 query(o.snapshot_top(150_000, K, share=10, **GRID), "lattice_snapshot_topk")(lambda spark, d: lattice(spark, d).snapshot(k=K, percent=10, t=150_000, method="bounded"))
 
+# detection ranges that overlap (3 m), and denser clocks
+for _name, _how in {"exhaustive": {}, "bounded": {"method": "bounded"}}.items():
+    query(o.snapshot_top(T, K, r=3.0), f"overlap_snapshot_topk_{_name}")(lambda spark, d, how=_how: workload(spark, d, radius=3.0).snapshot(k=K, percent=100, t=T, **how))
+    query(o.interval_top(TS, TE, K, r=3.0), f"overlap_interval_topk_{_name}")(lambda spark, d, how=_how: workload(spark, d, radius=3.0).interval(k=K, percent=100, minutes=10, **how))
+    query(o.interval_top(240_000, 360_000, K, divisor=readings.DENSE), f"dense_interval_topk_{_name}")(
+        lambda spark, d, how=_how: q.interval_top_k((w := workload(spark, d, divisor=readings.DENSE)).between(240_000, 360_000), w.space, w.pois, 240_000, 360_000, K, **how)
+    )
+    query(o.interval_top(15_000, 135_000, K, plan="grid", divisor=readings.RAPID), f"rapid_lattice_interval_topk_{_name}")(
+        lambda spark, d, how=_how: q.interval_top_k((w := workload(spark, d, plan="grid", divisor=readings.RAPID)).between(15_000, 135_000), w.space, w.pois, 15_000, 135_000, K, **how)
+    )
+    query(o.snapshot_top(75_000, K, plan="grid", divisor=readings.RAPID), f"rapid_lattice_snapshot_topk_{_name}")(
+        lambda spark, d, how=_how: workload(spark, d, plan="grid", divisor=readings.RAPID).snapshot(k=K, percent=100, t=75_000, **how)
+    )
+
 for _box in ("merge", "meet"):
     query(o.base() + o.snap(T) + o.snap_boxes(_box) + " SELECT object_id, x0, y0, x1, y1 FROM box", f"snapshot_boxes_{_box}")(
-        lambda spark, d, box=_box: regions.snapshot_boxes(regions.snapshot((w := events(spark, d)).spans, w.space.devices(), T), box)
+        lambda spark, d, box=_box: regions.snapshot_boxes(regions.snapshot((w := events(spark, d)).at(T), w.space.devices(), T), box)
     )
     query(o.base() + o.snap(T) + o.snap_boxes(_box) + o.lists() + " SELECT poi_id, count(*) AS bound FROM lst GROUP BY poi_id", f"snapshot_upper_bounds_{_box}")(
-        lambda spark, d, box=_box: bounds.upper(bounds.join_list((w := events(spark, d)).pois, regions.snapshot_boxes(regions.snapshot(w.spans, w.space.devices(), T), box)))
+        lambda spark, d, box=_box: bounds.upper(bounds.join_list((w := events(spark, d)).pois, regions.snapshot_boxes(regions.snapshot(w.at(T), w.space.devices(), T), box)))
     )
 
 
@@ -195,21 +223,41 @@ for _box in ("merge", "meet"):
     SELECT poi_id, CAST(h AS DOUBLE) / n AS bound FROM inbox""", 10)
 def snapshot_area_bounds(spark, d, chosen):
     w = events(spark, d)
-    boxes, pois = regions.snapshot_boxes(regions.snapshot(w.spans, w.space.devices(), T)), chosen(w.pois)
+    boxes, pois = regions.snapshot_boxes(regions.snapshot(w.at(T), w.space.devices(), T)), chosen(w.pois)
     return bounds.area_upper(pois, boxes, bounds.join_list(pois, boxes), w.space.points(pois))
 
 
-@query()
+@query(o.base() + o.snap(T) + o.snap_boxes("meet") + o.GROUPS + " SELECT p.node AS node_id, sum(b.n)::BIGINT AS bound FROM poi_nodes p JOIN object_nodes b ON p.x0 <= b.x1 AND b.x0 <= p.x1 AND p.y0 <= b.y1 AND b.y0 <= p.y1 GROUP BY p.node")
 def snapshot_group_bounds(spark, d):
     w = events(spark, d)
-    return bounds.group_bounds(w.pois, regions.snapshot_boxes(regions.snapshot(w.spans, w.space.devices(), T)), 1)
+    return bounds.group_bounds(w.pois, regions.snapshot_boxes(regions.snapshot(w.at(T), w.space.devices(), T)))
+
+
+@query()
+def bounded_work(spark, d):
+    """What the bounded searches on all places did: how much was opened, evaluated and pruned."""
+    e, g = events(spark, d), lattice(spark, d)
+    runs = {"instant_meet": e.snapshot_work(measure=True), "instant_merge": e.snapshot_work(box="merge", measure=True), "instant_area": e.snapshot_work(bound="area", measure=True)}
+    for kind in ("coarse", "fine"):
+        runs[f"interval_{kind}"] = e.interval_work(minutes=10, boxes=kind, measure=True)
+        runs[f"lattice_interval_{kind}"] = q.interval_work(g.between(GTS, GTE), g.space, g.pois, GTS, GTE, K, kind, measure=True)
+    return metrics.work_frame(spark, runs)
+
+
+@query(f"""{o.base()}, hit AS (SELECT 'instant' AS kind, object_id FROM span WHERE span_lo < {T} AND span_hi >= {T} UNION ALL SELECT DISTINCT 'interval', object_id FROM span WHERE span_hi >= {TS} AND span_lo < {TE})
+    SELECT kind, count(*) AS objects FROM hit GROUP BY kind""")
+def objects_asked(spark, d):
+    """How many objects an instant and an interval are about."""
+    w = events(spark, d)
+    both = w.at(T).select(F.lit("instant").alias("kind"), "object_id").unionByName(w.between(TS, TE).select(F.lit("interval").alias("kind"), "object_id").distinct())
+    return both.groupBy("kind").agg(F.count("*").alias("objects"))
 
 
 @query(o.base() + o.snap(T) + o.SNAP_PRESENCE + o.FLOW + o.snap_boxes("meet") + o.lists() + """, b AS (SELECT poi_id, count(*) AS bound FROM lst GROUP BY poi_id)
     SELECT poi_id, bound, coalesce(flow, CAST(0 AS DOUBLE)) AS flow, CASE WHEN flow > 0 THEN bound / flow END AS ratio FROM b LEFT JOIN flows USING (poi_id)""")
 def bound_tightness(spark, d):
     w = events(spark, d)
-    r = regions.snapshot(w.spans, w.space.devices(), T)
+    r = regions.snapshot(w.at(T), w.space.devices(), T)
     return metrics.tightness(bounds.upper(bounds.join_list(w.pois, regions.snapshot_boxes(r))), presence.snapshot_flow(r, w.space.points(w.pois)))
 
 
@@ -217,7 +265,7 @@ def bound_tightness(spark, d):
     flows AS (SELECT poi_id, CAST(count(DISTINCT object_id) AS DOUBLE) AS flow FROM x WHERE dx * dx + dy * dy <= r2 * r2 GROUP BY poi_id) """ % {"t": T_ACTIVE} + o.top(K))
 def detected_only_topk(spark, d):
     w = events(spark, d)
-    return q.detected_only(w.spans, w.space, w.pois, T_ACTIVE, K)
+    return q.detected_only(w.at(T_ACTIVE), w.space, w.pois, T_ACTIVE, K)
 
 
 # intervals
@@ -226,7 +274,24 @@ def detected_only_topk(spark, d):
 @query(o.base() + o.pieces(TS, TE) + " SELECT object_id, kind, c1x, c1y, r1, c2x, c2y, r2, budget, clip1, clip2, infeasible FROM piece")
 def interval_pieces(spark, d):
     w = events(spark, d)
-    return regions.interval(w.spans, w.space.devices(), TS, TE).drop("span_lo")
+    return regions.interval(w.between(TS, TE), w.space.devices(), TS, TE).drop("span_lo", "d1", "d2", "open")
+
+
+PIECE = "object_id, kind, c1x, c1y, r1, c2x, c2y, r2, budget, clip1, clip2, infeasible"
+
+
+@query(o.base() + o.pieces(T, T + 500, case4="literal") + f" SELECT {PIECE} FROM piece")
+def interval_pieces_literal(spark, d):
+    """An interval inside one gap, as two pieces clipped at one end each."""
+    w = events(spark, d)
+    return regions.interval(w.between(T, T + 500), w.space.devices(), T, T + 500, case4="literal").select(*PIECE.split(", "))
+
+
+@query(o.base() + o.pieces(TS, TE) + o.interval_presence(exclude_ranges=True) + o.FLOW + " SELECT poi_id, flow FROM flows")
+def interval_flow_outside_ranges(spark, d):
+    """Flow when gaps leave out the circles of both readers."""
+    w = events(spark, d)
+    return presence.flow(presence.interval_presence(regions.interval(w.between(TS, TE), w.space.devices(), TS, TE, exclude_ranges=True), w.space.points(w.pois)))
 
 
 def _interval_presence(s: float | None) -> str:
@@ -236,25 +301,25 @@ def _interval_presence(s: float | None) -> str:
 @on_places(_interval_presence, 4)
 def interval_presence(spark, d, chosen):
     w = events(spark, d)
-    return presence.interval_presence(regions.interval(w.spans, w.space.devices(), TS, TE), w.space.points(chosen(w.pois)))
+    return presence.interval_presence(regions.interval(w.between(TS, TE), w.space.devices(), TS, TE), w.space.points(chosen(w.pois)))
 
 
 @on_places(_interval_presence, 4)
 def interval_presence_arrow(spark, d, chosen):
     w = events(spark, d)
-    return presence.interval_presence_arrow(regions.interval(w.spans, w.space.devices(), TS, TE), w.space.points(chosen(w.pois)))
+    return presence.interval_presence_arrow(regions.interval(w.between(TS, TE), w.space.devices(), TS, TE), w.space.points(chosen(w.pois)))
 
 
 @on_places(lambda s: o.base(share=s) + o.pieces(TS, TE) + o.INTERVAL_PRESENCE + o.FLOW + " SELECT poi_id, flow FROM flows", 10)
 def interval_flow(spark, d, chosen):
     w = events(spark, d)
-    return presence.flow(presence.interval_presence(regions.interval(w.spans, w.space.devices(), TS, TE), w.space.points(chosen(w.pois))))
+    return presence.flow(presence.interval_presence(regions.interval(w.between(TS, TE), w.space.devices(), TS, TE), w.space.points(chosen(w.pois))))
 
 
 for _name, _how in {"exhaustive": {}, "bounded_coarse": {"method": "bounded", "boxes": "coarse"}, "bounded_fine": {"method": "bounded", "boxes": "fine"}, "bounded_area": {"method": "bounded", "bound": "area"}}.items():
     query(o.interval_top(TS, TE, K, share=4), f"interval_topk_{_name}")(lambda spark, d, how=_how: events(spark, d).interval(k=K, minutes=10, **how))
     query(o.interval_top(GTS, GTE, K, share=10, **GRID), f"lattice_interval_topk_{_name}")(
-        lambda spark, d, how=_how: q.interval_top_k((w := lattice(spark, d)).spans, w.space, share(w.pois, 10), GTS, GTE, K, **how)
+        lambda spark, d, how=_how: q.interval_top_k((w := lattice(spark, d)).between(GTS, GTE), w.space, share(w.pois, 10), GTS, GTE, K, **how)
     )
 
 
@@ -292,7 +357,7 @@ for _plan, _make, _how, (_a, _b) in (("corridor", events, {}, (TS, TE)), ("latti
 
         def _positives(spark, d, chosen, f=_lists, a=_a, b=_b):
             w, pois, boxes = f(spark, d, chosen)
-            seen = presence.interval_presence(regions.interval(w.spans, w.space.devices(), a, b), w.space.points(pois))
+            seen = presence.interval_presence(regions.interval(w.between(a, b), w.space.devices(), a, b), w.space.points(pois))
             return metrics.false_positives(bounds.join_list(pois, boxes), seen)
 
         on_places(
@@ -309,9 +374,18 @@ def door_distances(spark, d):
     return topology.door_distances(events(spark, d).space)
 
 
-@query()
+@query("WITH " + o.LATTICE_DOORS + " SELECT a_id, b_id, round(w, 6) AS w FROM door_walk")
 def lattice_door_distances(spark, d):
-    return topology.door_distances(lattice(spark, d).space)
+    return topology.door_distances(lattice(spark, d).space).withColumn("w", F.round("w", 6))
+
+
+for _mode in ("part", "point"):
+    query(o.base(share=10, **GRID) + o.snap(150_000) + o.snapshot_checked(_mode, "grid") + " " + o.top(K), f"lattice_snapshot_topk_{_mode}_check")(
+        lambda spark, d, mode=_mode: lattice(spark, d).snapshot(k=K, percent=10, t=150_000, check=mode)
+    )
+query(o.base(share=10, **GRID) + o.pieces(GTS, GTE) + o.interval_checked("point", "grid") + " " + o.top(K), "lattice_interval_topk_point_check")(
+    lambda spark, d: q.interval_top_k((w := lattice(spark, d)).between(GTS, GTE), w.space, share(w.pois, 10), GTS, GTE, K, check="point")
+)
 
 
 @on_places(lambda s: o.base(share=s) + o.WALKS + " SELECT device_id, poi_id, px, py, walk FROM walk", 4, told=False)  # 4.9 million rows
@@ -325,7 +399,10 @@ for _mode in ("part", "point"):
     query(o.base(share=4) + o.pieces(TS, TE) + o.interval_checked(_mode) + " " + o.top(K), f"interval_topk_{_mode}_check")(lambda spark, d, mode=_mode: events(spark, d).interval(k=K, minutes=10, check=mode))
 
 
-@query()
+_PLAIN, _CHECKED = o.snapshot_top(T, 15, share=4), o.base(share=4) + o.snap(T) + o.snapshot_checked("point") + " " + o.top(15)
+
+
+@query(o.rank_overlap(_PLAIN, _CHECKED))
 def topology_rank_overlap(spark, d):
     w = events(spark, d)
     return metrics.rank_overlap(w.snapshot(k=15), w.snapshot(k=15, check="point"))
@@ -365,7 +442,7 @@ for _name, _parts in SWEEPS.items():
 @query(o.base() + o.snap(T) + o.SNAP_PRESENCE + o.FLOW + " SELECT brand, sum(CAST(round(flow * 1000000) AS BIGINT))::BIGINT AS micro_flow, count(*) AS places, grouping(brand)::TINYINT AS whole FROM flows JOIN poi USING (poi_id) GROUP BY ROLLUP (brand)")
 def flow_by_brand_rollup(spark, d):
     w = events(spark, d)
-    out = presence.snapshot_flow(regions.snapshot(w.spans, w.space.devices(), T), w.space.points(w.pois)).join(w.pois.select("poi_id", "brand"), "poi_id")
+    out = presence.snapshot_flow(regions.snapshot(w.at(T), w.space.devices(), T), w.space.points(w.pois)).join(w.pois.select("poi_id", "brand"), "poi_id")
     return out.rollup("brand").agg(F.sum(F.round(F.col("flow") * 1e6).cast("long")).alias("micro_flow"), F.count("*").alias("places"), F.grouping("brand").alias("whole"))
 
 
@@ -381,24 +458,24 @@ def _zones(w: Workload, d: str) -> DataFrame:
 @query(o.base() + o.snap(T) + o.SNAP_PRESENCE + o.FLOW + f", zone AS ({ZONE}) SELECT nation, region, sum(CAST(round(flow * 1000000) AS BIGINT))::BIGINT AS micro_flow FROM flows JOIN zone USING (poi_id) GROUP BY CUBE (nation, region)")
 def flow_by_zone_cube(spark, d):
     w = events(spark, d)
-    out = presence.snapshot_flow(regions.snapshot(w.spans, w.space.devices(), T), w.space.points(w.pois)).join(_zones(w, d), "poi_id")
+    out = presence.snapshot_flow(regions.snapshot(w.at(T), w.space.devices(), T), w.space.points(w.pois)).join(_zones(w, d), "poi_id")
     return out.cube("nation", "region").agg(F.sum(F.round(F.col("flow") * 1e6).cast("long")).alias("micro_flow"))
 
 
 @query(o.base() + o.snap(T) + o.SNAP_PRESENCE + o.FLOW + f", zone AS ({ZONE}) SELECT region, poi_id, flow, CAST(rank() OVER (PARTITION BY region ORDER BY flow DESC) AS INTEGER) AS place FROM flows JOIN zone USING (poi_id) QUALIFY place <= 3")
 def flow_rank_by_region(spark, d):
     w = events(spark, d)
-    out = presence.snapshot_flow(regions.snapshot(w.spans, w.space.devices(), T), w.space.points(w.pois)).join(_zones(w, d), "poi_id")
+    out = presence.snapshot_flow(regions.snapshot(w.at(T), w.space.devices(), T), w.space.points(w.pois)).join(_zones(w, d), "poi_id")
     return out.select("region", "poi_id", "flow", F.rank().over(W.partitionBy("region").orderBy(F.desc("flow"))).alias("place")).where("place <= 3")
 
 
 CLOCK = [600_000, 1_200_000, 1_800_000, 2_400_000, 3_000_000]
 on_places(lambda s: " UNION ALL ".join(f"SELECT CAST({t} AS BIGINT) AS t_ms, * FROM ({o.base(share=s) + o.snap(t) + o.SNAP_PRESENCE + o.FLOW} SELECT poi_id, flow FROM flows)" for t in CLOCK), 4, "flow_timeline")(
-    lambda spark, d, chosen: q.flow_timeline((w := events(spark, d)).spans, w.space, chosen(w.pois), CLOCK)
+    lambda spark, d, chosen: q.flow_timeline((w := events(spark, d)).store, w.space, chosen(w.pois), CLOCK)
 )
 _DWELL = [TS + (2 * i + 1) * (TE - TS) // 12 for i in range(6)]
-on_places(lambda s: "SELECT poi_id, CAST(sum(CAST(round(flow * 1000000) AS BIGINT)) AS DOUBLE) / CAST(6000000 AS DOUBLE) AS flow FROM (" + " UNION ALL ".join(f"SELECT * FROM ({o.base(share=s) + o.snap(t) + o.SNAP_PRESENCE + o.FLOW} SELECT poi_id, flow FROM flows)" for t in _DWELL) + ") GROUP BY poi_id", 4, "dwell_presence")(
-    lambda spark, d, chosen: q.dwell_presence((w := events(spark, d)).spans, w.space, chosen(w.pois), TS, TE)
+on_places(lambda s: "SELECT poi_id, CAST(sum(hits) AS DOUBLE) / (any_value(n_points) * 6) AS flow FROM (" + " UNION ALL ".join(f"SELECT * FROM ({o.base(share=s) + o.snap(t) + o.SNAP_PRESENCE} SELECT poi_id, hits, n_points FROM pres)" for t in _DWELL) + ") GROUP BY poi_id", 4, "dwell_presence")(
+    lambda spark, d, chosen: q.dwell_presence((w := events(spark, d)).store, w.space, chosen(w.pois), TS, TE)
 )
 
 _TOPS = (o.interval_top(TS, TE, 5, share=4), o.snapshot_top(T, 5, share=4))
@@ -419,7 +496,7 @@ def pois_common(spark, d):
 @query(o.base() + o.snap(T_ACTIVE) + o.SNAP_PRESENCE + " SELECT poi_id, area FROM poi WHERE poi_id NOT IN (SELECT poi_id FROM pres)")
 def never_visited(spark, d):
     w = events(spark, d)
-    seen = presence.snapshot_presence(regions.snapshot(w.spans, w.space.devices(), T_ACTIVE), w.space.points(w.pois)).select("poi_id")
+    seen = presence.snapshot_presence(regions.snapshot(w.at(T_ACTIVE), w.space.devices(), T_ACTIVE), w.space.points(w.pois)).select("poi_id")
     return w.pois.select("poi_id", "area").join(seen, "poi_id", "left_anti")
 
 
@@ -431,19 +508,19 @@ def _truth(t: int) -> str:
 query(" UNION ALL ".join(f"SELECT * FROM ({_truth(t)})" for t in (T_ACTIVE, T)), "containment_violations")(lambda spark, d: metrics.containment((w := events(spark, d)).spans, w.space, [T_ACTIVE, T]))
 
 
-@query()
+@query(o.contained(TS, TE))
 def interval_containment(spark, d):
     w = events(spark, d)
     return metrics.interval_containment(w.spans, w.space, TS, TE)
 
 
-@query()
+@query(o.base() + o.snap(T) + o.envelope(0.5))
 def presence_envelope(spark, d):
     w = events(spark, d)
-    return presence.envelope(regions.snapshot(w.spans, w.space.devices(), T), w.space.points(w.pois), w.space.step)
+    return presence.envelope(regions.snapshot(w.at(T), w.space.devices(), T), w.space.points(w.pois), w.space.step)
 
 
-@query()
+@query(o.rank_overlap(o.true_visits(TS, TE, 10, share=10), o.interval_top(TS, TE, 10, share=10)))
 def true_visit_overlap(spark, d):
     w = events(spark, d)
     from .plans.topk import cut

@@ -6,13 +6,15 @@ import time
 from collections.abc import Callable
 from statistics import median
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions.walk import PLANS
 from .operators import regions
 from .operators.tracking import at
-from .sources.space import Space
+from .plans.topk import Work
+from .sources.readings import walked
+from .sources.space import TILE, Space, tiles
 
 
 def timed(query: Callable[[], DataFrame], repeats: int = 3) -> float:
@@ -51,14 +53,15 @@ def rank_overlap(a: DataFrame, b: DataFrame) -> DataFrame:
     return n.join(order.agg(F.avg("s").alias("kendall"))).select("shared", (F.col("shared") / F.col("n")).alias("precision"), (F.col("shared") / F.col("every")).alias("jaccard"), "kendall")
 
 
-def containment(spans: DataFrame, space: Space, times: list[int], v_max: float = regions.V_MAX, ring_mode: str = "disc") -> DataFrame:
+def containment(spans: DataFrame, space: Space, times: list[int], v_max: float = regions.V_MAX, ring_mode: str = "disc", slack_ms: int = 0) -> DataFrame:
     """t_ms, active, objects, violations: objects whose true place lies outside their region.
     Regions of inactive objects are sound when there are none. An active object may truly leave
-    its reader's circle for less than the merging gap, which its record hides."""
+    its reader's circle for less than the merging gap, which its record hides; with that gap as
+    slack_ms, there are none of those either."""
     out = None
     for t in times:
         x, y = PLANS[space.plan]("object_id", f"{t}L")
-        r = regions.snapshot(at(spans, t), space.devices(), t, v_max, ring_mode).withColumns({"px": F.expr(x), "py": F.expr(y)})
+        r = regions.snapshot(at(spans, t), space.devices(), t, v_max, ring_mode, slack_ms=slack_ms).withColumns({"px": F.expr(x), "py": F.expr(y)})
         one = r.groupBy(F.lit(t).cast("long").alias("t_ms"), "active").agg(F.count("*").alias("objects"), F.count(F.when(~F.expr(regions.IN_SNAPSHOT), 1)).alias("violations"))
         out = one if out is None else out.unionByName(one)
     return out
@@ -76,8 +79,45 @@ def interval_containment(spans: DataFrame, space: Space, ts: int, te: int, step_
 
 
 def true_visits(times: DataFrame, space: Space, pois: DataFrame) -> DataFrame:
-    """poi_id, flow: distinct objects truly inside each place at the given (object_id, t_ms)."""
-    from .sources.readings import walked
-
-    at_place = walked(times, space.plan).join(F.broadcast(pois.select("poi_id", "x0", "y0", "x1", "y1")), F.expr("x >= x0 AND x < x1 AND y >= y0 AND y < y1"))
-    return at_place.groupBy("poi_id").agg(F.count_distinct("object_id").cast("double").alias("flow"))
+    """poi_id, flow: distinct objects truly inside each place at the given (object_id, t_ms).
+    Positions have one tile and meet the places that touch it."""
+    at = walked(times, space.plan).withColumns({"tx": F.floor(F.col("x") / TILE).cast("int"), "ty": F.floor(F.col("y") / TILE).cast("int")})
+    places = tiles(pois.select("poi_id", "x0", "y0", "x1", "y1"), "x0", "y0", "x1", "y1")
+    inside = at.join(places, ["tx", "ty"]).where("x >= x0 AND x < x1 AND y >= y0 AND y < y1")
+    return inside.groupBy("poi_id").agg(F.count_distinct("object_id").cast("double").alias("flow"))
+
+
+def work_frame(spark: SparkSession, runs: dict[str, Work]) -> DataFrame:
+    """What bounded queries did: run, places, groups, opened, lists, evaluated, pruned, rounds, and,
+    where measured, objects and derived (objects whose region an evaluated place's list needs)."""
+    rows = [(n, w.places, w.groups, w.opened, w.lists, w.evaluated, w.pruned, w.rounds, w.objects, w.derived) for n, w in runs.items()]
+    return spark.createDataFrame(rows, "run string, places long, groups long, opened long, lists long, evaluated long, pruned long, rounds long, objects long, derived long")
+
+
+def collected_io(df: DataFrame) -> tuple[list, dict[str, int]]:
+    """The rows of a small answer, and what its plan read and moved: files and bytes of scans, bytes
+    and rows of shuffles, from the metrics of the plan that ran."""
+    rows = df.collect()
+    found = {"scan_files": 0, "scan_bytes": 0, "scan_rows": 0, "shuffle_bytes": 0, "shuffle_rows": 0}
+
+    def add(plan, name: str, metric: str) -> None:
+        value = plan.metrics().get(metric)
+        if value.isDefined():
+            found[name] += value.get().value()
+
+    def walk(plan) -> None:
+        kind = plan.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
+            return walk(plan.executedPlan())
+        if kind.endswith("QueryStageExec"):
+            return walk(plan.plan())
+        if kind == "FileSourceScanExec":
+            add(plan, "scan_files", "numFiles"), add(plan, "scan_bytes", "filesSize"), add(plan, "scan_rows", "numOutputRows")
+        if kind == "ShuffleExchangeExec":
+            add(plan, "shuffle_bytes", "shuffleBytesWritten"), add(plan, "shuffle_rows", "shuffleRecordsWritten")
+        children = plan.children()
+        for i in range(children.size()):
+            walk(children.apply(i))
+
+    walk(df._jdf.queryExecution().executedPlan())
+    return rows, found

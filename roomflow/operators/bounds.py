@@ -1,74 +1,89 @@
-"""Upper bounds of flow from boxes: packed hierarchies, join lists and their expansion."""
+"""Upper bounds of flow from boxes: nodes of a packed hierarchy, place groups, join lists.
+
+Boxes come as (object_id, x0, y0, x1, y1), several rows an object being its finer boxes. Leaves
+are packed by the lattice cell of their centre; nodes are aggregates of a computed key, so packing
+needs no global sort. Boxes meet by an equi-join on the cells they touch, never by comparing all
+with all.
+"""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-FANOUT = 16
+SIDE = 16.0  # metres; the lattice cells of the lowest nodes
+MOST_NODES = 4096  # a level that the driver may hold; larger ones are packed once more
+MEET = "a.x0 <= b.x1 AND b.x0 <= a.x1 AND a.y0 <= b.y1 AND b.y0 <= a.y1"
+CORNERS = ("x0", "y0", "x1", "y1")
+
 
+def cell(x: Column, y: Column, side: float) -> Column:
+    """Number of the lattice cell that holds a point."""
+    return (F.floor(x / F.lit(side)) * F.lit(1 << 20) + F.floor(y / F.lit(side)) + F.lit(1 << 40)).cast("long")
 
-def pack(boxes: DataFrame, id_col: str, fanout: int = FANOUT, n_levels: int = 2) -> DataFrame:
-    """A hierarchy over boxes (id, x0, y0, x1, y1; several rows an id are its finer boxes): level,
-    node_id, parent_id, x0, y0, x1, y1, n_objects. Level 0 is the ids; a node of level n + 1 holds
-    what shares a cell of a lattice whose cells grow by sqrt(fanout) a side. Nodes are aggregates
-    of a computed key, so packing needs no global sort."""
-    whole = boxes.groupBy(id_col).agg(F.min("x0").alias("x0"), F.min("y0").alias("y0"), F.max("x1").alias("x1"), F.max("y1").alias("y1"))
-    side = 8.0
-    level = whole.select(F.lit(0).alias("level"), F.col(id_col).cast("long").alias("node_id"), "x0", "y0", "x1", "y1", F.lit(1).cast("long").alias("n_objects"), ((F.col("x0") + F.col("x1")) / 2).alias("mx"), ((F.col("y0") + F.col("y1")) / 2).alias("my"))
-    out = None
-    for n in range(n_levels + 1):
-        side *= fanout**0.5
-        cell = F.floor(F.col("mx") / side) * F.lit(1 << 20) + F.floor(F.col("my") / side) + F.lit(1 << 40)
-        rows = level.withColumn("parent_id", cell.cast("long"))
-        out = rows if out is None else out.unionByName(rows)
-        level = rows.groupBy("parent_id").agg(*(F.min(c).alias(c) for c in ("x0", "y0")), *(F.max(c).alias(c) for c in ("x1", "y1")), F.sum("n_objects").alias("n_objects"), F.min("mx").alias("mx"), F.min("my").alias("my"))
-        level = level.withColumnRenamed("parent_id", "node_id").withColumn("level", F.lit(n + 1))
-    return out.drop("mx", "my")
 
+def centre(side: float) -> Column:
+    return cell((F.col("x0") + F.col("x1")) / 2, (F.col("y0") + F.col("y1")) / 2, side)
 
-MEET = "a.x0 <= b.x1 AND b.x0 <= a.x1 AND a.y0 <= b.y1 AND b.y0 <= a.y1"
+
+def _joined() -> list[Column]:
+    return [*(F.min(c).alias(c) for c in ("x0", "y0")), *(F.max(c).alias(c) for c in ("x1", "y1"))]
+
+
+def leaves(boxes: DataFrame, id_col: str = "object_id", side: float = SIDE) -> DataFrame:
+    """id, x0, y0, x1, y1, node: one box over all of an id's, and the node it hangs under."""
+    return boxes.groupBy(id_col).agg(*_joined()).withColumn("node", centre(side))
+
+
+def pack(leaf: DataFrame, count: str | None = None) -> DataFrame:
+    """node, x0, y0, x1, y1, n: what hangs under each node, counted (or `count` summed)."""
+    n = F.sum(count) if count else F.count("*")
+    return leaf.groupBy("node").agg(*_joined(), n.cast("long").alias("n"))
+
+
+def pack_again(nodes: DataFrame, side: float) -> DataFrame:
+    """The level above: nodes of a coarser lattice over nodes."""
+    return pack(nodes.drop("node").withColumn("node", centre(side)), "n")
+
+
+def at_driver(nodes: DataFrame, side: float = SIDE, most: int = MOST_NODES) -> list:
+    """The lowest level of at most `most` nodes. Every further level halves the lattice in both
+    directions and reads only the level below."""
+    while len(found := nodes.limit(most + 1).collect()) > most:
+        side *= 2
+        nodes = pack_again(nodes, side).persist()
+    return found
 
 
-def root_pairs(pois: DataFrame, objects: DataFrame, level: int) -> DataFrame:
-    """Pairs of top nodes whose boxes meet: two short tables, the places' side broadcast."""
-    a = F.broadcast(pois.where(F.col("level") == level)).alias("a")
-    b = objects.where(F.col("level") == level).alias("b")
-    return b.join(a, F.expr(MEET)).select(F.col("a.node_id").alias("poi_node"), F.col("b.node_id").alias("object_node"), "b.n_objects")
+def group_bounds(pois: DataFrame, boxes: DataFrame, side: float = SIDE) -> DataFrame:
+    """node_id, bound: for every place group of the lattice, the objects under the nodes whose
+    boxes meet the group's."""
+    groups, nodes = pack(leaves(pois, "poi_id", side)), pack(leaves(boxes, side=side))
+    pairs = meeting(groups.withColumnRenamed("node", "poi_node"), nodes.withColumnRenamed("node", "object_node"), ["poi_node"], ["object_node", "n"])
+    return pairs.distinct().groupBy(F.col("poi_node").alias("node_id")).agg(F.sum("n").alias("bound"))
 
 
-def expand(pairs: DataFrame, pois: DataFrame, objects: DataFrame, level: int) -> DataFrame:
-    """One level down on both sides, keeping children whose boxes meet."""
-    a, b = pois.where(F.col("level") == level).alias("a"), objects.where(F.col("level") == level).alias("b")
-    down = pairs.select("poi_node", "object_node").join(F.broadcast(a), F.col("poi_node") == F.col("a.parent_id")).join(b, (F.col("object_node") == F.col("b.parent_id")) & F.expr(MEET))
-    return down.select(F.col("a.node_id").alias("poi_node"), F.col("b.node_id").alias("object_node"), F.col("b.n_objects"))
+def meeting(a: DataFrame, b: DataFrame, of_a: list[str], of_b: list[str], side: float = 4 * SIDE) -> DataFrame:
+    """Columns of the rows of a and b whose boxes meet, by the cells of a lattice that they touch.
+    A pair is kept in the cell of the lower left corner of what both share, so it comes once."""
 
+    def spread(df: DataFrame, name: str) -> DataFrame:
+        out = df.withColumn("cx", F.explode(F.expr(f"sequence(cast(floor(x0 / {side}D) as int), cast(floor(x1 / {side}D) as int))")))
+        out = out.withColumn("cy", F.explode(F.expr(f"sequence(cast(floor(y0 / {side}D) as int), cast(floor(y1 / {side}D) as int))")))
+        return out.alias(name)
 
-def join_list(pois: DataFrame, boxes: DataFrame, n_levels: int | None = None) -> DataFrame:
-    """(poi_id, object_id) whose boxes meet, by expansion from the root; if an object has several
-    boxes, one of them must meet the place (a semi-join at the leaves). Few boxes need one level
-    only."""
-    if n_levels is None:
-        n_levels = 1 if boxes.count() <= 1_000_000 else 2
-    poi_nodes = pack(pois.select("poi_id", "x0", "y0", "x1", "y1"), "poi_id", n_levels=n_levels)
-    object_nodes = pack(boxes, "object_id", n_levels=n_levels)
-    pairs = root_pairs(poi_nodes, object_nodes, n_levels)
-    for level in range(n_levels - 1, -1, -1):
-        pairs = expand(pairs, poi_nodes, object_nodes, level)
-    pairs = pairs.select(F.col("poi_node").alias("poi_id"), F.col("object_node").alias("object_id"))
-    a = F.broadcast(pois.select("poi_id", "x0", "y0", "x1", "y1")).alias("a")
-    able = pairs.join(a, "poi_id").alias("a").join(boxes.alias("b"), (F.col("a.object_id") == F.col("b.object_id")) & F.expr(MEET), "left_semi")
-    return able.select("poi_id", "object_id")
+    own = f"a.cx = cast(floor(greatest(a.x0, b.x0) / {side}D) as int) AND a.cy = cast(floor(greatest(a.y0, b.y0) / {side}D) as int)"
+    same = (F.col("a.cx") == F.col("b.cx")) & (F.col("a.cy") == F.col("b.cy"))
+    met = spread(b, "b").join(spread(a, "a"), same).where(f"{MEET} AND {own}")
+    return met.select(*(F.col(f"a.{c}") for c in of_a), *(F.col(f"b.{c}") for c in of_b))
 
 
-def group_bounds(pois: DataFrame, boxes: DataFrame, level: int, n_levels: int = 2) -> DataFrame:
-    """Upper bound of every place group of a level: the objects under the nodes that meet it."""
-    poi_nodes, object_nodes = pack(pois.select("poi_id", "x0", "y0", "x1", "y1"), "poi_id", n_levels=n_levels), pack(boxes, "object_id", n_levels=n_levels)
-    pairs = root_pairs(poi_nodes, object_nodes, n_levels)
-    for at in range(n_levels - 1, level - 1, -1):
-        pairs = expand(pairs, poi_nodes, object_nodes, at)
-    return pairs.groupBy(F.col("poi_node").alias("node_id")).agg(F.sum("n_objects").alias("bound"))
+def join_list(pois: DataFrame, boxes: DataFrame) -> DataFrame:
+    """(poi_id, object_id) whose boxes meet: every box of an object is tested against the place
+    while pairs form, and one that meets is enough. Places are a building's: the planner measures
+    them and copies few of them to the executors."""
+    return meeting(pois.select("poi_id", *CORNERS), boxes.select("object_id", *CORNERS), ["poi_id"], ["object_id"]).distinct()
 
 
 def upper(pairs: DataFrame) -> DataFrame:
@@ -78,9 +93,8 @@ def upper(pairs: DataFrame) -> DataFrame:
 
 def area_upper(pois: DataFrame, boxes: DataFrame, pairs: DataFrame, points: DataFrame) -> DataFrame:
     """A tighter bound: of each object, at most the place's sample points inside its box."""
-    a = F.broadcast(points.select("poi_id", "n_points", "px", "py"))
-    one = boxes.groupBy("object_id").agg(F.min("x0").alias("x0"), F.min("y0").alias("y0"), F.max("x1").alias("x1"), F.max("y1").alias("y1"))
-    inside = pairs.join(one, "object_id").join(a, "poi_id").where("px >= x0 AND px <= x1 AND py >= y0 AND py <= y1")
+    one = boxes.groupBy("object_id").agg(*_joined())
+    inside = pairs.join(one, "object_id").join(points.select("poi_id", "n_points", "px", "py"), "poi_id").where("px >= x0 AND px <= x1 AND py >= y0 AND py <= y1")
     out = inside.groupBy("poi_id").agg(F.count("*").alias("hits"), F.first("n_points").alias("n_points"))
     return out.select("poi_id", (F.col("hits") / F.col("n_points")).alias("bound"))
 

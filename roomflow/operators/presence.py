@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..sources.space import tiles
-from .regions import IN_PIECE, IN_SNAPSHOT, piece_boxes, snapshot_boxes
+from .regions import IN_PIECE, IN_SNAPSHOT, boxed_snapshot, piece_boxes
 
 BROADCAST_POINTS = 2_000_000
 
@@ -26,9 +26,9 @@ def at_hand(points: DataFrame) -> DataFrame:
 
 
 def snapshot_hits(regions: DataFrame, points: DataFrame) -> DataFrame:
-    """(object_id, poi_id, partition_id, n_points, px, py, circles) of every point in a region:
-    an equi-join on tiles, then the exact predicate."""
-    boxed = snapshot_boxes(regions, "meet").join(regions, "object_id")
+    """Region and point columns of every point in a region: an equi-join on tiles, then the exact
+    predicate. Regions that have boxes already keep them."""
+    boxed = regions if "x0" in regions.columns else boxed_snapshot(regions)
     return tiles(boxed, "x0", "y0", "x1", "y1").join(at_hand(points), ["tx", "ty"]).where(IN_SNAPSHOT)
 
 
@@ -38,10 +38,15 @@ def snapshot_presence(regions: DataFrame, points: DataFrame) -> DataFrame:
     return hits.withColumn("presence", F.col("hits") / F.col("n_points"))
 
 
+def interval_hits(pieces: DataFrame, points: DataFrame) -> DataFrame:
+    """Piece and point columns of every point in a piece; pieces that have boxes keep them."""
+    boxed = pieces if "x0" in pieces.columns else piece_boxes(pieces)
+    return tiles(boxed, "x0", "y0", "x1", "y1").join(at_hand(points), ["tx", "ty"]).where(IN_PIECE)
+
+
 def interval_points(pieces: DataFrame, points: DataFrame) -> DataFrame:
     """(object_id, poi_id, n_points, px, py), once for a point in several pieces of an object."""
-    joined = tiles(piece_boxes(pieces), "x0", "y0", "x1", "y1").join(at_hand(points), ["tx", "ty"]).where(IN_PIECE)
-    return joined.select("object_id", "poi_id", "n_points", "px", "py").distinct()
+    return interval_hits(pieces, points).select("object_id", "poi_id", "n_points", "px", "py").distinct()
 
 
 def interval_presence(pieces: DataFrame, points: DataFrame) -> DataFrame:
@@ -55,10 +60,11 @@ def flow(presence: DataFrame) -> DataFrame:
     return out.select("poi_id", (F.col("hits") / F.col("n_points")).alias("flow"))
 
 
-def snapshot_flow(regions: DataFrame, points: DataFrame) -> DataFrame:
-    """The same for an instant in one shuffle: a point is hit once by an object at most."""
-    out = snapshot_hits(regions, points).groupBy("poi_id").agg(F.count("*").alias("hits"), F.first("n_points").alias("n_points"))
-    return out.select("poi_id", (F.col("hits") / F.col("n_points")).alias("flow"))
+def snapshot_flow(regions: DataFrame, points: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
+    """The same for an instant (or, by t_ms, for several) in one shuffle: a point is hit once by
+    an object at most."""
+    out = snapshot_hits(regions, points).groupBy(*by, "poi_id").agg(F.count("*").alias("hits"), F.first("n_points").alias("n_points"))
+    return out.select(*by, "poi_id", (F.col("hits") / F.col("n_points")).alias("flow"))
 
 
 def interval_presence_arrow(pieces: DataFrame, points: DataFrame) -> DataFrame:
@@ -107,8 +113,9 @@ def envelope(regions: DataFrame, points: DataFrame, step: float) -> DataFrame:
     is deeper inside (outside) every circle than half a cell's diagonal, since distances change no
     faster than the point. poi_id, object_id, presence_lo, presence_hi, the share of area."""
     h = step / 2 * 2**0.5
-    boxed = snapshot_boxes(regions.withColumns({"out1": F.col("out1") + h, "out2": F.col("out2") + h}), "meet").join(regions, "object_id")
-    near = tiles(boxed, "x0", "y0", "x1", "y1").join(at_hand(points), ["tx", "ty"])
+    wide = boxed_snapshot(regions.withColumns({"out1": F.col("out1") + h, "out2": F.col("out2") + h}))
+    wide = wide.withColumns({"out1": F.col("out1") - h, "out2": F.col("out2") - h})
+    near = tiles(wide, "x0", "y0", "x1", "y1").join(at_hand(points), ["tx", "ty"])
 
     def ring(n: int, slack: float) -> str:
         d = f"sqrt((px - c{n}x) * (px - c{n}x) + (py - c{n}y) * (py - c{n}y))"

@@ -28,35 +28,45 @@ def with_readers(spans: DataFrame, devices: DataFrame) -> DataFrame:
     return spans.join(own, "device_id").join(before, "prev_device", "left")
 
 
-def ring(r: Column, rho: Column) -> tuple[Column, Column]:
-    """Inner and outer radius of what is within `rho` of a reader's circle but outside it."""
-    return r, r + rho
+def ring(r: Column, rho: Column, hole: Column | bool = True) -> tuple[Column, Column]:
+    """Inner and outer radius of what is within `rho` of a reader's circle; without a hole (inner
+    radius -1) the circle itself belongs to it."""
+    own = F.lit(hole) if isinstance(hole, bool) else hole
+    return F.when(own, r).otherwise(F.lit(-1.0)), r + rho
 
 
-def snapshot(spans: DataFrame, devices: DataFrame, t: int, v_max: float = V_MAX, ring_mode: str = "annulus", active_mode: str = "disc") -> DataFrame:
+def snapshot(spans: DataFrame, devices: DataFrame, t: int, v_max: float = V_MAX, ring_mode: str = "annulus", active_mode: str = "disc", slack_ms: int = 0) -> DataFrame:
     """One region an object at time t: two rings (c1x, c1y, in1, out1) and (c2x, c2y, in2, out2) to
-    whose intersection it belongs, and `active`.
+    whose intersection it belongs, `active`, and the readers d1 and d2 of the rings.
 
     Active: inside the reader's circle, and within reach of the preceding one (with
     active_mode='literal' outside that one's circle). Inactive: within reach of the preceding
     circle and of the following one backwards in time, outside both circles unless
     ring_mode='disc'. A first record's region is its whole circle.
+
+    Merging hides that an object may leave its reader's circle for less than the merging gap. With
+    that gap as `slack_ms`, active regions grow by what can be walked out and back in it.
     """
-    out = with_readers(at(spans, t), devices).withColumn("active", F.col("t_start") <= t)
-    since, until = reach(v_max, F.lit(t) - F.col("prev_end")), reach(v_max, F.col("t_start") - F.lit(t))
-    lone = F.col("prev_device").isNull()
-    none, hole = F.lit(-1.0), ring_mode == "annulus"
+    return _snapshot(at(spans, t), devices, F.lit(t), [], v_max, ring_mode, active_mode, slack_ms)
+
+
+def snapshot_each(live: DataFrame, devices: DataFrame, v_max: float = V_MAX, ring_mode: str = "annulus", active_mode: str = "disc", slack_ms: int = 0) -> DataFrame:
+    """snapshot() of spans that each come with their own instant t_ms inside them."""
+    return _snapshot(live, devices, F.col("t_ms"), ["t_ms"], v_max, ring_mode, active_mode, slack_ms)
+
+
+def _snapshot(live: DataFrame, devices: DataFrame, t: Column, keep: list[str], v_max: float, ring_mode: str, active_mode: str, slack_ms: int) -> DataFrame:
+    out = with_readers(live, devices).withColumn("active", F.col("t_start") <= t)
+    since, until = reach(v_max, t - F.col("prev_end")), reach(v_max, F.col("t_start") - t)
+    lone, act, hole = F.col("prev_device").isNull(), F.col("active"), F.lit(ring_mode == "annulus")
+    in1, out1 = ring(F.col("r1"), since, F.when(act, F.lit(active_mode == "literal")).otherwise(hole))
+    in2, out2 = ring(F.col("r2"), F.when(act, F.lit(0.0)).otherwise(until), ~act & hole)
+    if slack_ms:
+        out2 = F.when(act & (F.col("n_readings") > 1), out2 + reach(v_max, F.lit(slack_ms)) / 2).otherwise(out2)
     return out.select(
-        "object_id",
-        "active",
-        F.coalesce("c1x", "c2x").alias("c1x"),
-        F.coalesce("c1y", "c2y").alias("c1y"),
-        F.when(lone, none).when(F.col("active"), F.col("r1") if active_mode == "literal" else none).otherwise(F.col("r1") if hole else none).alias("in1"),
-        F.when(lone, F.col("r2")).otherwise(F.col("r1") + since).alias("out1"),
-        "c2x",
-        "c2y",
-        F.when(F.col("active"), none).otherwise(F.col("r2") if hole else none).alias("in2"),
-        F.when(F.col("active"), F.col("r2")).otherwise(F.col("r2") + until).alias("out2"),
+        *keep, "object_id", "active",
+        F.coalesce("c1x", "c2x").alias("c1x"), F.coalesce("c1y", "c2y").alias("c1y"), F.when(lone, F.lit(-1.0)).otherwise(in1).alias("in1"), F.when(lone, F.col("r2")).otherwise(out1).alias("out1"),
+        "c2x", "c2y", in2.alias("in2"), out2.alias("out2"), F.coalesce("prev_device", "device_id").alias("d1"), F.col("device_id").alias("d2"),
     )
 
 
@@ -68,9 +78,10 @@ def in_ring(x: str, y: str, n: int) -> str:
 IN_SNAPSHOT = f"{in_ring('px', 'py', 1)} AND {in_ring('px', 'py', 2)}"
 
 
-def snapshot_boxes(regions: DataFrame, box: str = "meet") -> DataFrame:
-    """object_id, x0, y0, x1, y1: 'merge' joins the boxes of both grown circles (an active object's
-    is its reader's circle), 'meet' intersects them, which is tighter and as sound."""
+def boxed_snapshot(regions: DataFrame, box: str = "meet") -> DataFrame:
+    """Adds each region's box x0, y0, x1, y1: 'merge' joins the boxes of both grown circles (an
+    active object's is its reader's circle), 'meet' intersects them, which is tighter and as
+    sound. Regions of an empty box are gone."""
     lo = [(F.col(f"c{n}{a}") - F.col(f"out{n}")) for n in (1, 2) for a in "xy"]
     hi = [(F.col(f"c{n}{a}") + F.col(f"out{n}")) for n in (1, 2) for a in "xy"]
     if box == "meet":
@@ -79,11 +90,15 @@ def snapshot_boxes(regions: DataFrame, box: str = "meet") -> DataFrame:
         act = F.col("active")
         x0, y0 = F.when(act, lo[2]).otherwise(F.least(lo[0], lo[2])), F.when(act, lo[3]).otherwise(F.least(lo[1], lo[3]))
         x1, y1 = F.when(act, hi[2]).otherwise(F.greatest(hi[0], hi[2])), F.when(act, hi[3]).otherwise(F.greatest(hi[1], hi[3]))
-    out = regions.select("object_id", x0.alias("x0"), y0.alias("y0"), x1.alias("x1"), y1.alias("y1"))
-    return out.where("x0 <= x1 AND y0 <= y1")
+    return regions.withColumns({"x0": x0, "y0": y0, "x1": x1, "y1": y1}).where("x0 <= x1 AND y0 <= y1")
+
+
+def snapshot_boxes(regions: DataFrame, box: str = "meet") -> DataFrame:
+    """object_id, x0, y0, x1, y1."""
+    return boxed_snapshot(regions, box).select("object_id", "x0", "y0", "x1", "y1")
 
 
-def interval(spans: DataFrame, devices: DataFrame, ts: int, te: int, v_max: float = V_MAX, case4: str = "exact") -> DataFrame:
+def interval(spans: DataFrame, devices: DataFrame, ts: int, te: int, v_max: float = V_MAX, case4: str = "exact", exclude_ranges: bool = False) -> DataFrame:
     """Pieces whose union is each object's region during [ts, te]: a record that meets the interval
     gives its circle, a gap that does gives what can be walked between its two circles, clipped
     by the reach back from the next reader where the interval begins inside the gap and by the
@@ -91,7 +106,8 @@ def interval(spans: DataFrame, devices: DataFrame, ts: int, te: int, v_max: floa
 
     budget, clip1 and clip2 are distances beyond the circles; null clips don't bind. A gap that
     only a faster walker could cross is flagged `infeasible` and holds no point. case4='literal'
-    splits a gap that holds the whole interval into its two clipped pieces.
+    splits a gap that holds the whole interval into its two clipped pieces. With exclude_ranges, a
+    gap's piece leaves out both circles (`open` is true): nobody saw the object there.
     """
     out = with_readers(between(spans, ts, te), devices)
     gap = reach(v_max, F.col("t_start") - F.col("prev_end"))
@@ -101,7 +117,7 @@ def interval(spans: DataFrame, devices: DataFrame, ts: int, te: int, v_max: floa
 
     def piece(kind: str, c1: bool, budget: Column, clip1: Column, clip2: Column) -> Column:
         first = ("c1x", "c1y", "r1") if c1 else ("c2x", "c2y", "r2")
-        return F.struct(F.lit(kind).alias("kind"), *[F.col(a).alias(b) for a, b in zip(first, ("c1x", "c1y", "r1"), strict=True)], "c2x", "c2y", "r2", budget.alias("budget"), clip1.alias("clip1"), clip2.alias("clip2"))
+        return F.struct(F.lit(kind).alias("kind"), *[F.col(a).alias(b) for a, b in zip(first, ("c1x", "c1y", "r1"), strict=True)], "c2x", "c2y", "r2", budget.alias("budget"), clip1.alias("clip1"), clip2.alias("clip2"), F.col("prev_device" if c1 else "device_id").alias("d1"), F.col("device_id").alias("d2"), F.lit(exclude_ranges and c1).alias("open"))
 
     circle = F.when((F.col("t_start") <= te) & (F.col("t_end") >= ts), piece("circle", False, F.lit(0.0), null, null))
     has_gap = F.col("prev_device").isNotNull() & (F.col("prev_end") < te) & (F.col("t_start") > ts) & (F.col("t_start") > F.col("prev_end"))
@@ -119,7 +135,7 @@ def _beyond(n: int) -> str:
     return f"greatest(sqrt((px - c{n}x) * (px - c{n}x) + (py - c{n}y) * (py - c{n}y)) - r{n}, 0D)"
 
 
-IN_PIECE = f"{_beyond(1)} + {_beyond(2)} <= budget AND (clip1 IS NULL OR {_beyond(1)} <= clip1) AND (clip2 IS NULL OR {_beyond(2)} <= clip2)"
+IN_PIECE = f"(NOT open OR ({_beyond(1)} > 0D AND {_beyond(2)} > 0D)) AND {_beyond(1)} + {_beyond(2)} <= budget AND (clip1 IS NULL OR {_beyond(1)} <= clip1) AND (clip2 IS NULL OR {_beyond(2)} <= clip2)"
 
 
 def piece_boxes(pieces: DataFrame) -> DataFrame:

@@ -2,14 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..sources.space import Space
-from .presence import at_hand
-from .regions import IN_PIECE, IN_SNAPSHOT, piece_boxes, snapshot_boxes
-from ..sources.space import tiles
+from ..sources.space import TILE, Space, tiles
+from .presence import interval_hits, snapshot_hits
 
 
 def hallway_nodes(space: Space) -> DataFrame:
@@ -37,32 +36,36 @@ def _distance(ax: str, ay: str, bx: str, by: str) -> Column:
 
 def in_sight(a: DataFrame, b: DataFrame, halls: DataFrame) -> DataFrame:
     """(a_id, b_id, w): straight distances of places that share a hallway rectangle; places come
-    as node_id, x, y and meet by the rectangle they lie in."""
+    as node_id, x, y and meet by the rectangle they lie in, which they find by tile."""
+    spread = tiles(halls, "x0", "y0", "x1", "y1")
 
     def placed(p: DataFrame, name: str) -> DataFrame:
-        return p.join(F.broadcast(halls), F.expr("x >= x0 AND x <= x1 AND y >= y0 AND y <= y1")).select("hall_id", F.col("node_id").alias(f"{name}_id"), F.col("x").alias(f"{name}x"), F.col("y").alias(f"{name}y"))
+        at = p.withColumns({"tx": F.floor(F.col("x") / TILE).cast("int"), "ty": F.floor(F.col("y") / TILE).cast("int")})
+        return at.join(spread, ["tx", "ty"]).where("x >= x0 AND x <= x1 AND y >= y0 AND y <= y1").select("hall_id", F.col("node_id").alias(f"{name}_id"), F.col("x").alias(f"{name}x"), F.col("y").alias(f"{name}y"))
 
     pairs = placed(a, "a").join(placed(b, "b"), "hall_id")
     return pairs.groupBy("a_id", "b_id").agg(F.min(_distance("ax", "ay", "bx", "by")).alias("w"))
 
 
-def door_distances(space: Space, most_rounds: int = 12) -> DataFrame:
-    """(a_id, b_id, w): shortest walks between hallway nodes, by repeated min-plus joins that double
-    the number of legs until nothing shortens. The graph is a building's (at most 200 nodes)."""
+def _shortest(pair: pd.DataFrame) -> pd.DataFrame:
+    """All shortest walks of one floor's graph of legs: every node in turn as a stop between."""
+    ids = np.unique(np.concatenate([pair.a_id.to_numpy(), pair.b_id.to_numpy()]))
+    best = np.full((len(ids), len(ids)), np.inf)
+    best[np.searchsorted(ids, pair.a_id), np.searchsorted(ids, pair.b_id)] = pair.w
+    for k in range(len(ids)):
+        best = np.minimum(best, best[:, k, None] + best[None, k])
+    i, j = np.nonzero(np.isfinite(best))
+    return pd.DataFrame({"a_id": ids[i], "b_id": ids[j], "w": best[i, j]})
+
+
+def door_distances(space: Space) -> DataFrame:
+    """(a_id, b_id, w): shortest walks between hallway nodes. Legs are grouped by floor, each a graph
+    of a plan's size (at most 200 nodes), so floors are solved side by side and none on the driver."""
     nodes, halls = hallway_nodes(space), hallway_rectangles(space)
-    best = in_sight(nodes, nodes, halls)
+    legs = in_sight(nodes, nodes, halls)
     if space.plan == "corridor":  # one convex hallway: all in sight
-        return best
-    best = space.spark.createDataFrame(best.collect(), best.schema)  # a fixed number of rows
-    for _ in range(most_rounds):
-        a, b = best.alias("a"), best.alias("b")
-        legs = a.join(b, F.col("a.b_id") == F.col("b.a_id")).select(F.col("a.a_id"), F.col("b.b_id"), (F.col("a.w") + F.col("b.w")).alias("w"))
-        new = legs.groupBy("a_id", "b_id").agg(F.min("w").alias("w")).collect()
-        old = {(r.a_id, r.b_id): r.w for r in best.collect()}
-        if all(r.w >= old.get((r.a_id, r.b_id), 1e18) - 1e-9 for r in new) and len(new) == len(old):
-            break
-        best = space.spark.createDataFrame(new, best.schema)
-    return best
+        return legs
+    return legs.groupBy(F.lit(0).alias("floor")).applyInPandas(_shortest, "a_id long, b_id long, w double")
 
 
 def reader_to_doors(space: Space) -> DataFrame:
@@ -81,8 +84,8 @@ def walk_points(space: Space, points: DataFrame) -> DataFrame:
     """(device_id, poi_id, px, py, walk): walking distance from each reader's centre to each sample
     point; straight within the hallway, through the one door of a room. One building's table."""
     rooms = space.rooms().select("partition_id", "door_x", "door_y")
-    inside = points.where("partition_id >= 0").join(F.broadcast(rooms), "partition_id").withColumn("_leg", _distance("px", "py", "door_x", "door_y"))
-    inside = inside.join(F.broadcast(reader_to_doors(space)), "partition_id").select("device_id", "poi_id", "px", "py", (F.col("_leg") + F.col("w")).alias("walk"))
+    inside = points.where("partition_id >= 0").join(rooms, "partition_id").withColumn("_leg", _distance("px", "py", "door_x", "door_y"))
+    inside = inside.join(reader_to_doors(space), "partition_id").select("device_id", "poi_id", "px", "py", (F.col("_leg") + F.col("w")).alias("walk"))
     places = points.where("partition_id < 0").select("poi_id", "px", "py").withColumn("node_id", F.xxhash64("poi_id", "px", "py")).withColumnsRenamed({"px": "x", "py": "y"})
     halls = hallway_rectangles(space)
     readers = space.devices().select(F.col("device_id").cast("long").alias("node_id"), F.col("cx").alias("x"), F.col("cy").alias("y"))
@@ -98,23 +101,19 @@ def walk_points(space: Space, points: DataFrame) -> DataFrame:
 
 
 def _with_walks(hits: DataFrame, space: Space, points: DataFrame) -> DataFrame:
-    """Adds w1 and w2, the walks from the row's two readers (found by their centres) to its point,
-    from per-door distances and the last leg, both computed on the row."""
+    """Adds w1 and w2, the walks from the row's two readers (d1, d2) to its point, from per-door
+    distances and the last leg, both computed on the row. A plan's tables (readers by rooms, and
+    in a lattice readers by hallway points) are left to the planner, which measures them."""
     doors = reader_to_doors(space)
-    centre = space.devices().select("device_id", "cx", "cy")
-    table = doors.join(F.broadcast(centre), "device_id")
     rooms = space.rooms().select("partition_id", "door_x", "door_y")
-    out = hits.join(F.broadcast(rooms), "partition_id", "left").withColumn("_leg", _distance("px", "py", "door_x", "door_y"))
+    out = hits.join(rooms, "partition_id", "left").withColumn("_leg", _distance("px", "py", "door_x", "door_y"))
+    walks = None if space.plan == "corridor" else walk_points(space, points.where("partition_id < 0")).select("device_id", "poi_id", "px", "py", "walk")
     for n in (1, 2):
-        own = table.select("partition_id", F.col("cx").alias(f"c{n}x"), F.col("cy").alias(f"c{n}y"), F.col("w").alias(f"_d{n}"))
-        out = out.join(F.broadcast(own), ["partition_id", f"c{n}x", f"c{n}y"], "left")
-        straight = _distance("px", "py", f"c{n}x", f"c{n}y")
-        if space.plan == "corridor":
-            hall = straight
-        else:
-            hall = F.coalesce(F.col(f"_h{n}"), straight)
-            walks = walk_points(space, points.where("partition_id < 0")).join(F.broadcast(centre), "device_id").select("poi_id", "px", "py", F.col("cx").alias(f"c{n}x"), F.col("cy").alias(f"c{n}y"), F.col("walk").alias(f"_h{n}"))
-            out = out.join(walks, ["poi_id", "px", "py", f"c{n}x", f"c{n}y"], "left")
+        out = out.join(doors.select("partition_id", F.col("device_id").alias(f"d{n}"), F.col("w").alias(f"_d{n}")), ["partition_id", f"d{n}"], "left")
+        hall = _distance("px", "py", f"c{n}x", f"c{n}y")
+        if walks is not None:
+            out = out.join(walks.withColumnsRenamed({"device_id": f"d{n}", "walk": f"_h{n}"}), ["poi_id", "px", "py", f"d{n}"], "left")
+            hall = F.coalesce(F.col(f"_h{n}"), hall)
         out = out.withColumn(f"w{n}", F.when(F.col("partition_id") >= 0, F.col("_leg") + F.col(f"_d{n}")).otherwise(hall))
     return out
 
@@ -123,28 +122,31 @@ def snapshot_hits_checked(regions: DataFrame, space: Space, points: DataFrame, m
     """Points of straight-line regions that walking allows. mode 'point' asks it of every point;
     'part' keeps or drops what an object's region has in one room as a whole, by the shortest walk
     to it; 'none' asks nothing. Outer radii bound the walk from a reader's centre."""
-    boxed = snapshot_boxes(regions, "meet").join(regions, "object_id")
-    hits = tiles(boxed, "x0", "y0", "x1", "y1").join(at_hand(points), ["tx", "ty"]).where(IN_SNAPSHOT)
+    hits = snapshot_hits(regions, points)
     if mode == "none":
         return hits
     hits = _with_walks(hits, space, points)
     if mode == "point":
         return hits.where("w1 <= out1 AND w2 <= out2")
+    # outer radii are the same in all rows of a part
     parts = hits.groupBy("object_id", "partition_id").agg(F.min("w1").alias("m1"), F.min("w2").alias("m2"), F.first("out1").alias("o1"), F.first("out2").alias("o2"))
     return hits.join(parts.where("m1 <= o1 AND m2 <= o2").select("object_id", "partition_id"), ["object_id", "partition_id"], "left_semi")
 
 
 def interval_points_checked(pieces: DataFrame, space: Space, points: DataFrame, mode: str = "part") -> DataFrame:
-    """The same for an interval's pieces: walks replace straight distances in budget and clips."""
-    hits = tiles(piece_boxes(pieces), "x0", "y0", "x1", "y1").join(at_hand(points), ["tx", "ty"]).where(IN_PIECE)
+    """The same for an interval's pieces: walks replace straight distances in budget and clips. A
+    part's shortest walks are aggregates, combined on the map side, that choose parts by a
+    semi-join."""
+    hits = interval_hits(pieces, points)
     if mode != "none":
         hits = _with_walks(hits, space, points)
         b1, b2 = "greatest(w1 - r1, 0D)", "greatest(w2 - r2, 0D)"
         if mode == "point":
             hits = hits.where(f"{b1} + {b2} <= budget AND (clip1 IS NULL OR {b1} <= clip1) AND (clip2 IS NULL OR {b2} <= clip2)")
         else:
-            w = W.partitionBy("object_id", "span_lo", "kind", "partition_id")
-            hits = hits.withColumns({"_b1": F.expr(b1), "_b2": F.expr(b2)})
-            hits = hits.withColumns({"_m": F.min(F.col("_b1") + F.col("_b2")).over(w), "_m1": F.min("_b1").over(w), "_m2": F.min("_b2").over(w)})
-            hits = hits.where("_m <= budget AND (clip1 IS NULL OR _m1 <= clip1) AND (clip2 IS NULL OR _m2 <= clip2)")
+            part = ["object_id", "span_lo", "kind", "partition_id"]
+            least = {"_m": f"min({b1} + {b2})", "_m1": f"min({b1})", "_m2": f"min({b2})", "_b": "first(budget)", "_k1": "first(clip1)", "_k2": "first(clip2)"}
+            parts = hits.groupBy(*part).agg(*(F.expr(e).alias(c) for c, e in least.items()))
+            able = parts.where("_m <= _b AND (_k1 IS NULL OR _m1 <= _k1) AND (_k2 IS NULL OR _m2 <= _k2)").select(*part)
+            hits = hits.join(able, part, "left_semi")
     return hits.select("object_id", "poi_id", "n_points", "px", "py").distinct()

@@ -54,7 +54,9 @@ def spans_of(readings: DataFrame, max_gap_ms: int = MAX_GAP) -> DataFrame:
 
 # storage
 
-BASE_MS = 60_000
+BASE_MS = 300_000
+SPAN_SCHEMA = "object_id long, device_id int, t_start long, t_end long, n_readings long, rec_no long, prev_device int, prev_start long, prev_end long, span_lo long, span_hi long"
+SPAN_COLUMNS = [c.split()[0] for c in SPAN_SCHEMA.split(", ")]
 
 
 def with_buckets(spans: DataFrame, base_ms: int = BASE_MS) -> DataFrame:
@@ -69,28 +71,36 @@ def with_buckets(spans: DataFrame, base_ms: int = BASE_MS) -> DataFrame:
 
 
 def write_indexed(spans: DataFrame, path: str, base_ms: int = BASE_MS) -> None:
-    """One shuffle, written once, partitioned by level and bucket."""
-    rows = with_buckets(spans, base_ms)
-    rows.repartition("bucket_level", "bucket").sortWithinPartitions("object_id", "span_lo").write.mode("overwrite").partitionBy("bucket_level", "bucket").parquet(path)
-
-
-def levels(spark: SparkSession, path: str) -> list[int]:
-    return sorted(r[0] for r in spark.read.parquet(path).select("bucket_level").distinct().collect())
-
-
-def indexed_at(spark: SparkSession, path: str, t: int, base_ms: int = BASE_MS) -> DataFrame:
-    """at() over the store: one bucket of each level is read, by partition pruning."""
-    store, chosen = spark.read.parquet(path), F.lit(False)
-    for n in levels(spark, path):
-        chosen = chosen | ((F.col("bucket_level") == n) & (F.col("bucket") == t // (base_ms * 2**n)))
+    """One shuffle, written once, partitioned by level and bucket. Partitions are rebalanced: the
+    adaptive planner joins small buckets in a task and splits one that is too large for a task.
+    The levels in use are written beside the rows."""
+    spark = spans.sparkSession
+    rows = with_buckets(spans, base_ms).select(*SPAN_COLUMNS, "home", "bucket_level", "bucket")
+    rows.hint("rebalance", "bucket_level", "bucket").sortWithinPartitions("bucket_level", "bucket", "object_id", "span_lo").write.mode("overwrite").partitionBy("bucket_level", "bucket").parquet(path)
+    found = spark.read.schema("object_id long, bucket_level int").parquet(path).select(F.lit(base_ms).cast("long").alias("base_ms"), "bucket_level").distinct()
+    found.coalesce(1).write.mode("overwrite").json(f"{path}/_index")
+
+
+def index_metadata(spark: SparkSession, path: str) -> tuple[int, tuple[int, ...]]:
+    """Bucket length of level 0 and the levels in use."""
+    found = spark.read.schema("base_ms long, bucket_level int").json(f"{path}/_index").collect()
+    return (found[0].base_ms if found else BASE_MS), tuple(sorted(r.bucket_level for r in found))
+
+
+def pruned_at(store: DataFrame, levels: tuple[int, ...], base_ms: int, t: int) -> DataFrame:
+    """at() over the store's rows: one bucket of each level is read, by partition pruning."""
+    chosen = F.lit(False)
+    for n in levels:
+        chosen = chosen | ((F.col("bucket_level") == n) & (F.col("bucket") == t // (base_ms << n)))
     return at(store.where(chosen), t)
 
 
-def indexed_between(spark: SparkSession, path: str, ts: int, te: int, base_ms: int = BASE_MS) -> DataFrame:
-    """between() over the store; of a span in two buckets, the row of its first one read counts."""
-    store, chosen = spark.read.parquet(path), F.lit(False)
-    for n in levels(spark, path):
-        wide = base_ms * 2**n
+def pruned_between(store: DataFrame, levels: tuple[int, ...], base_ms: int, ts: int, te: int) -> DataFrame:
+    """between() over the store's rows; of a span in two buckets, the row of its first one read
+    counts."""
+    chosen = F.lit(False)
+    for n in levels:
+        wide = base_ms << n
         here = F.col("bucket").between(ts // wide, te // wide)
         chosen = chosen | ((F.col("bucket_level") == n) & here & (F.col("bucket") == F.greatest(F.col("home"), F.lit(ts // wide))))
     return between(store.where(chosen), ts, te)

@@ -65,13 +65,15 @@ def base(plan: str = "corridor", r: float = 1.5, source: str = "events", divisor
     both_ AS (SELECT s.*, d.cx AS c2x, d.cy AS c2y, d.r AS r2, p.cx AS c1x, p.cy AS c1y, p.r AS r1 FROM span s JOIN dev d USING (device_id) LEFT JOIN dev p ON p.device_id = s.prev_device)"""
 
 
-def snap(t: int, v: float = 1.1, ring: str = "annulus") -> str:
+def snap(t: int, v: float = 1.1, ring: str = "annulus", active: str = "disc", slack: int = 0) -> str:
     hole1, hole2 = ("r1", "r2") if ring == "annulus" else (D(-1), D(-1))
+    act1 = "r1" if active == "literal" else D(-1)
+    act2 = f"CASE WHEN n_readings > 1 THEN r2 + {D(v)} * {slack} / {D(1000)} / 2 ELSE r2 END" if slack else "r2"
     return f""", reg AS (SELECT object_id, t_start <= {t} AS active, coalesce(c1x, c2x) AS c1x, coalesce(c1y, c2y) AS c1y,
-        CASE WHEN prev_device IS NULL OR t_start <= {t} THEN {D(-1)} ELSE {hole1} END AS in1,
+        CASE WHEN prev_device IS NULL THEN {D(-1)} WHEN t_start <= {t} THEN {act1} ELSE {hole1} END AS in1,
         CASE WHEN prev_device IS NULL THEN r2 ELSE r1 + {D(v)} * ({t} - prev_end) / {D(1000)} END AS out1, c2x, c2y,
         CASE WHEN t_start <= {t} THEN {D(-1)} ELSE {hole2} END AS in2,
-        CASE WHEN t_start <= {t} THEN r2 ELSE r2 + {D(v)} * (t_start - {t}) / {D(1000)} END AS out2
+        CASE WHEN t_start <= {t} THEN {act2} ELSE r2 + {D(v)} * (t_start - {t}) / {D(1000)} END AS out2
       FROM both_ WHERE span_lo < {t} AND span_hi >= {t})"""
 
 
@@ -84,7 +86,11 @@ SNAP_PRESENCE = f""", pres AS (SELECT object_id, poi_id, count(*) AS hits, any_v
       FROM reg, pts WHERE {_ring(1)} AND {_ring(2)} GROUP BY object_id, poi_id)"""
 
 
-def pieces(ts: int, te: int, v: float = 1.1) -> str:
+def pieces(ts: int, te: int, v: float = 1.1, case4: str = "exact") -> str:
+    if case4 == "literal":  # what lies inside one gap comes once for each end
+        whole = pieces(ts, te, v)
+        both = "kind = 'gap' AND clip1 IS NOT NULL AND clip2 IS NOT NULL"
+        return whole.replace("piece AS (SELECT *, kind", "once AS (SELECT * FROM piece0), twice AS (SELECT * REPLACE (CASE WHEN " + both + " THEN NULL ELSE clip2 END AS clip2) FROM once UNION ALL SELECT * REPLACE (NULL AS clip1) FROM once WHERE " + both + "),\n    piece AS (SELECT *, kind").replace("infeasible FROM piece0", "infeasible FROM twice")
     kinds = f"""SELECT object_id, 'circle' AS kind, c2x AS c1x, c2y AS c1y, r2 AS r1, c2x, c2y, r2, {D(0)} AS budget, CAST(NULL AS DOUBLE) AS clip1, CAST(NULL AS DOUBLE) AS clip2
       FROM live WHERE t_start <= {te} AND t_end >= {ts} UNION ALL
       SELECT object_id, 'gap', c1x, c1y, r1, c2x, c2y, r2, {D(v)} * (t_start - prev_end) / {D(1000)},
@@ -99,8 +105,15 @@ def _edge(n: int) -> str:
 
 
 IN_PIECE = f"{_edge(1)} + {_edge(2)} <= budget AND (clip1 IS NULL OR {_edge(1)} <= clip1) AND (clip2 IS NULL OR {_edge(2)} <= clip2)"
-INTERVAL_PRESENCE = f""", inside AS (SELECT DISTINCT object_id, poi_id, n_points, px, py FROM piece, pts WHERE {IN_PIECE}),
+
+
+def interval_presence(exclude_ranges: bool = False) -> str:
+    open_ = f" AND (kind = 'circle' OR ({_edge(1)} > 0 AND {_edge(2)} > 0))" if exclude_ranges else ""
+    return f""", inside AS (SELECT DISTINCT object_id, poi_id, n_points, px, py FROM piece, pts WHERE {IN_PIECE}{open_}),
     pres AS (SELECT object_id, poi_id, count(*) AS hits, any_value(n_points) AS n_points, CAST(count(*) AS DOUBLE) / any_value(n_points) AS presence FROM inside GROUP BY object_id, poi_id)"""
+
+
+INTERVAL_PRESENCE = interval_presence()
 FLOW = ", flows AS (SELECT poi_id, CAST(sum(hits) AS DOUBLE) / any_value(n_points) AS flow FROM pres GROUP BY poi_id)"
 
 
@@ -153,6 +166,43 @@ def sizes(name: str) -> str:
     return f"SELECT poi_id, count(object_id) AS list_size FROM poi LEFT JOIN {name} USING (poi_id) GROUP BY poi_id"
 
 
+_CELL = "CAST(floor((x0 + x1) / 2 / 16) * 1048576 + floor((y0 + y1) / 2 / 16) + 1099511627776 AS BIGINT)"
+GROUPS = f""", poi_nodes AS (SELECT node, min(x0) AS x0, min(y0) AS y0, max(x1) AS x1, max(y1) AS y1 FROM (SELECT *, {_CELL} AS node FROM poi) GROUP BY node),
+    object_nodes AS (SELECT node, min(x0) AS x0, min(y0) AS y0, max(x1) AS x1, max(y1) AS y1, count(*) AS n FROM (SELECT *, {_CELL} AS node FROM box) GROUP BY node)"""
+
+
+def rank_overlap(a: str, b: str) -> str:
+    return f"""WITH a_ AS ({a}), b_ AS ({b}), both_ AS (SELECT poi_id, a_.rank AS i, b_.rank AS j FROM a_ FULL JOIN b_ USING (poi_id)), pair AS (SELECT * FROM both_ WHERE i IS NOT NULL AND j IS NOT NULL),
+    k AS (SELECT avg(sign((x.i - y.i) * (x.j - y.j))) AS kendall FROM pair x JOIN pair y ON x.poi_id < y.poi_id)
+    SELECT count(*) FILTER (i IS NOT NULL AND j IS NOT NULL) AS shared, count(*) FILTER (i IS NOT NULL AND j IS NOT NULL) / CAST(count(i) AS DOUBLE) AS precision,
+      count(*) FILTER (i IS NOT NULL AND j IS NOT NULL) / CAST(count(*) AS DOUBLE) AS jaccard, any_value(kendall) AS kendall FROM both_, k"""
+
+
+def contained(ts: int, te: int, step: int = 60_000) -> str:
+    x, y = PLANS["corridor"]("object_id", "t_ms", DUCK)
+    return base() + pieces(ts, te) + f""", known AS (SELECT object_id, min(t_start) AS a, max(t_end) AS b FROM span GROUP BY object_id),
+    truth AS (SELECT object_id, t_ms, {x} AS px, {y} AS py FROM known, (SELECT range AS t_ms FROM range({ts}, {te} + 1, {step})) WHERE t_ms BETWEEN a AND b),
+    held AS (SELECT object_id, t_ms, coalesce(bool_or({IN_PIECE}), false) AS ok FROM truth LEFT JOIN piece USING (object_id) GROUP BY object_id, t_ms)
+    SELECT count(*) AS samples, count(*) FILTER (NOT ok) AS violations FROM held"""
+
+
+def envelope(step: float) -> str:
+    h = step / 2 * 2**0.5
+
+    def ring(n: int, slack: float) -> str:
+        d = f"sqrt((px - c{n}x) * (px - c{n}x) + (py - c{n}y) * (py - c{n}y))"
+        return f"({d} <= out{n} - {D(slack)} AND (in{n} < 0 OR {d} >= in{n} + {D(slack)}))"
+
+    sure, able = (" AND ".join(ring(n, s) for n in (1, 2)) for s in (h, -h))
+    return f""" SELECT object_id, poi_id, count(*) FILTER ({sure}) / CAST(any_value(n_points) AS DOUBLE) AS presence_lo, count(*) / CAST(any_value(n_points) AS DOUBLE) AS presence_hi
+    FROM reg, pts WHERE {able} GROUP BY object_id, poi_id"""
+
+
+def true_visits(ts: int, te: int, k: int, **how) -> str:
+    return base(**how) + f""", seen AS (SELECT poi_id, count(DISTINCT object_id) AS n FROM pos JOIN poi ON x >= x0 AND x < x1 AND y >= y0 AND y < y1 WHERE t_ms BETWEEN {ts} AND {te} GROUP BY poi_id),
+    flows AS (SELECT poi_id, CAST(n AS DOUBLE) AS flow FROM seen) """ + top(k)
+
+
 # walking distances in the corridor have a closed form: one convex hallway, one door a room
 WALKS = f""", room AS (SELECT CAST(i AS INTEGER) AS partition_id, {D('(8 * (i % 50) + 4)')} AS door_x, {D('(CASE WHEN i < 50 THEN 8 ELSE 14 END)')} AS door_y FROM range(100) g(i)),
     walk AS (SELECT device_id, poi_id, p.partition_id, px, py, cx, cy, CASE WHEN p.partition_id < 0 THEN sqrt((px - cx) * (px - cx) + (py - cy) * (py - cy))
@@ -160,17 +210,47 @@ WALKS = f""", room AS (SELECT CAST(i AS INTEGER) AS partition_id, {D('(8 * (i %
              FROM pts p CROSS JOIN dev LEFT JOIN room USING (partition_id))"""
 
 
-def snapshot_checked(mode: str) -> str:
+def _legs(a: str, b: str) -> str:
+    """Straight walks between two tables of places (id, x, y) that share a hallway rectangle."""
+    near = " AND ".join(f"{t}.x >= h.x0 AND {t}.x <= h.x1 AND {t}.y >= h.y0 AND {t}.y <= h.y1" for t in ("a", "b"))
+    return f"SELECT a.id AS a_id, b.id AS b_id, min(sqrt((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y))) AS w FROM {a} a, {b} b, hall h WHERE {near} GROUP BY a.id, b.id"
+
+
+def _doubled(n: int) -> str:
+    """Walks of up to 2^n legs, by joining walks with themselves."""
+    steps = [f"leg{i + 1} AS MATERIALIZED (SELECT p.a_id, q.b_id, min(p.w + q.w) AS w FROM leg{i} p JOIN leg{i} q ON p.b_id = q.a_id GROUP BY p.a_id, q.b_id)" for i in range(n)]
+    return ", ".join(steps)
+
+
+# in the lattice, shortest paths over doors and hallway corners, doubled until no path has more legs
+LATTICE_DOORS = f"""hall AS (SELECT {D('(22 * i - 3)')} AS x0, {D(-3)} AS y0, {D('(22 * i + 3)')} AS x1, {D(113)} AS y1 FROM range(6) g(i) UNION ALL SELECT {D(-3)}, {D('(22 * i - 3)')}, {D(113)}, {D('(22 * i + 3)')} FROM range(6) g(i)),
+    place AS (SELECT i AS id, {D('(22 * ((i // 4) % 5) + 7 + 8 * (i % 2))')} AS x, {D('(22 * (i // 20) + 3 + 16 * ((i // 2) % 2))')} AS y FROM range(100) g(i)
+      UNION ALL SELECT 100 + i, {D('(22 * ((i // 4) % 5) + 3 + 16 * (i % 2))')}, {D('(22 * (i // 20) + 3 + 16 * ((i // 2) % 2))')} FROM range(100) g(i)),
+    leg0 AS MATERIALIZED ({_legs('place', 'place')}), {_doubled(5)}, door_walk AS (SELECT * FROM leg5)"""
+LATTICE_WALKS = f""", {LATTICE_DOORS}, room AS (SELECT CAST(id AS INTEGER) AS partition_id, x AS door_x, y AS door_y FROM place WHERE id < 100),
+    eye AS (SELECT device_id AS id, cx AS x, cy AS y FROM dev), spot AS (SELECT row_number() OVER () AS id, px AS x, py AS y, poi_id, n_points FROM pts WHERE partition_id < 0),
+    out_ AS MATERIALIZED (SELECT e.a_id, d.b_id, min(e.w + d.w) AS w FROM ({_legs('eye', 'place')}) e JOIN door_walk d ON e.b_id = d.a_id GROUP BY e.a_id, d.b_id),
+    to_spot AS (SELECT a_id, b_id, min(w) AS w FROM (SELECT o.a_id, l.b_id, o.w + l.w AS w FROM out_ o JOIN ({_legs('place', 'spot')}) l ON o.b_id = l.a_id UNION ALL {_legs('eye', 'spot')}) GROUP BY a_id, b_id),
+    walk AS (SELECT device_id, poi_id, partition_id, px, py, cx, cy, sqrt((px - door_x) * (px - door_x) + (py - door_y) * (py - door_y)) + w AS walk
+               FROM pts JOIN room USING (partition_id) JOIN out_ ON b_id = partition_id JOIN dev ON device_id = a_id
+             UNION ALL SELECT device_id, poi_id, -1, s.x, s.y, cx, cy, w FROM spot s JOIN to_spot ON b_id = s.id JOIN dev ON device_id = a_id)"""
+
+
+def walks(plan: str) -> str:
+    return WALKS if plan == "corridor" else LATTICE_WALKS
+
+
+def snapshot_checked(mode: str, plan: str = "corridor") -> str:
     hit = f""", hit AS (SELECT r.*, p.poi_id, p.partition_id, p.n_points, p.px, p.py, a.walk AS w1, b.walk AS w2 FROM reg r JOIN pts p ON {_ring(1)} AND {_ring(2)}
         JOIN walk a ON a.px = p.px AND a.py = p.py AND a.poi_id = p.poi_id AND a.cx = c1x AND a.cy = c1y JOIN walk b ON b.px = p.px AND b.py = p.py AND b.poi_id = p.poi_id AND b.cx = c2x AND b.cy = c2y)"""
     if mode == "point":
         kept = ", kept AS (SELECT * FROM hit WHERE w1 <= out1 AND w2 <= out2)"
     else:
         kept = ", kept AS (SELECT * FROM hit QUALIFY min(w1) OVER (PARTITION BY object_id, partition_id) <= out1 AND min(w2) OVER (PARTITION BY object_id, partition_id) <= out2)"
-    return WALKS + hit + kept + ", flows AS (SELECT poi_id, CAST(count(*) AS DOUBLE) / any_value(n_points) AS flow FROM kept GROUP BY poi_id)"
+    return walks(plan) + hit + kept + ", flows AS (SELECT poi_id, CAST(count(*) AS DOUBLE) / any_value(n_points) AS flow FROM kept GROUP BY poi_id)"
 
 
-def interval_checked(mode: str) -> str:
+def interval_checked(mode: str, plan: str = "corridor") -> str:
     hit = f""", numbered AS (SELECT *, row_number() OVER () AS piece_no FROM piece WHERE NOT infeasible),
       hit AS (SELECT i.*, p.poi_id, p.partition_id, p.n_points, p.px, p.py, greatest(a.walk - r1, {D(0)}) AS w1, greatest(b.walk - r2, {D(0)}) AS w2 FROM numbered i JOIN pts p ON {IN_PIECE}
         JOIN walk a ON a.px = p.px AND a.py = p.py AND a.poi_id = p.poi_id AND a.cx = c1x AND a.cy = c1y JOIN walk b ON b.px = p.px AND b.py = p.py AND b.poi_id = p.poi_id AND b.cx = c2x AND b.cy = c2y)"""
@@ -179,4 +259,4 @@ def interval_checked(mode: str) -> str:
     else:
         w = "OVER (PARTITION BY piece_no, partition_id)"
         kept = f"SELECT * FROM hit QUALIFY min(w1 + w2) {w} <= budget AND (clip1 IS NULL OR min(w1) {w} <= clip1) AND (clip2 IS NULL OR min(w2) {w} <= clip2)"
-    return WALKS + hit + f", kept AS ({kept}), inside AS (SELECT DISTINCT object_id, poi_id, n_points, px, py FROM kept), flows AS (SELECT poi_id, CAST(count(*) AS DOUBLE) / any_value(n_points) AS flow FROM inside GROUP BY poi_id)"
+    return walks(plan) + hit + f", kept AS ({kept}), inside AS (SELECT DISTINCT object_id, poi_id, n_points, px, py FROM kept), flows AS (SELECT poi_id, CAST(count(*) AS DOUBLE) / any_value(n_points) AS flow FROM inside GROUP BY poi_id)"

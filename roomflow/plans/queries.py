@@ -2,97 +2,161 @@
 
 from __future__ import annotations
 
+from collections import defaultdict
+from collections.abc import Callable
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators import bounds, presence, regions, topology
-from ..sources.space import Space
+from ..sources.space import Space, tiles
+from ..sources.store import SpanStore
 from . import topk
 
 
-def _chosen(points: DataFrame, ids: DataFrame) -> DataFrame:
-    out = points.join(F.broadcast(ids), "poi_id", "left_semi")
-    out.few = getattr(points, "few", False)
-    return out
+def _ids(space: Space, ids: list[int], name: str = "poi_id") -> DataFrame:
+    return space.spark.createDataFrame([(i,) for i in ids], f"{name} long")
 
 
-def snapshot_top_k(spans: DataFrame, space: Space, pois: DataFrame, t: int, k: int, method: str = "exhaustive", box: str = "meet", bound: str = "count", check: str = "none", v_max: float = regions.V_MAX, ring_mode: str = "annulus", pad_zero: bool = True) -> DataFrame:
-    """rank, poi_id, flow of the k busiest places at time t. method 'exhaustive' computes every
-    flow; 'bounded' derives each object's region once, counts the objects whose boxes meet a
-    place, and computes flows in order of these bounds until the answer is certain."""
-    spans_t = regions.snapshot(spans, space.devices(), t, v_max, ring_mode)
-    points = space.points(pois)
+def bounded(space: Space, pois: DataFrame, boxed: DataFrame, flows: Callable[[DataFrame], DataFrame], k: int, bound: str = "count", first: int | None = None, measure: bool = False) -> topk.Work:
+    """The best-first search over places. `boxed` (kept) has object_id and box columns, one row for
+    each of an object's boxes; `flows` gives exact flows on the sample points it gets.
 
+    Objects hang under nodes of a lattice and places under groups. A group's bound adds the counts
+    of the nodes whose boxes meet the group's, on the driver, since both are a building's (coarser
+    nodes are made until they are few). Opening a group builds the join lists of its places from
+    the boxes under those nodes alone, each tested against the places as pairs form.
+    """
+    spark = space.spark
+    leaf = bounds.leaves(boxed).persist()
+    try:
+        nodes = bounds.at_driver(bounds.pack(leaf))
+        members: dict[int, list] = defaultdict(list)
+        for p in pois.select("poi_id", *bounds.CORNERS, bounds.centre(bounds.SIDE).alias("node")).collect():  # places of a building
+            members[p.node].append(p)
+        hull = {g: (min(p.x0 for p in own), min(p.y0 for p in own), max(p.x1 for p in own), max(p.y1 for p in own)) for g, own in members.items()}
+        met = {g: [n for n in nodes if n.x0 <= x1 and x0 <= n.x1 and n.y0 <= y1 and y0 <= n.y1] for g, (x0, y0, x1, y1) in hull.items()}
+        groups = {g: (sum(n.n for n in met[g]), sorted(p.poi_id for p in own)) for g, own in members.items()}
+        points = space.points(pois)
+        several = "piece" in boxed.columns
+
+        def expand(chosen: list[int]) -> dict[int, float]:
+            cells = sorted({n.node for g in chosen for n in met[g]})
+            rows = [(p.poi_id, p.x0, p.y0, p.x1, p.y1) for g in chosen for p in members[g]]
+            places = spark.createDataFrame(rows, "poi_id long, x0 double, y0 double, x1 double, y1 double")
+            own = leaf
+            if len(cells) < len(nodes) <= bounds.MOST_NODES and len(cells) <= 256:  # else nearly all objects are asked
+                own = leaf.where(F.col("node").isin(cells))
+            boxes = boxed.select("object_id", *bounds.CORNERS).join(own.select("object_id"), "object_id", "left_semi") if several and own is not leaf else boxed.select("object_id", *bounds.CORNERS) if several else own
+            pairs = bounds.meeting(places, boxes, ["poi_id"], ["object_id"])
+            pairs = pairs.distinct() if several else pairs
+            limit = bounds.upper(pairs) if bound == "count" else bounds.area_upper(places, boxes, pairs, points)
+            return {r.poi_id: r.bound for r in limit.collect()}
+
+        def evaluate(chosen: list[int]) -> dict[int, float]:
+            few = points.join(F.broadcast(_ids(space, chosen)), "poi_id", "left_semi")  # a round's places
+            few.few = getattr(points, "few", False)
+            return {r.poi_id: r.flow for r in flows(few).collect()}
+
+        work = topk.best_first(groups, expand, evaluate, k, first)
+        if measure:
+            seen = pois.join(F.broadcast(_ids(space, list(work.flows))), "poi_id", "left_semi").select("poi_id", *bounds.CORNERS)
+            met_by = bounds.meeting(seen, boxed.select("object_id", *bounds.CORNERS), ["poi_id"], ["object_id"])
+            work.objects, work.derived = leaf.count(), met_by.select("object_id").distinct().count()
+        return work
+    finally:
+        leaf.unpersist()
+
+
+def _snapshot_flows(space: Space, check: str) -> Callable[[DataFrame, DataFrame], DataFrame]:
     def flows(of: DataFrame, where: DataFrame) -> DataFrame:
         if check == "none":
             return presence.snapshot_flow(of, where)
         hits = topology.snapshot_hits_checked(of, space, where, check).groupBy("poi_id").agg(F.count("*").alias("hits"), F.first("n_points").alias("n_points"))
         return hits.select("poi_id", (F.col("hits") / F.col("n_points")).alias("flow"))
 
-    if method == "exhaustive":
-        return topk.cut(flows(spans_t, points), pois, k, pad_zero)
-    spans_t = spans_t.persist()  # one row an object, though it is in many lists
-    boxes = regions.snapshot_boxes(spans_t, box).persist()  # the hierarchy's levels read it, too
-    try:
-        pairs = bounds.join_list(pois, boxes)
-        limit = bounds.upper(pairs) if bound == "count" else bounds.area_upper(pois, boxes, pairs, points)
-        done = topk.threshold_rounds(limit, lambda ids: flows(spans_t, _chosen(points, ids)), k)
-    finally:
-        boxes.unpersist()
-        spans_t.unpersist()
-    return topk.cut(topk.as_flows(space.spark, done), pois, k, pad_zero)
-
+    return flows
 
-def interval_top_k(spans: DataFrame, space: Space, pois: DataFrame, ts: int, te: int, k: int, method: str = "exhaustive", boxes: str = "fine", bound: str = "count", check: str = "none", v_max: float = regions.V_MAX, pad_zero: bool = True) -> DataFrame:
-    """rank, poi_id, flow of the k busiest places during [ts, te]. 'bounded' uses one box an
-    object (boxes='coarse') or a box for each of its pieces ('fine')."""
-    pieces = regions.interval(spans, space.devices(), ts, te, v_max)
-    points = space.points(pois)
 
+def _interval_flows(space: Space, check: str) -> Callable[[DataFrame, DataFrame], DataFrame]:
     def flows(of: DataFrame, where: DataFrame) -> DataFrame:
         hits = presence.interval_points(of, where) if check == "none" else topology.interval_points_checked(of, space, where, check)
         out = hits.groupBy("poi_id").agg(F.count("*").alias("hits"), F.first("n_points").alias("n_points"))
         return out.select("poi_id", (F.col("hits") / F.col("n_points")).alias("flow"))
 
-    if method == "exhaustive":
-        return topk.cut(flows(pieces, points), pois, k, pad_zero)
-    pieces = pieces.persist()
-    boxed = regions.piece_boxes(pieces)
-    boxed = (regions.coarse_boxes(boxed) if boxes == "coarse" else boxed.select("object_id", "x0", "y0", "x1", "y1")).persist()
+    return flows
+
+
+def snapshot_work(spans: DataFrame, space: Space, pois: DataFrame, t: int, k: int, box: str = "meet", bound: str = "count", check: str = "none", v_max: float = regions.V_MAX, ring_mode: str = "annulus", first: int | None = None, measure: bool = False) -> topk.Work:
+    """The bounded search at an instant, with what it did. Each object's region is derived once,
+    though it is in many lists."""
+    boxed = regions.boxed_snapshot(regions.snapshot(spans, space.devices(), t, v_max, ring_mode), box).persist()
+    flows = _snapshot_flows(space, check)
     try:
-        pairs = bounds.join_list(pois, boxed)
-        limit = bounds.upper(pairs) if bound == "count" else bounds.area_upper(pois, boxed, pairs, points)
-        done = topk.threshold_rounds(limit, lambda ids: flows(pieces, _chosen(points, ids)), k)
+        return bounded(space, pois, boxed, lambda points: flows(boxed, points), k, bound, first, measure)
     finally:
         boxed.unpersist()
+
+
+def interval_work(spans: DataFrame, space: Space, pois: DataFrame, ts: int, te: int, k: int, boxes: str = "fine", bound: str = "count", check: str = "none", v_max: float = regions.V_MAX, first: int | None = None, measure: bool = False) -> topk.Work:
+    """The bounded search over an interval: one box an object, or a box for each of its pieces."""
+    pieces = regions.piece_boxes(regions.interval(spans, space.devices(), ts, te, v_max)).persist()
+    flows = _interval_flows(space, check)
+    lists = regions.coarse_boxes(pieces) if boxes == "coarse" else pieces.select("object_id", *bounds.CORNERS, F.lit(1).alias("piece"))
+    lists = lists.persist()
+    try:
+        return bounded(space, pois, lists, lambda points: flows(pieces, points), k, bound, first, measure)
+    finally:
+        lists.unpersist()
         pieces.unpersist()
-    return topk.cut(topk.as_flows(space.spark, done), pois, k, pad_zero)
+
+
+def snapshot_top_k(spans: DataFrame, space: Space, pois: DataFrame, t: int, k: int, method: str = "exhaustive", box: str = "meet", bound: str = "count", check: str = "none", v_max: float = regions.V_MAX, ring_mode: str = "annulus", pad_zero: bool = True) -> DataFrame:
+    """rank, poi_id, flow of the k busiest places at time t. method 'exhaustive' computes every
+    flow; 'bounded' bounds place groups and places by the boxes that meet them and computes flows
+    in that order until the answer is certain."""
+    if method == "exhaustive":
+        spans_t = regions.snapshot(spans, space.devices(), t, v_max, ring_mode)
+        return topk.cut(_snapshot_flows(space, check)(spans_t, space.points(pois)), pois, k, pad_zero)
+    work = snapshot_work(spans, space, pois, t, k, box, bound, check, v_max, ring_mode)
+    return topk.cut(topk.as_flows(space.spark, work), pois, k, pad_zero)
+
+
+def interval_top_k(spans: DataFrame, space: Space, pois: DataFrame, ts: int, te: int, k: int, method: str = "exhaustive", boxes: str = "fine", bound: str = "count", check: str = "none", v_max: float = regions.V_MAX, pad_zero: bool = True) -> DataFrame:
+    """rank, poi_id, flow of the k busiest places during [ts, te]. 'bounded' uses one box an
+    object (boxes='coarse') or a box for each of its pieces ('fine')."""
+    if method == "exhaustive":
+        pieces = regions.interval(spans, space.devices(), ts, te, v_max)
+        return topk.cut(_interval_flows(space, check)(pieces, space.points(pois)), pois, k, pad_zero)
+    work = interval_work(spans, space, pois, ts, te, k, boxes, bound, check, v_max)
+    return topk.cut(topk.as_flows(space.spark, work), pois, k, pad_zero)
 
 
 def detected_only(spans: DataFrame, space: Space, pois: DataFrame, t: int, k: int) -> DataFrame:
-    """Baseline without uncertainty: objects whose reader's circle touches the place at time t."""
+    """Baseline without uncertainty: objects whose reader's circle touches the place at time t.
+    Circles and places meet by the tiles they touch."""
     seen = regions.with_readers(spans.where((F.col("t_start") <= t) & (F.col("t_end") >= t)), space.devices())
     near = "(greatest(x0, least(c2x, x1)) - c2x) * (greatest(x0, least(c2x, x1)) - c2x) + (greatest(y0, least(c2y, y1)) - c2y) * (greatest(y0, least(c2y, y1)) - c2y) <= r2 * r2"
-    touched = seen.select("object_id", "c2x", "c2y", "r2").join(F.broadcast(pois.select("poi_id", "x0", "y0", "x1", "y1")), F.expr(near))
+    circles = tiles(seen.select("object_id", "c2x", "c2y", "r2"), "(c2x - r2)", "(c2y - r2)", "(c2x + r2)", "(c2y + r2)")
+    places = tiles(pois.select("poi_id", *bounds.CORNERS), *bounds.CORNERS)
+    touched = circles.join(places, ["tx", "ty"]).where(near)
     return topk.cut(touched.groupBy("poi_id").agg(F.count_distinct("object_id").cast("double").alias("flow")), pois, k)
 
 
-def flow_timeline(spans: DataFrame, space: Space, pois: DataFrame, times: list[int], v_max: float = regions.V_MAX) -> DataFrame:
-    """(t_ms, poi_id, flow) at several instants: spans meet the instants inside them by an equi-join
-    on minutes, so no instant scans all spans."""
-    minute = 60_000
-    clock = space.spark.createDataFrame([(t, t // minute) for t in times], "t long, slot long")
-    slots = spans.withColumn("slot", F.explode(F.expr(f"sequence(span_lo div {minute}, span_hi div {minute})")))
-    live = slots.join(F.broadcast(clock), "slot").where("span_lo < t AND span_hi >= t")
-    out = None
-    for t in times:
-        own = presence.snapshot_flow(regions.snapshot(live.where(F.col("t") == t), space.devices(), t, v_max), space.points(pois)).select(F.lit(t).cast("long").alias("t_ms"), "poi_id", "flow")
-        out = own if out is None else out.unionByName(own)
-    return out
+def _at_each(store: SpanStore, space: Space, pois: DataFrame, times: list[int], v_max: float) -> DataFrame:
+    """(t_ms, poi_id, hits, n_points) in one pass over the buckets that hold an instant."""
+    live = regions.snapshot_each(store.at_each(times), space.devices(), v_max)
+    return presence.snapshot_hits(live, space.points(pois)).groupBy("t_ms", "poi_id").agg(F.count("*").alias("hits"), F.first("n_points").alias("n_points"))
+
+
+def flow_timeline(store: SpanStore, space: Space, pois: DataFrame, times: list[int], v_max: float = regions.V_MAX) -> DataFrame:
+    """(t_ms, poi_id, flow) at several instants: spans meet the instants inside them by an
+    equi-join on the index's buckets, and all instants go through one plan."""
+    return _at_each(store, space, pois, times, v_max).select("t_ms", "poi_id", (F.col("hits") / F.col("n_points")).alias("flow"))
 
 
-def dwell_presence(spans: DataFrame, space: Space, pois: DataFrame, ts: int, te: int, slices: int = 6, v_max: float = regions.V_MAX) -> DataFrame:
+def dwell_presence(store: SpanStore, space: Space, pois: DataFrame, ts: int, te: int, slices: int = 6, v_max: float = regions.V_MAX) -> DataFrame:
     """(poi_id, flow): mean flow over instants spread evenly through the interval."""
     times = [ts + (2 * i + 1) * (te - ts) // (2 * slices) for i in range(slices)]
-    out = flow_timeline(spans, space, pois, times, v_max).groupBy("poi_id").agg(F.sum(F.round(F.col("flow") * 1e6).cast("long")).alias("s"))
-    return out.select("poi_id", (F.col("s") / (slices * 1e6)).alias("flow"))
+    out = _at_each(store, space, pois, times, v_max).groupBy("poi_id").agg(F.sum("hits").alias("hits"), F.first("n_points").alias("n"))
+    return out.select("poi_id", (F.col("hits") / (F.col("n") * slices)).alias("flow"))

@@ -1,14 +1,16 @@
-"""The k places of most flow: ranking, and rounds that stop when no bound can beat the k-th flow."""
+"""The k places of most flow: ranking, and the best-first search over place groups and places."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
+GROWTH = 8  # of a round's batch: rounds cost a job or two each, places little
+
 
 def cut(flows: DataFrame, pois: DataFrame, k: int, pad_zero: bool = True) -> DataFrame:
     """rank, poi_id, flow of the k places of most flow, ties by id; with pad_zero, places without
@@ -21,37 +23,62 @@ def cut(flows: DataFrame, pois: DataFrame, k: int, pad_zero: bool = True) -> Dat
 
 
 @dataclass
-class Rounds:
-    """What a bounded query did."""
-
-    evaluated: list[tuple[int, float]]
-    rounds: int
-    bounded: int
-
-
-def threshold_rounds(bounds: DataFrame, evaluate: Callable[[DataFrame], DataFrame], k: int, batch: int | None = None) -> Rounds:
-    """Evaluates places in batches of falling bound until the k-th best exact flow exceeds all
-    bounds left. A bound equal to it is evaluated too, since ids break ties. Batches double; the
-    driver sees a batch's ids and flows, never objects."""
-    spark, size = bounds.sparkSession, batch or max(2 * k, 16)
-    bounds = bounds.persist()
-    try:
-        done: dict[int, float] = {}
-        rounds, n_bounded = 0, bounds.count()
-        while len(done) < n_bounded:
-            kth = sorted(done.values(), reverse=True)[k - 1] if len(done) >= k else 0.0
-            known = spark.createDataFrame([(i,) for i in done], "poi_id long")
-            open_ = bounds.where(F.col("bound") >= F.lit(kth)).join(F.broadcast(known), "poi_id", "left_anti")
-            chosen = [r.poi_id for r in open_.orderBy(F.desc("bound"), F.asc("poi_id")).limit(size).collect()]
-            if not chosen:
+class Work:
+    """What a bounded query did and found."""
+
+    places: int = 0
+    groups: int = 0
+    opened: int = 0  # groups whose places got their join lists
+    lists: int = 0
+    rounds: int = 0
+    flows: dict[int, float] = field(default_factory=dict)  # of the places evaluated
+    objects: int | None = None  # measured on request
+    derived: int | None = None  # objects whose region met an evaluated place's list
+
+    @property
+    def evaluated(self) -> int:
+        return len(self.flows)
+
+    @property
+    def pruned(self) -> int:
+        return self.places - len(self.flows)
+
+
+def best_first(groups: dict[int, tuple[float, list[int]]], expand: Callable[[list[int]], dict[int, float]], evaluate: Callable[[list[int]], dict[int, float]], k: int, first: int | None = None, growth: int = GROWTH) -> Work:
+    """Flows of all places that can be among the k best.
+
+    `groups` gives the bound and the places of each group, expand(groups) the bounds of the places
+    in them that an object's box meets, evaluate(places) exact flows. A round opens groups in
+    falling order of bound until they hold a batch of places, and evaluates the batch of greatest
+    bounds; groups and places whose bound is below the k-th flow so far are never opened or
+    evaluated (a bound equal to it is, since ids break ties). The first batch is k places, batches
+    grow by `growth`. The driver holds groups and places of the plan, never objects.
+    """
+    work, size, bounds = Work(sum(len(p) for _, p in groups.values()), len(groups)), first or k, {}
+    closed = sorted(groups, key=lambda g: (-groups[g][0], g))
+    while True:
+        kth = sorted(work.flows.values(), reverse=True)[k - 1] if len(work.flows) >= k else 0.0
+        closed = [g for g in closed if groups[g][0] >= kth and groups[g][0] > 0]
+        able = sorted((p for p, b in bounds.items() if p not in work.flows and b >= kth), key=lambda p: (-bounds[p], p))
+        chosen, held = [], len(able)
+        for g in closed:
+            ahead = able[min(size, len(able)) - 1] if len(able) >= size else None
+            if held >= size and (ahead is None or groups[g][0] <= bounds[ahead]):
                 break
-            ids = spark.createDataFrame([(i,) for i in chosen], "poi_id long")
-            done |= dict.fromkeys(chosen, 0.0) | {r.poi_id: r.flow for r in evaluate(ids).collect()}
-            rounds, size = rounds + 1, 2 * size
-        return Rounds(sorted(done.items()), rounds, n_bounded)
-    finally:
-        bounds.unpersist()
+            chosen.append(g)
+            held += len(groups[g][1])
+        if chosen:
+            new = expand(chosen)
+            bounds |= new
+            closed, work.opened, work.lists = closed[len(chosen) :], work.opened + len(chosen), work.lists + len(new)
+            able = sorted((p for p, b in bounds.items() if p not in work.flows and b >= kth), key=lambda p: (-bounds[p], p))
+        batch = able[:size]
+        if batch:
+            work.flows |= dict.fromkeys(batch, 0.0) | evaluate(batch)
+            work.rounds, size = work.rounds + 1, size * growth
+        elif not chosen:
+            return work
 
 
-def as_flows(spark, rounds: Rounds) -> DataFrame:
-    return spark.createDataFrame([(i, f) for i, f in rounds.evaluated if f > 0], "poi_id long, flow double")
+def as_flows(spark: SparkSession, work: Work) -> DataFrame:
+    return spark.createDataFrame([(i, f) for i, f in sorted(work.flows.items()) if f > 0], "poi_id long, flow double")

@@ -9,9 +9,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import regions, tracking
+from ..sources.store import SpanStore
 from ..sources import readings
 from ..sources.space import Space, share
 from . import queries as q
+from . import topk
 
 # The experiments' settings; the middle of the model hour is the query instant.
 KS, SHARES, RANGES, MINUTES, FRACTIONS = (1, 2, 3, 4, 5, 10, 15), (2, 4, 6, 8, 10), (1.0, 1.5, 2.0, 2.5), (10, 20, 30, 40, 50, 60), (20, 40, 60, 80, 100)
@@ -24,7 +26,8 @@ def around(minutes: float) -> tuple[int, int]:
 
 
 class Workload:
-    """Inputs of one data set at one detection range; spans are kept for the queries of a sweep."""
+    """Inputs of one data set at one detection range. Its spans are written once to a time index,
+    which all queries read by partition pruning."""
 
     def __init__(self, spark: SparkSession, sf_dir: str, source: str = "events", plan: str = "corridor", radius: float = RANGE, divisor: int = readings.HOUR, fraction: int = 100):
         self.spark, self.space = spark, Space(spark, plan, radius)
@@ -40,7 +43,7 @@ class Workload:
         self.pois = self.space.pois(read("part")).persist()  # 375 rows
         self._boxes: dict[tuple[int, int], DataFrame] = {}
         self._records: DataFrame | None = None
-        self._spans: DataFrame | None = None
+        self._store: SpanStore | None = None
 
     @property
     def records(self) -> DataFrame:
@@ -48,23 +51,42 @@ class Workload:
             self._records = tracking.merge_readings(self.readings)
         return self._records
 
+    @property
+    def store(self) -> SpanStore:
+        if self._store is None:
+            self._store = SpanStore.write(tracking.augment(self.records))
+        return self._store
+
     @property
     def spans(self) -> DataFrame:
-        if self._spans is None:
-            self._spans = tracking.augment(self.records).persist()
-        return self._spans
+        """All spans, for what is not about a time."""
+        return self.store.all()
+
+    def at(self, t: int) -> DataFrame:
+        return self.store.at(t)
+
+    def between(self, ts: int, te: int) -> DataFrame:
+        return self.store.between(ts, te)
 
     def boxes(self, ts: int, te: int) -> DataFrame:
         """Boxes of the pieces of an interval, kept: the levels of a hierarchy all read them."""
         if (ts, te) not in self._boxes:
-            self._boxes[ts, te] = regions.piece_boxes(regions.interval(self.spans, self.space.devices(), ts, te)).persist()
+            self._boxes[ts, te] = regions.piece_boxes(regions.interval(self.between(ts, te), self.space.devices(), ts, te)).persist()
         return self._boxes[ts, te]
 
     def snapshot(self, k: int = K, percent: float = SHARE, t: int = MIDDLE, **how) -> DataFrame:
-        return q.snapshot_top_k(self.spans, self.space, share(self.pois, percent), t, k, **how)
+        return q.snapshot_top_k(self.at(t), self.space, share(self.pois, percent), t, k, **how)
 
     def interval(self, k: int = K, percent: float = SHARE, minutes: float = LENGTH, **how) -> DataFrame:
-        return q.interval_top_k(self.spans, self.space, share(self.pois, percent), *around(minutes), k, **how)
+        ts, te = around(minutes)
+        return q.interval_top_k(self.between(ts, te), self.space, share(self.pois, percent), ts, te, k, **how)
+
+    def snapshot_work(self, k: int = K, percent: float = 100, t: int = MIDDLE, **how) -> topk.Work:
+        return q.snapshot_work(self.at(t), self.space, share(self.pois, percent), t, k, **how)
+
+    def interval_work(self, k: int = K, percent: float = 100, minutes: float = LENGTH, **how) -> topk.Work:
+        ts, te = around(minutes)
+        return q.interval_work(self.between(ts, te), self.space, share(self.pois, percent), ts, te, k, **how)
 
 
 @functools.lru_cache(maxsize=32)
@@ -86,27 +108,39 @@ def sweep(values: Iterable, run: Callable[[object], DataFrame]) -> DataFrame:
     return out
 
 
+def sweep_k(run: Callable[[int], DataFrame]) -> DataFrame:
+    """The sweep over k: flows are the same for all k, so the longest answer is computed once and
+    each setting is its head."""
+    settings = F.explode(F.filter(F.array(*[F.lit(float(k)) for k in KS]), lambda s: s >= F.col("rank")))
+    return run(max(KS)).select(settings.alias("setting"), "rank", "poi_id", "flow")
+
+
 def experiments(spark: SparkSession, sf_dir: str, **how) -> dict[str, Callable[[], DataFrame]]:
     """The thirteen experiments by name; `how` chooses the method (method='bounded', boxes=...)."""
+    return {name: (lambda n=name, s=settings, run=run: sweep_k(run) if s is KS else sweep(s, run)) for name, (settings, run) in settings_of(spark, sf_dir, **how).items()}
+
+
+def settings_of(spark: SparkSession, sf_dir: str, **how) -> dict[str, tuple[tuple, Callable[[object], DataFrame]]]:
+    """Of each experiment the settings it runs through, and the query at one of them."""
     snap = {k: v for k, v in how.items() if k in ("method", "box", "bound", "check")}
     span = {k: v for k, v in how.items() if k in ("method", "boxes", "bound", "check")}
-    e, a = workload(spark, sf_dir), workload(spark, sf_dir, "lineitem")
 
-    def at_range(f: Callable[[Workload], DataFrame]) -> Callable[[], DataFrame]:
-        return lambda: sweep(RANGES, lambda r: f(workload(spark, sf_dir, radius=r)))
+    def of(**options) -> Workload:
+        return workload(spark, sf_dir, **options)
 
+    air = {"source": "lineitem"}
     return {
-        "instant_k": lambda: sweep(KS, lambda k: e.snapshot(k=k, **snap)),
-        "instant_share": lambda: sweep(SHARES, lambda p: e.snapshot(percent=p, **snap)),
-        "instant_range": at_range(lambda w: w.snapshot(**snap)),
-        "interval_range": at_range(lambda w: w.interval(**span)),
-        "interval_k": lambda: sweep(KS, lambda k: e.interval(k=k, **span)),
-        "interval_share": lambda: sweep(SHARES, lambda p: e.interval(percent=p, **span)),
-        "interval_objects": lambda: sweep(FRACTIONS, lambda f: workload(spark, sf_dir, "lineitem", fraction=f).interval(**span)),
-        "interval_length": lambda: sweep(MINUTES, lambda m: e.interval(minutes=m, **span)),
-        "airport_instant_k": lambda: sweep(KS, lambda k: a.snapshot(k=k, **snap)),
-        "airport_instant_share": lambda: sweep(SHARES, lambda p: a.snapshot(percent=p, **snap)),
-        "airport_interval_k": lambda: sweep(KS, lambda k: a.interval(k=k, **span)),
-        "airport_interval_share": lambda: sweep(SHARES, lambda p: a.interval(percent=p, **span)),
-        "airport_interval_length": lambda: sweep(MINUTES, lambda m: a.interval(minutes=m, **span)),
+        "instant_k": (KS, lambda k: of().snapshot(k=k, **snap)),
+        "instant_share": (SHARES, lambda p: of().snapshot(percent=p, **snap)),
+        "instant_range": (RANGES, lambda r: of(radius=r).snapshot(**snap)),
+        "interval_range": (RANGES, lambda r: of(radius=r).interval(**span)),
+        "interval_k": (KS, lambda k: of().interval(k=k, **span)),
+        "interval_share": (SHARES, lambda p: of().interval(percent=p, **span)),
+        "interval_objects": (FRACTIONS, lambda f: of(fraction=f, **air).interval(**span)),
+        "interval_length": (MINUTES, lambda m: of().interval(minutes=m, **span)),
+        "airport_instant_k": (KS, lambda k: of(**air).snapshot(k=k, **snap)),
+        "airport_instant_share": (SHARES, lambda p: of(**air).snapshot(percent=p, **snap)),
+        "airport_interval_k": (KS, lambda k: of(**air).interval(k=k, **span)),
+        "airport_interval_share": (SHARES, lambda p: of(**air).interval(percent=p, **span)),
+        "airport_interval_length": (MINUTES, lambda m: of(**air).interval(minutes=m, **span)),
     }
