@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -14,11 +15,13 @@ UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder named in spark.checkpoint.dir. Only where it is unset (a local test session)
-    a temporary folder takes its place."""
+    """The folder named in spark.checkpoint.dir. Where it is unset, a local session gets a
+    temporary folder; a cluster, whose machines would not share one, is refused."""
     sc = spark.sparkContext
     named = sc.getConf().get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not named:
+        if not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that all machines share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoints-"))
         named = sc.getCheckpointDir()
     return named.rstrip("/")
@@ -36,12 +39,19 @@ def staged(df: DataFrame, name: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
-BROADCAST_ROWS = 1_000_000  # of a few numbers each
+BROADCAST_BYTES = 32 << 20
 
 
-def at_hand(df: DataFrame) -> DataFrame:
-    """A copy on every executor if the (staged) table has few rows, else left to a shuffled join."""
-    return F.broadcast(df) if df.count() <= BROADCAST_ROWS else df
+def at_hand(df: DataFrame, most: int = BROADCAST_BYTES) -> DataFrame:
+    """A copy on every executor if the (staged) table is at most that large, else left to a
+    shuffled join. One pass measures it: strings and binaries by their length, other columns as 8
+    bytes, 16 bytes of overhead a row and each text."""
+    size = F.lit(16)
+    for f in df.schema:
+        long = f.dataType.typeName() in ("string", "binary")
+        size = size + (F.coalesce(F.octet_length(f.name), F.lit(0)) + 16 if long else F.lit(8))
+    took = df.agg(F.sum(size.cast("long"))).first()[0]
+    return F.broadcast(df) if (took or 0) <= most else df
 
 
 def shuffle_parts(spark: SparkSession) -> int:

@@ -15,7 +15,7 @@ import zstandard as zs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..common import new_folder, shuffle_parts, small_batches, staged, text_slices
+from ..common import at_hand, new_folder, shuffle_parts, small_batches, staged, text_slices
 
 # Fixed values of the formats.
 DICT_MAGIC, FRAME_MAGIC = 0x184D2A5D, b"\x28\xb5\x2f\xfd"
@@ -34,15 +34,16 @@ def record_types(pages: DataFrame, min_bytes: int = 0) -> DataFrame:
     """`pages` (page_id, url, html) with payload_bytes, sha1, record_type and refers_to.
 
     Of equal payloads of at least `min_bytes` bytes the row with the smallest page_id is the
-    response. Only digests that occur twice or more are joined back; the join's hot digests are
-    split by the adaptive planner, and digests are counted with map-side combining.
+    response. Digests are counted with map-side combining, and only those that occur twice or more
+    are joined back: staged, measured, and copied to every executor while they are few, so that
+    payloads stay where they are; beyond, the adaptive planner splits the join's hot digests.
     """
     payload = F.coalesce(F.col("html"), F.lit("")).cast("binary")
     out = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html", F.sha1(payload).alias("sha1"), F.octet_length(payload).cast("long").alias("payload_bytes"))
     firsts = out.where(F.col("payload_bytes") >= min_bytes).groupBy("sha1").agg(F.min("page_id").alias("first_id"), F.count("*").alias("n"))
-    firsts = firsts.where("n > 1 AND first_id IS NOT NULL").drop("n")
+    firsts = staged(firsts.where("n > 1 AND first_id IS NOT NULL").drop("n"), "first-pages")
     revisit = F.col("first_id").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("first_id"))
-    out = out.join(firsts.hint("shuffle_hash"), "sha1", "left")
+    out = out.join(at_hand(firsts), "sha1", "left")
     return out.withColumns({"record_type": F.when(revisit, "revisit").otherwise("response"), "refers_to": F.when(revisit, F.col("first_id"))}).drop("first_id")
 
 
@@ -66,24 +67,26 @@ def _page_record(page_id, url, html, sha1, size, kind, refers_to) -> bytes:
     return _record(kind, [*head, ("Content-Type", "application/http; msgtype=response")], http + payload)
 
 
-def pack_archive(records: list[bytes], dict_bytes: int = 1 << 16, level: int = 3) -> bytes:
-    """The bytes of one archive: a skippable frame with the dictionary, then one frame a record.
-
-    The dictionary is trained on records spread evenly over the archive, 64 times its own size at
-    most (more teaches it nothing). Archives too small to train on get no dictionary frame.
-    """
-    total, out, trained = sum(map(len, records)), [], None
+def trained_dictionary(records: list[bytes], dict_bytes: int) -> zs.ZstdCompressionDict:
+    """A dictionary trained on records spread evenly over the archive, 64 times its own size at
+    most (more teaches it nothing). Where they are too few or too alike to train on, the
+    dictionary is their content: the first bytes of the longest of them."""
+    total = sum(map(len, records))
     step = max(1, -(-total // (64 * dict_bytes)))
+    size = min(dict_bytes, max(1024, total // 16))
     try:
-        if len(records) >= 8:
-            trained = zs.train_dictionary(min(dict_bytes, max(1024, total // 16)), [r[: 8 * dict_bytes] for r in records[::step]], k=512, d=8)
+        return zs.train_dictionary(size, [r[: 8 * dict_bytes] for r in records[::step]], k=512, d=8)
     except zs.ZstdError:
-        trained = None
-    if trained:
-        stored = zs.ZstdCompressor(level=level).compress(trained.as_bytes())
-        out = [struct.pack("<II", DICT_MAGIC, len(stored)), stored]
-    c = zs.ZstdCompressor(level=level, dict_data=trained, write_checksum=True) if trained else zs.ZstdCompressor(level=level, write_checksum=True)
-    return b"".join([*out, *map(c.compress, records)])
+        return zs.ZstdCompressionDict(max(records, key=len)[:size], dict_type=zs.DICT_TYPE_RAWCONTENT)
+
+
+def pack_archive(records: list[bytes], dict_bytes: int = 1 << 16, level: int = 3) -> bytes:
+    """The bytes of one archive: a skippable frame with the archive's own dictionary, then one
+    frame a record."""
+    dictionary = trained_dictionary(records, dict_bytes)
+    stored = zs.ZstdCompressor(level=level).compress(dictionary.as_bytes())
+    c = zs.ZstdCompressor(level=level, dict_data=dictionary, write_checksum=True)
+    return b"".join([struct.pack("<II", DICT_MAGIC, len(stored)), stored, *map(c.compress, records)])
 
 
 def unpack_archive(stream, chunk: int = 1 << 20) -> Iterator[bytes]:
