@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..common import ascii_lower
+from ..common import ascii_lower, at_hand, staged
 
 WORDS = 8  # of 64 bits: a block is one 64-byte cache line, and a key sets one bit in each word
 BITS_PER_KEY = 16
@@ -70,7 +70,7 @@ def listed_in(urls: DataFrame, key: str, listed: DataFrame, broadcast_bytes: int
     `broadcast_bytes` every executor gets a copy; beyond, blocks and keys meet by block number
     in a shuffled join, so nothing sent to all executors grows with the list.
     """
-    listed = listed.select(key).where(F.col(key).isNotNull()).distinct()
+    listed = staged(listed.select(key).where(F.col(key).isNotNull()).distinct(), "listed")
     n_blocks = max(1, -(-listed.count() * BITS_PER_KEY // (64 * WORDS)))
     blocks = build_blocks(listed, key, n_blocks)
     if n_blocks * 8 * (WORDS + 1) <= broadcast_bytes:
@@ -90,6 +90,10 @@ def filter_urls(pages: DataFrame, rules: list[Rule], listed: DataFrame, url: str
     is in `listed` (a column `canonical_url`) and allowed otherwise. A null url, or one without
     `://`, has empty host and path: no rule fits and it is allowed. Repeated rows each get their
     verdict; an empty table gives an empty result; columns of those five names are replaced.
+
+    The hits, one row a listed URL that occurs, are staged and measured: up to `broadcast_bytes`
+    every executor gets them and pages are not shuffled at all, so a URL that a third of them share
+    burdens no task; beyond, both sides are plain shuffles whose hot keys the planner splits.
     """
     added = ["host", "path", "canonical_url", "rule", "verdict"]
     out = pages.select(F.col(url).alias("_url"), *[c for c in pages.columns if c not in added and c != "_url"])
@@ -97,9 +101,10 @@ def filter_urls(pages: DataFrame, rules: list[Rule], listed: DataFrame, url: str
     text, by_rule = longest_rule(rules, F.col("host"), F.col("path"))
     out = out.withColumns({"canonical_url": canonical(F.col("host"), F.col("path")), "rule": text, "_by_rule": by_rule})
     open_ = out.where(F.col("_by_rule").isNull() & (F.col("canonical_url") != ""))
-    hits = listed_in(open_, "canonical_url", listed, broadcast_bytes).withColumn("_hit", F.lit(True))
+    hits = staged(listed_in(open_, "canonical_url", listed, broadcast_bytes).withColumn("_hit", F.lit(True)), "hits")
     # rows that a rule decides carry a null key: they match nothing and crowd no join key
     key = F.when(F.col("_by_rule").isNull(), F.col("canonical_url"))
-    out = out.withColumn("_key", key).join(hits.withColumnRenamed("canonical_url", "_key"), "_key", "left")
+    hits = at_hand(hits.withColumnRenamed("canonical_url", "_key"), broadcast_bytes)
+    out = out.withColumn("_key", key).join(hits, "_key", "left")
     verdict = F.coalesce(F.col("_by_rule"), F.when(F.col("_hit"), "block").otherwise("allow"))
     return out.withColumn("verdict", verdict).drop("_url", "_by_rule", "_hit", "_key")
