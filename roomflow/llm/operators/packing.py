@@ -42,7 +42,7 @@ class ChunkEncoder:
     its vocabulary (such as a mark of a text's end), take the tokenizer's whole way.
     """
 
-    def __init__(self, path: str, most: int = 100_000):
+    def __init__(self, path: str, most: int = 250_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # Spark has a task on every core
         from tokenizers import Tokenizer
 
@@ -58,6 +58,14 @@ class ChunkEncoder:
         return ids
 
     def _chunk(self, chunk: str) -> bytes | None:
+        word = chunk if chunk[-1] not in ",." else chunk[:-1]
+        if word.isalpha() and chunk.isascii():  # the most common kind: letters and at most one sign
+            low, sign = word.lower(), chunk[len(word) :]
+            ids = self.parts.get(low) or self._part(low)
+            if sign:
+                ids += self.parts.get(sign) or self._part(sign)
+            self.known[chunk] = ids
+            return ids
         if not PLAIN.fullmatch(chunk) or self.added.search(chunk):
             return None
         parts = self.parts
