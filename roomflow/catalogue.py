@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from . import metrics
 from . import oracles as o
+from .functions import sql
 from .operators import bounds, presence, regions, topology, tracking
 from .plans import queries as q
 from .plans import workloads as wl
@@ -268,6 +269,16 @@ def detected_only_topk(spark, d):
     return q.detected_only(w.at(T_ACTIVE), w.space, w.pois, T_ACTIVE, K)
 
 
+@query(o.snapshot_top(T, K))
+def snapshot_topk_by_table_function(spark, d):
+    """A ranking asked in SQL, of a view."""
+    w = events(spark, d)
+    sql.register(spark, w.space, w.spans, w.pois)
+    flows = presence.snapshot_flow(regions.snapshot(w.at(T), w.space.devices(), T), w.space.points(w.pois))
+    w.pois.select("poi_id").join(flows, "poi_id", "left").select("poi_id", F.coalesce("flow", F.lit(0.0)).alias("flow")).createOrReplaceTempView("flows")
+    return spark.sql(f"SELECT * FROM top_places(TABLE(flows) WITH SINGLE PARTITION, {K})")
+
+
 # intervals
 
 
@@ -310,6 +321,15 @@ def interval_presence_arrow(spark, d, chosen):
     return presence.interval_presence_arrow(regions.interval(w.between(TS, TE), w.space.devices(), TS, TE), w.space.points(chosen(w.pois)))
 
 
+@query(o.base() + o.pieces(TS, TE) + o.INTERVAL_PRESENCE + " SELECT object_id, poi_id, presence FROM pres")
+def interval_presence_by_aggregate(spark, d):
+    """Presence over pieces by the grouped aggregate of the SQL surface."""
+    w = events(spark, d)
+    sql.register(spark, w.space, w.spans, w.pois)
+    hits = presence.interval_hits(regions.interval(w.between(TS, TE), w.space.devices(), TS, TE), w.space.points(w.pois))
+    return hits.groupBy("object_id", "poi_id").agg(sql.covered_share("px", "py", "n_points").alias("presence"))
+
+
 @on_places(lambda s: o.base(share=s) + o.pieces(TS, TE) + o.INTERVAL_PRESENCE + o.FLOW + " SELECT poi_id, flow FROM flows", 10)
 def interval_flow(spark, d, chosen):
     w = events(spark, d)

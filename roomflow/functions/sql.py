@@ -1,14 +1,49 @@
-"""The SQL surface: views of a workload and scalar functions that Catalyst inlines."""
+"""The SQL surface: views of a workload, scalar functions that Catalyst inlines, a table function
+and an aggregate."""
 
-from __future__ import annotations
+import heapq
+from collections.abc import Iterator
 
-from pyspark.sql import DataFrame, SparkSession
+import pandas as pd
+from pyspark.sql import DataFrame, Row, SparkSession
+from pyspark.sql import types as T
+from pyspark.sql.functions import pandas_udf, udtf
 
 from ..sources.space import Space
 
 
+@udtf(returnType=T.StructType([T.StructField("rank", T.IntegerType()), T.StructField("poi_id", T.LongType()), T.StructField("flow", T.DoubleType())]))
+class TopPlaces:
+    """top_places(TABLE(q) WITH SINGLE PARTITION, k): the k rows (poi_id, flow) of most flow, ties
+    by id; PARTITION BY in its place ranks within groups. It holds k rows, however many come."""
+
+    def __init__(self):
+        self.best: list[tuple[float, int]] = []
+
+    def eval(self, row: Row, k: int):
+        entry = (row["flow"], -row["poi_id"])
+        if len(self.best) < k:
+            heapq.heappush(self.best, entry)
+        else:
+            heapq.heappushpop(self.best, entry)
+
+    def terminate(self) -> Iterator[tuple]:
+        for i, (flow, poi) in enumerate(sorted(self.best, reverse=True)):
+            yield i + 1, -poi, flow
+
+
+@pandas_udf(T.DoubleType())
+def covered_share(px: pd.Series, py: pd.Series, n_points: pd.Series) -> float:
+    """covered_share(px, py, n_points): of a place's sample points, the share that occurs in the
+    group, however many pieces hold a point."""
+    return len(pd.DataFrame({"x": px, "y": py}).drop_duplicates()) / n_points.iloc[0]
+
+
 def register(spark: SparkSession, space: Space, spans: DataFrame, pois: DataFrame) -> None:
-    """Views devices, pois, points, spans; functions ring_hit, gap_hit, box_meets, reach."""
+    """Views devices, pois, points, spans; functions ring_hit, gap_hit, box_meets, reach; the table
+    function top_places and the aggregate covered_share."""
+    spark.udtf.register("top_places", TopPlaces)
+    spark.udf.register("covered_share", covered_share)
     for name, df in {"devices": space.devices(), "pois": pois, "points": space.points(pois), "spans": spans}.items():
         df.createOrReplaceTempView(name)
     d = "DOUBLE"

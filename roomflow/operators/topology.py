@@ -11,25 +11,6 @@ from ..sources.space import TILE, Space, tiles
 from .presence import interval_hits, snapshot_hits
 
 
-def hallway_nodes(space: Space) -> DataFrame:
-    """node_id, x, y of doors and, in a lattice plan, the corners that hallways turn at."""
-    doors = space.rooms().select(F.col("partition_id").cast("long").alias("node_id"), F.col("door_x").alias("x"), F.col("door_y").alias("y"))
-    if space.plan == "corridor":
-        return doors
-    block = space.spark.range(25).select((F.col("id") % 5).alias("i"), F.floor(F.col("id") / 5).alias("j"), "id")
-    corner = F.explode(F.array(*[F.struct(F.lit(k).alias("k"), F.lit(dx).alias("dx"), F.lit(dy).alias("dy")) for k, (dx, dy) in enumerate(((3, 3), (19, 3), (3, 19), (19, 19)))]))
-    corners = block.select("*", corner.alias("c")).select((F.lit(100) + F.col("id") * 4 + F.col("c.k")).alias("node_id"), (22.0 * F.col("i") + F.col("c.dx")).alias("x"), (22.0 * F.col("j") + F.col("c.dy")).alias("y"))
-    return doors.unionByName(corners)
-
-
-def hallway_rectangles(space: Space) -> DataFrame:
-    """hall_id, x0, y0, x1, y1: convex parts whose union is the hallway."""
-    if space.plan == "corridor":
-        return space.spark.createDataFrame([(0, 0.0, 8.0, 400.0, 14.0)], "hall_id long, x0 double, y0 double, x1 double, y1 double")
-    rows = [(k, 22.0 * k - 3, -3.0, 22.0 * k + 3, 113.0) for k in range(6)] + [(6 + k, -3.0, 22.0 * k - 3, 113.0, 22.0 * k + 3) for k in range(6)]
-    return space.spark.createDataFrame(rows, "hall_id long, x0 double, y0 double, x1 double, y1 double")
-
-
 def _distance(ax: str, ay: str, bx: str, by: str) -> Column:
     return F.expr(f"sqrt(({ax} - {bx}) * ({ax} - {bx}) + ({ay} - {by}) * ({ay} - {by}))")
 
@@ -61,19 +42,19 @@ def _shortest(pair: pd.DataFrame) -> pd.DataFrame:
 def door_distances(space: Space) -> DataFrame:
     """(a_id, b_id, w): shortest walks between hallway nodes. Legs are grouped by floor, each a graph
     of a plan's size (at most 200 nodes), so floors are solved side by side and none on the driver."""
-    nodes, halls = hallway_nodes(space), hallway_rectangles(space)
+    nodes, halls = space.hallway_nodes(), space.hallways()
     legs = in_sight(nodes, nodes, halls)
-    if space.plan == "corridor":  # one convex hallway: all in sight
+    if space.one_hallway:  # one convex hallway: all in sight
         return legs
     return legs.groupBy(F.lit(0).alias("floor")).applyInPandas(_shortest, "a_id long, b_id long, w double")
 
 
 def reader_to_doors(space: Space) -> DataFrame:
     """(device_id, partition_id, w): shortest walk from a reader to every room's door."""
-    halls = hallway_rectangles(space)
+    halls = space.hallways()
     readers = space.devices().select(F.col("device_id").cast("long").alias("node_id"), F.col("cx").alias("x"), F.col("cy").alias("y"))
-    near = in_sight(readers, hallway_nodes(space), halls)
-    if space.plan != "corridor":
+    near = in_sight(readers, space.hallway_nodes(), halls)
+    if not space.one_hallway:
         onward = door_distances(space)
         far = near.alias("n").join(onward.alias("d"), F.col("n.b_id") == F.col("d.a_id")).select(F.col("n.a_id"), F.col("d.b_id"), (F.col("n.w") + F.col("d.w")).alias("w"))
         near = near.unionByName(far).groupBy("a_id", "b_id").agg(F.min("w").alias("w"))
@@ -87,11 +68,11 @@ def walk_points(space: Space, points: DataFrame) -> DataFrame:
     inside = points.where("partition_id >= 0").join(rooms, "partition_id").withColumn("_leg", _distance("px", "py", "door_x", "door_y"))
     inside = inside.join(reader_to_doors(space), "partition_id").select("device_id", "poi_id", "px", "py", (F.col("_leg") + F.col("w")).alias("walk"))
     places = points.where("partition_id < 0").select("poi_id", "px", "py").withColumn("node_id", F.xxhash64("poi_id", "px", "py")).withColumnsRenamed({"px": "x", "py": "y"})
-    halls = hallway_rectangles(space)
+    halls = space.hallways()
     readers = space.devices().select(F.col("device_id").cast("long").alias("node_id"), F.col("cx").alias("x"), F.col("cy").alias("y"))
     seen = in_sight(readers, places.select("node_id", "x", "y"), halls)
-    if space.plan != "corridor":
-        nodes = hallway_nodes(space)
+    if not space.one_hallway:
+        nodes = space.hallway_nodes()
         first = in_sight(readers, nodes, halls).join(door_distances(space).select(F.col("a_id").alias("b_id"), F.col("b_id").alias("c_id"), F.col("w").alias("w2")), "b_id")
         first = first.groupBy("a_id", "c_id").agg(F.min(F.col("w") + F.col("w2")).alias("w"))
         last = in_sight(nodes, places.select("node_id", "x", "y"), halls).select(F.col("a_id").alias("c_id"), "b_id", F.col("w").alias("w2"))
@@ -107,7 +88,7 @@ def _with_walks(hits: DataFrame, space: Space, points: DataFrame) -> DataFrame:
     doors = reader_to_doors(space)
     rooms = space.rooms().select("partition_id", "door_x", "door_y")
     out = hits.join(rooms, "partition_id", "left").withColumn("_leg", _distance("px", "py", "door_x", "door_y"))
-    walks = None if space.plan == "corridor" else walk_points(space, points.where("partition_id < 0")).select("device_id", "poi_id", "px", "py", "walk")
+    walks = None if space.one_hallway else walk_points(space, points.where("partition_id < 0")).select("device_id", "poi_id", "px", "py", "walk")
     for n in (1, 2):
         out = out.join(doors.select("partition_id", F.col("device_id").alias(f"d{n}"), F.col("w").alias(f"_d{n}")), ["partition_id", f"d{n}"], "left")
         hall = _distance("px", "py", f"c{n}x", f"c{n}y")

@@ -49,6 +49,29 @@ class Space:
         out = ids.select("partition_id", F.expr(x).cast("double").alias("x0"), F.expr(y).cast("double").alias("y0"), F.expr(dx).cast("double").alias("door_x"), F.expr(dy).cast("double").alias("door_y"))
         return out.withColumns({"x1": F.col("x0") + 8, "y1": F.col("y0") + 8})
 
+    @property
+    def one_hallway(self) -> bool:
+        """Is the hallway one convex rectangle, all in sight?"""
+        return self.plan == "corridor"
+
+    def hallway_nodes(self) -> DataFrame:
+        """node_id, x, y of doors and, in a lattice plan, the corners that hallways turn at."""
+        doors = self.rooms().select(F.col("partition_id").cast("long").alias("node_id"), F.col("door_x").alias("x"), F.col("door_y").alias("y"))
+        if self.one_hallway:
+            return doors
+        block = self.spark.range(25).select((F.col("id") % 5).alias("i"), F.floor(F.col("id") / 5).alias("j"), "id")
+        corner = F.explode(F.array(*[F.struct(F.lit(k).alias("k"), F.lit(dx).alias("dx"), F.lit(dy).alias("dy")) for k, (dx, dy) in enumerate(((3, 3), (19, 3), (3, 19), (19, 19)))]))
+        corners = block.select("*", corner.alias("c")).select((F.lit(100) + F.col("id") * 4 + F.col("c.k")).alias("node_id"), (22.0 * F.col("i") + F.col("c.dx")).alias("x"), (22.0 * F.col("j") + F.col("c.dy")).alias("y"))
+        return doors.unionByName(corners)
+
+    def hallways(self) -> DataFrame:
+        """hall_id, x0, y0, x1, y1: convex parts whose union is the hallway."""
+        if self.one_hallway:
+            rows = [(0, 0.0, 8.0, 400.0, 14.0)]
+        else:
+            rows = [(k, 22.0 * k - 3, -3.0, 22.0 * k + 3, 113.0) for k in range(6)] + [(6 + k, -3.0, 22.0 * k - 3, 113.0, 22.0 * k + 3) for k in range(6)]
+        return self.spark.createDataFrame(rows, "hall_id long, x0 double, y0 double, x1 double, y1 double")
+
     def pois(self, part: DataFrame) -> DataFrame:
         """poi_id, name, brand, kind, partition_id (-1: hallway), x0, y0, x1, y1, area, n_points,
         ring of up to 375 places named by `part`: three strips a room (2, 3 and 3 m deep, counted

@@ -6,17 +6,23 @@ its predecessor without a join. Sightings later than the watermark are dropped b
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import uuid
+from collections.abc import Callable, Iterator
 
 import pandas as pd
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import DataStreamWriter
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators.tracking import MAX_GAP
+from ..plans.queries import snapshot_top_k
+from ..sources.space import Space
+from ..sources.store import shared_folder
 
 SPANS = "object_id long, device_id int, t_start long, t_end long, n_readings long, rec_no long, prev_device int, prev_start long, prev_end long, span_lo long, span_hi long"
-STATE = "rec_no long, device int, t_start long, t_end long, n long, prev_device int, prev_start long, prev_end long, latest long, waiting string"
+STATE = "rec_no long, device int, t_start long, t_end long, n long, prev_device int, prev_start long, prev_end long, latest long, times array<long>, devices array<int>"
 
 
 def _closer(max_gap_ms: int):
@@ -24,8 +30,8 @@ def _closer(max_gap_ms: int):
     later rows waiting, so that late arrivals within the watermark still find their place."""
 
     def close(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        rec_no, device, start, end, n, pd_, ps, pe, latest, waiting = state.get if state.exists else (0, None, None, None, 0, None, None, None, None, "")
-        rows = [tuple(map(int, x.split(":"))) for x in waiting.split(",") if x]
+        rec_no, device, start, end, n, pd_, ps, pe, latest, times, devices = state.get if state.exists else (0, None, None, None, 0, None, None, None, None, [], [])
+        rows = list(zip(times, devices, strict=True))
         for b in batches:
             rows += list(zip(b.t_ms.tolist(), b.device_id.tolist(), strict=True))
         mark = state.getCurrentWatermarkMs()
@@ -52,7 +58,7 @@ def _closer(max_gap_ms: int):
             emit()
             device, n = None, 0
         left = [r for r in rows if r[0] > mark]
-        state.update((rec_no, device, start, end, n, pd_, ps, pe, latest, ",".join(f"{t}:{d}" for t, d in left)))
+        state.update((rec_no, device, start, end, n, pd_, ps, pe, latest, [t for t, _ in left], [d for _, d in left]))
         if left or device is not None:
             state.setTimeoutTimestamp(max(mark + 1, (left[0][0] if left else end + max_gap_ms + 1)))
         if out:
@@ -84,7 +90,27 @@ def sightings_per_window(readings: DataFrame, delay: str = "1 minute", width: st
     return timed.groupBy(window, "device_id").agg(F.approx_count_distinct("object_id").alias("objects")).select(F.col("window.start").alias("begins"), "device_id", "objects")
 
 
-def current_top_k(closed: DataFrame, publish, k: int = 5):
-    """A writer, not started, that hands every micro-batch of closed spans to publish(spans,
-    batch_id). It computes no ranking; k is not used."""
-    return closed.writeStream.outputMode("append").foreachBatch(publish)
+def current_top_k(readings: DataFrame, space: Space, pois: DataFrame, publish: Callable[[DataFrame, int], None], k: int = 5, lag_ms: int = 60_000, delay: str = "1 minute", max_gap_ms: int = MAX_GAP) -> DataStreamWriter:
+    """A writer, to be started, that hands publish(answer, batch_id) the k busiest places of each
+    micro-batch: t_ms, rank, poi_id, flow at `lag_ms` before the newest closed span's end.
+
+    An instant needs the spans that contain it, and a span is known when its record closes; the
+    lag gives them time, and objects whose span is still open then are not counted. Spans that end
+    after the instant are carried to the next batch in a table of the shared folder (a few rows
+    an object), named by batch, so that a batch that is run again finds what it found before."""
+    folder = f"{shared_folder(space.spark)}/current-{uuid.uuid4().hex}"
+
+    def rank(closed: DataFrame, batch_id: int) -> None:
+        spark = closed.sparkSession
+        try:
+            every = closed.unionByName(spark.read.schema(SPANS).parquet(f"{folder}/{batch_id - 1}"))
+        except AnalysisException:  # the first batch
+            every = closed
+        newest = every.agg(F.max("span_hi")).first()[0]
+        t = None if newest is None else newest - lag_ms
+        every.where(F.lit(False) if t is None else F.col("span_hi") >= t).write.mode("overwrite").parquet(f"{folder}/{batch_id}")
+        if t is not None:
+            answer = snapshot_top_k(spark.read.schema(SPANS).parquet(f"{folder}/{batch_id}"), space, pois, t, k)
+            publish(answer.select(F.lit(t).alias("t_ms"), "rank", "poi_id", "flow"), batch_id)
+
+    return merge_readings(readings, delay, max_gap_ms).writeStream.outputMode("append").foreachBatch(rank)

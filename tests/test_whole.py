@@ -5,7 +5,6 @@ import pytest
 
 from roomflow import catalogue
 from roomflow import oracles as o
-from roomflow.plans import topk
 from roomflow.plans.workloads import workload
 from roomflow.sources.space import share
 
@@ -41,11 +40,14 @@ def test_walks_of_two_readers(spark, sf):
     assert got.keys() == want.keys() and all(got[k] == pytest.approx(want[k], rel=1e-9) for k in want)
 
 
-def test_bounds_prune(spark, sf, monkeypatch):
-    seen, plain = [], topk.threshold_rounds
-    monkeypatch.setattr(topk, "threshold_rounds", lambda *a, **how: seen.append(plain(*a, **how)) or seen[-1])
-    catalogue.QUERIES["interval_topk_bounded_fine_all"](spark, sf).collect()
-    assert len(seen[0].evaluated) < seen[0].bounded and seen[0].bounded > 100
+@pytest.mark.parametrize("size", ["sf0.001", "sf0.01"])
+def test_bounds_prune(spark, size):
+    """On all places bounds spare work: places are not evaluated, and with few objects groups are
+    not opened, lists not built and regions not derived."""
+    for r in catalogue.QUERIES["bounded_work"](spark, f"/root/testdata/{size}").collect():
+        assert 0 < r.evaluated and (r.evaluated < r.places or r.run == "instant_merge") and r.pruned == r.places - r.evaluated and r.lists <= r.places and r.derived <= r.objects, r
+        if size == "sf0.001" and r.run in ("instant_meet", "instant_area"):
+            assert r.opened < r.groups / 2 and r.lists < r.places / 2 and r.derived < r.objects, r
 
 
 def test_every_sweep_bounded():
