@@ -320,13 +320,23 @@ def test_exact(spark, sf, docs, odd_docs, no_docs):
     assert exact_dedup.exact_groups(no_docs).count() == 0 and exact_dedup.drop_copies(no_docs).count() == 0
 
 
-def test_tree_rounds(spark):
-    rows = [(f"{i * 2654435761 % 7919 % 50:064x}", i % 11, i, i) for i in range(3000)]
-    df = spark.createDataFrame(rows, "digest string, len long, id long, row long").repartition(40)
-    got = {r.digest: (r.best_len, r.best_id, r["size"]) for r in exact_dedup.tree_merge(df, fanout=2, run_rows=7).collect()}
+def test_tree_rounds(spark, monkeypatch):
+    monkeypatch.setattr(exact_dedup, "BLOB", 3)
+    rows = [(f"{i * 2654435761 % 7919 % 50:064x}", i % 3 // 2, 9, i % 11, i, i) for i in range(3000)]
+    df = spark.createDataFrame(rows, "digest string, check long, chars long, len long, id long, row long").repartition(40)
     want = {}
-    for d, n, i, _ in rows:
-        k = want.get(d, (n, i, 0))
-        want[d] = (*min((-k[0], k[1]), (-n, i)), k[2] + 1)
-        want[d] = (-want[d][0], *want[d][1:])
-    assert got == want
+    for d, c, n, size, i, _ in rows:  # equal digests of unlike texts stay apart
+        best, count = want.get((d, c, n), ((-size, i), 0))
+        want[d, c, n] = min(best, (-size, i)), count + 1
+    for fanout in (2, 16):
+        got = {(r.digest, r.check, r.chars): ((-r.best_len, r.best_id), r["size"]) for r in exact_dedup.tree_merge(df, fanout=fanout, run_rows=7).collect()}
+        assert got == want and len(got) == 100
+
+
+def test_multiway_merge():
+    """Runs as blobs in order of first key give what sorting everything gives, in order."""
+    rng = np.random.default_rng(8)
+    runs = [sorted({bytes([0] * 30 + [int(x) // 256, int(x) % 256]) for x in rng.integers(0, 700, n)}) for n in (1, 40, 300, 300)]
+    blobs = sorted((exact_dedup.packed([exact_dedup.Entry((k, 0, 1), (-j, False, j, j), 1) for k in run[i : i + 16]]) for j, run in enumerate(runs) for i in range(0, len(run), 16)), key=lambda b: b[:32])
+    out = [(e.key[0], e.best[0], e.size) for e in exact_dedup.multiway(blobs)]
+    assert out == [(k, -max(j for j, r in enumerate(runs) if k in r), sum(k in r for r in runs)) for k in sorted(set().union(*runs))]
