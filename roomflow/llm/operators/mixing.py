@@ -115,18 +115,21 @@ def take_prefix(docs: DataFrame, group: list[str], size: str, quota: str, order:
 
 
 def mix(docs: DataFrame, sources: Column, size: Column, targets_of, repeats: int = 2, seed: int = 17, id_col: str = "doc_id", max_patterns: int = 100_000) -> DataFrame:
-    """`docs` with size, source_size, target and copies.
+    """`docs` with size, source, source_size, target and copies.
 
     `sources` is an array column: a document may belong to several sources (a null entry is a
     source of its own). Documents are aggregated by membership pattern; `targets_of(names, sizes)`
     gives the token target of each source, names by code point with null last. A min-cost flow
-    routes the patterns' tokens to the targets, preferring documents not yet used; in each
-    pattern, documents are then taken whole in a seeded order, at most `repeats` times.
-    source_size and target are those of the first source of the document's pattern.
+    routes the patterns' tokens to the targets, preferring documents not yet used. A pattern's
+    documents are dealt to its sources in a seeded order, each source getting the share of tokens
+    that the flow has it pay for; of its share a source takes whole documents in another seeded
+    order, at most `repeats` times, until its part of the flow is met. So every document belongs to
+    one source, `source`, whose size and target it shows, and a source's taken tokens come near
+    what the flow routes to it.
 
     The driver holds one row per pattern, checked against `max_patterns`. Rows repeated whole tie
     in the seeded order and are interchangeable. A document of size 0 takes nothing whatever its
-    copies. Columns named size, source_size, target or copies are replaced.
+    copies. Columns named size, source, source_size, target or copies are replaced.
     """
     spark = docs.sparkSession
     docs = docs.withColumns({"_size": size, "_key": F.to_json(F.struct(F.array_sort(F.array_distinct(sources)).alias("s")), {"ignoreNullFields": "false"})})
@@ -139,11 +142,20 @@ def mix(docs: DataFrame, sources: Column, size: Column, targets_of, repeats: int
     targets = targets_of(names, sizes)
     at = {n: i for i, n in enumerate(names)}
     flow = route([(tuple(at[x] for x in r.s), int(r.tokens)) for r in found], [round(t) for t in targets], repeats)
-    quota = {j: sum(q for (k, _), q in flow.items() if k == j) for j in range(len(found))}
-    rows = [(r["_key"], quota[j], sizes[at[r.s[0]]], float(targets[at[r.s[0]]])) for j, r in enumerate(found) if r.s]
-    plan = spark.createDataFrame(rows, "_key string, _quota long, source_size long, target double")
-    docs = docs.drop("size", "source_size", "target", "copies").join(F.broadcast(plan) if len(rows) <= 10_000 else plan, "_key")
-    out = take_prefix(docs.withColumnRenamed("_size", "size"), ["_key"], "size", "_quota", F.xxhash64(F.lit(seed), F.col(id_col)), [id_col, "size"])
+    rows = []
+    for j, r in enumerate(found):
+        total, upto = sum(flow[j, at[x]] for x in r.s), 0
+        for n, x in enumerate(sorted(r.s, key=at.get)):
+            paid = flow[j, at[x]]
+            lo = upto / total if total else n / len(r.s)  # nobody pays: all belong to the first source
+            upto += paid
+            hi = 1.0 if total == upto and total else upto / total if total else float(n == 0)
+            rows.append((r["_key"], lo if total else float(n > 0), hi, x, paid, sizes[at[x]], float(targets[at[x]])))
+    plan = spark.createDataFrame(rows, "_key string, _lo double, _hi double, source string, _quota long, source_size long, target double")
+    # a document's place among its pattern's, by a seeded hash: the shares of sources are ranges of it
+    docs = docs.drop("size", "source", "source_size", "target", "copies").withColumn("_share", F.pmod(F.xxhash64(F.lit(seed), F.lit("share"), F.col(id_col)), F.lit(1 << 40)) / F.lit(float(1 << 40)))
+    own = docs.join(F.broadcast(plan) if len(rows) <= 10_000 else plan, "_key").where("_share >= _lo AND _share < _hi").drop("_lo", "_hi", "_share")
+    out = take_prefix(own.withColumnRenamed("_size", "size"), ["_key", "source"], "size", "_quota", F.xxhash64(F.lit(seed), F.col(id_col)), [id_col, "size"])
     return out.withColumn("copies", F.least("copies", F.lit(repeats))).drop("_key", "_quota")
 
 

@@ -89,10 +89,19 @@ def test_mix(spark, sf, odd_docs, no_docs):
 
 
 def test_mix_overlapping(spark):
-    rows = [(i, ["a"] if i < 40 else ["a", "b"] if i < 70 else ["b", None], 10) for i in range(100)]
+    """Each source takes what the flow routes to it, of documents that are its members."""
+    rows = [(i, ["a"] if i < 400 else ["a", "b"] if i < 700 else ["b", None], 10) for i in range(1000)]
     df = spark.createDataFrame(rows, "doc_id long, sources array<string>, n long")
-    out = mixing.mix(df, F.col("sources"), F.col("n"), lambda names, sizes: [300.0, 500.0, 100.0]).toPandas()
-    assert out.copies.max() <= 2 and (out.copies * out["size"]).sum() == pytest.approx(900, abs=30)
+    targets = [3000.0, 5000.0, 1000.0]
+    out = mixing.mix(df, F.col("sources"), F.col("n"), lambda names, sizes: targets).toPandas()
+    assert len(out) == 1000 and out.copies.max() <= 2
+    assert all((None if pd.isna(r.source) else r.source) in r.sources for r in out.itertuples())
+    took = (out.copies * out["size"]).groupby(out.source.fillna("null")).sum()
+    for name, target in zip(("a", "b", "null"), targets, strict=True):
+        assert took[name] == pytest.approx(target, rel=0.12)
+    assert took.sum() == pytest.approx(9000, rel=0.05)
+    none = mixing.mix(df, F.col("sources"), F.col("n"), lambda names, sizes: [0.0, 0.0, 0.0]).toPandas()
+    assert len(none) == 1000 and none.copies.max() == 0
 
 
 # packing
