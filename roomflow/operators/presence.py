@@ -44,16 +44,25 @@ def interval_hits(pieces: DataFrame, points: DataFrame) -> DataFrame:
     return tiles(boxed, "x0", "y0", "x1", "y1").join(at_hand(points), ["tx", "ty"]).where(IN_PIECE)
 
 
-def interval_points(pieces: DataFrame, points: DataFrame) -> DataFrame:
-    """(object_id, poi_id, n_points, px, py), once for a point in several pieces of an object."""
-    return interval_hits(pieces, points).select("object_id", "poi_id", "n_points", "px", "py").distinct()
+def covered(hits: DataFrame) -> DataFrame:
+    """object_id, poi_id, word, bits, n_points: the union of an object's pieces on a place's sample
+    points, as bit sets. They combine on the map side, so a point in many pieces is never shuffled
+    and no distinct of points is needed."""
+    return hits.groupBy("object_id", "poi_id", "word").agg(F.bit_or("mask").alias("bits"), F.first("n_points").alias("n_points"))
 
 
 def interval_presence(pieces: DataFrame, points: DataFrame) -> DataFrame:
-    hits = interval_points(pieces, points).groupBy("object_id", "poi_id").agg(F.count("*").alias("hits"), F.first("n_points").alias("n_points"))
+    """object_id, poi_id, hits, n_points, presence > 0, a point in several pieces counted once."""
+    hits = covered(interval_hits(pieces, points)).groupBy("object_id", "poi_id").agg(F.sum(F.bit_count("bits")).alias("hits"), F.first("n_points").alias("n_points"))
     return hits.withColumn("presence", F.col("hits") / F.col("n_points"))
 
 
+def interval_flow(hits: DataFrame) -> DataFrame:
+    """poi_id, flow, from the points that pieces hit."""
+    out = covered(hits).groupBy("poi_id").agg(F.sum(F.bit_count("bits")).alias("hits"), F.first("n_points").alias("n_points"))
+    return out.select("poi_id", (F.col("hits") / F.col("n_points")).alias("flow"))
+
+
 def flow(presence: DataFrame) -> DataFrame:
     """poi_id, flow: the sum of presences."""
     out = presence.groupBy("poi_id").agg(F.sum("hits").alias("hits"), F.first("n_points").alias("n_points"))

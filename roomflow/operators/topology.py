@@ -114,7 +114,7 @@ def snapshot_hits_checked(regions: DataFrame, space: Space, points: DataFrame, m
     return hits.join(parts.where("m1 <= o1 AND m2 <= o2").select("object_id", "partition_id"), ["object_id", "partition_id"], "left_semi")
 
 
-def interval_points_checked(pieces: DataFrame, space: Space, points: DataFrame, mode: str = "part") -> DataFrame:
+def interval_hits_checked(pieces: DataFrame, space: Space, points: DataFrame, mode: str = "part") -> DataFrame:
     """The same for an interval's pieces: walks replace straight distances in budget and clips. A
     part's shortest walks are aggregates, combined on the map side, that choose parts by a
     semi-join."""
@@ -130,4 +130,4 @@ def interval_points_checked(pieces: DataFrame, space: Space, points: DataFrame,
             parts = hits.groupBy(*part).agg(*(F.expr(e).alias(c) for c, e in least.items()))
             able = parts.where("_m <= _b AND (_k1 IS NULL OR _m1 <= _k1) AND (_k2 IS NULL OR _m2 <= _k2)").select(*part)
             hits = hits.join(able, part, "left_semi")
-    return hits.select("object_id", "poi_id", "n_points", "px", "py").distinct()
+    return hits

@@ -80,9 +80,7 @@ def _snapshot_flows(space: Space, check: str) -> Callable[[DataFrame, DataFrame]
 
 def _interval_flows(space: Space, check: str) -> Callable[[DataFrame, DataFrame], DataFrame]:
     def flows(of: DataFrame, where: DataFrame) -> DataFrame:
-        hits = presence.interval_points(of, where) if check == "none" else topology.interval_points_checked(of, space, where, check)
-        out = hits.groupBy("poi_id").agg(F.count("*").alias("hits"), F.first("n_points").alias("n_points"))
-        return out.select("poi_id", (F.col("hits") / F.col("n_points")).alias("flow"))
+        return presence.interval_flow(presence.interval_hits(of, where) if check == "none" else topology.interval_hits_checked(of, space, where, check))
 
     return flows
 

@@ -101,11 +101,14 @@ class Space:
         return p.withColumns({"area": (F.col("x1") - F.col("x0")) * (F.col("y1") - F.col("y0")), "n_points": (nx * ny).cast("long"), "ring": F.array(*corner)})
 
     def points(self, pois: DataFrame) -> DataFrame:
-        """poi_id, partition_id, px, py, tx, ty, n_points: centres of a grid of `step` metres."""
+        """poi_id, partition_id, px, py, tx, ty, n_points: centres of a grid of `step` metres. A
+        place's points are numbered; `word` and `mask` say which bit of which 64-bit word stands
+        for the point, so that sets of a place's points are a few numbers."""
         h = self.step
         cells = pois.select("poi_id", "partition_id", "n_points", "x0", "y0", F.explode(F.sequence(F.lit(0), F.round((F.col("x1") - F.col("x0")) / h).cast("int") - 1)).alias("i"), "y1")
         cells = cells.select("*", F.explode(F.sequence(F.lit(0), F.round((F.col("y1") - F.col("y0")) / h).cast("int") - 1)).alias("j"))
-        out = cells.select("poi_id", "partition_id", "n_points", (F.col("x0") + (F.col("i") + F.lit(0.5)) * F.lit(h)).alias("px"), (F.col("y0") + (F.col("j") + F.lit(0.5)) * F.lit(h)).alias("py"))
+        out = cells.select("poi_id", "partition_id", "n_points", (F.col("x0") + (F.col("i") + F.lit(0.5)) * F.lit(h)).alias("px"), (F.col("y0") + (F.col("j") + F.lit(0.5)) * F.lit(h)).alias("py"), (F.col("i") * F.round((F.col("y1") - F.col("y0")) / h).cast("int") + F.col("j")).alias("_k"))
+        out = out.withColumns({"word": F.shiftright("_k", 6), "mask": F.expr("shiftleft(1L, _k & 63)")}).drop("_k")
         out = out.withColumns({"tx": F.floor(F.col("px") / TILE).cast("int"), "ty": F.floor(F.col("py") / TILE).cast("int")})
         out.few = self.step >= 0.1  # at most 375 places of 30 square metres
         return out
