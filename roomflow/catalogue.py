@@ -197,6 +197,12 @@ for _name, _how in {"snapshot_topk_active": {}, "snapshot_topk_active_bounded":
     query(o.snapshot_top(T_ACTIVE, K, share=10), _name)(lambda spark, d, how=_how: events(spark, d).snapshot(k=K, percent=10, t=T_ACTIVE, **how))
 query(o.snapshot_top(150_000, K, share=10, **GRID), "lattice_snapshot_topk")(lambda spark, d: lattice(spark, d).snapshot(k=K, percent=10, t=150_000, method="bounded"))
 
+# two floors of equal plan, each object on one of them
+for _name, _how in {"exhaustive": {}, "bounded": {"method": "bounded"}}.items():
+    query(o.two_floors(o.snap(T) + o.SNAP_PRESENCE + o.FLOW, K), f"floors_snapshot_topk_{_name}")(lambda spark, d, how=_how: workload(spark, d, floors=2).snapshot(k=K, percent=100, t=T, **how))
+    query(o.two_floors(o.pieces(TS, TE) + o.INTERVAL_PRESENCE + o.FLOW, K), f"floors_interval_topk_{_name}")(lambda spark, d, how=_how: workload(spark, d, floors=2).interval(k=K, percent=100, minutes=10, **how))
+query(o.two_floors(o.snap(T) + o.snapshot_checked("point"), K, 4), "floors_snapshot_topk_point_check")(lambda spark, d: workload(spark, d, floors=2).snapshot(k=K, t=T, check="point"))
+
 # detection ranges that overlap (3 m), and denser clocks
 for _name, _how in {"exhaustive": {}, "bounded": {"method": "bounded"}}.items():
     query(o.snapshot_top(T, K, r=3.0), f"overlap_snapshot_topk_{_name}")(lambda spark, d, how=_how: workload(spark, d, radius=3.0).snapshot(k=K, percent=100, t=T, **how))

@@ -18,13 +18,19 @@ MEET = "a.x0 <= b.x1 AND b.x0 <= a.x1 AND a.y0 <= b.y1 AND b.y0 <= a.y1"
 CORNERS = ("x0", "y0", "x1", "y1")
 
 
+def floor_of(df: DataFrame) -> list[str]:
+    return [c for c in df.columns if c == "floor"]
+
+
 def cell(x: Column, y: Column, side: float) -> Column:
     """Number of the lattice cell that holds a point."""
     return (F.floor(x / F.lit(side)) * F.lit(1 << 20) + F.floor(y / F.lit(side)) + F.lit(1 << 40)).cast("long")
 
 
-def centre(side: float) -> Column:
-    return cell((F.col("x0") + F.col("x1")) / 2, (F.col("y0") + F.col("y1")) / 2, side)
+def centre(side: float, floor: list[str] = ()) -> Column:
+    """Node of a box: the cell of its centre, on its floor."""
+    out = cell((F.col("x0") + F.col("x1")) / 2, (F.col("y0") + F.col("y1")) / 2, side)
+    return out + F.shiftleft(F.col("floor").cast("long"), 42) if floor else out
 
 
 def _joined() -> list[Column]:
@@ -33,18 +39,19 @@ def _joined() -> list[Column]:
 
 def leaves(boxes: DataFrame, id_col: str = "object_id", side: float = SIDE) -> DataFrame:
     """id, x0, y0, x1, y1, node: one box over all of an id's, and the node it hangs under."""
-    return boxes.groupBy(id_col).agg(*_joined()).withColumn("node", centre(side))
+    floor = floor_of(boxes)
+    return boxes.groupBy(id_col, *floor).agg(*_joined()).withColumn("node", centre(side, floor))
 
 
 def pack(leaf: DataFrame, count: str | None = None) -> DataFrame:
     """node, x0, y0, x1, y1, n: what hangs under each node, counted (or `count` summed)."""
     n = F.sum(count) if count else F.count("*")
-    return leaf.groupBy("node").agg(*_joined(), n.cast("long").alias("n"))
+    return leaf.groupBy("node", *floor_of(leaf)).agg(*_joined(), n.cast("long").alias("n"))
 
 
 def pack_again(nodes: DataFrame, side: float) -> DataFrame:
     """The level above: nodes of a coarser lattice over nodes."""
-    return pack(nodes.drop("node").withColumn("node", centre(side)), "n")
+    return pack(nodes.withColumn("node", centre(side, floor_of(nodes))), "n")
 
 
 def at_driver(nodes: DataFrame, side: float = SIDE, most: int = MOST_NODES) -> list:
@@ -75,6 +82,8 @@ def meeting(a: DataFrame, b: DataFrame, of_a: list[str], of_b: list[str], side:
 
     own = f"a.cx = cast(floor(greatest(a.x0, b.x0) / {side}D) as int) AND a.cy = cast(floor(greatest(a.y0, b.y0) / {side}D) as int)"
     same = (F.col("a.cx") == F.col("b.cx")) & (F.col("a.cy") == F.col("b.cy"))
+    if floor_of(a) and floor_of(b):
+        same = same & (F.col("a.floor") == F.col("b.floor"))
     met = spread(b, "b").join(spread(a, "a"), same).where(f"{MEET} AND {own}")
     return met.select(*(F.col(f"a.{c}") for c in of_a), *(F.col(f"b.{c}") for c in of_b))
 
@@ -83,7 +92,7 @@ def join_list(pois: DataFrame, boxes: DataFrame) -> DataFrame:
     """(poi_id, object_id) whose boxes meet: every box of an object is tested against the place
     while pairs form, and one that meets is enough. Places are a building's: the planner measures
     them and copies few of them to the executors."""
-    return meeting(pois.select("poi_id", *CORNERS), boxes.select("object_id", *CORNERS), ["poi_id"], ["object_id"]).distinct()
+    return meeting(pois.select("poi_id", *floor_of(pois), *CORNERS), boxes.select("object_id", *floor_of(boxes), *CORNERS), ["poi_id"], ["object_id"]).distinct()
 
 
 def upper(pairs: DataFrame) -> DataFrame:

@@ -13,7 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.space import tiles
+from ..sources.space import keys, tiles
 from .regions import IN_PIECE, IN_SNAPSHOT, boxed_snapshot, piece_boxes
 
 BROADCAST_POINTS = 2_000_000
@@ -29,7 +29,7 @@ def snapshot_hits(regions: DataFrame, points: DataFrame) -> DataFrame:
     """Region and point columns of every point in a region: an equi-join on tiles, then the exact
     predicate. Regions that have boxes already keep them."""
     boxed = regions if "x0" in regions.columns else boxed_snapshot(regions)
-    return tiles(boxed, "x0", "y0", "x1", "y1").join(at_hand(points), ["tx", "ty"]).where(IN_SNAPSHOT)
+    return tiles(boxed, "x0", "y0", "x1", "y1").join(at_hand(points), keys(boxed, points, "tx", "ty")).where(IN_SNAPSHOT)
 
 
 def snapshot_presence(regions: DataFrame, points: DataFrame) -> DataFrame:
@@ -41,7 +41,7 @@ def snapshot_presence(regions: DataFrame, points: DataFrame) -> DataFrame:
 def interval_hits(pieces: DataFrame, points: DataFrame) -> DataFrame:
     """Piece and point columns of every point in a piece; pieces that have boxes keep them."""
     boxed = pieces if "x0" in pieces.columns else piece_boxes(pieces)
-    return tiles(boxed, "x0", "y0", "x1", "y1").join(at_hand(points), ["tx", "ty"]).where(IN_PIECE)
+    return tiles(boxed, "x0", "y0", "x1", "y1").join(at_hand(points), keys(boxed, points, "tx", "ty")).where(IN_PIECE)
 
 
 def covered(hits: DataFrame) -> DataFrame:
@@ -124,7 +124,7 @@ def envelope(regions: DataFrame, points: DataFrame, step: float) -> DataFrame:
     h = step / 2 * 2**0.5
     wide = boxed_snapshot(regions.withColumns({"out1": F.col("out1") + h, "out2": F.col("out2") + h}))
     wide = wide.withColumns({"out1": F.col("out1") - h, "out2": F.col("out2") - h})
-    near = tiles(wide, "x0", "y0", "x1", "y1").join(at_hand(points), ["tx", "ty"])
+    near = tiles(wide, "x0", "y0", "x1", "y1").join(at_hand(points), keys(wide, points, "tx", "ty"))
 
     def ring(n: int, slack: float) -> str:
         d = f"sqrt((px - c{n}x) * (px - c{n}x) + (py - c{n}y) * (py - c{n}y))"

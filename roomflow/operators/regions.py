@@ -23,11 +23,23 @@ def reach(v_max: float, ms: Column) -> Column:
 def with_readers(spans: DataFrame, devices: DataFrame) -> DataFrame:
     """Adds the circles of the record's own reader (c2x, c2y, r2) and of the one before (c1x, c1y,
     r1; null without one). Readers of a building are a small dimension."""
-    own = F.broadcast(devices.select(F.col("device_id"), F.col("cx").alias("c2x"), F.col("cy").alias("c2y"), F.col("r").alias("r2")))
-    before = F.broadcast(devices.select(F.col("device_id").alias("prev_device"), F.col("cx").alias("c1x"), F.col("cy").alias("c1y"), F.col("r").alias("r1")))
+    own = F.broadcast(devices.select(F.col("device_id"), F.col("cx").alias("c2x"), F.col("cy").alias("c2y"), F.col("r").alias("r2"), *_floor(devices, "_f2")))
+    before = F.broadcast(devices.select(F.col("device_id").alias("prev_device"), F.col("cx").alias("c1x"), F.col("cy").alias("c1y"), F.col("r").alias("r1"), *_floor(devices, "_f1")))
     return spans.join(own, "device_id").join(before, "prev_device", "left")
 
 
+def _floor(devices: DataFrame, name: str) -> list[Column]:
+    return [F.col("floor").alias(name)] if "floor" in devices.columns else []
+
+
+def _on_floors(df: DataFrame) -> DataFrame:
+    """A row for each floor that a region or piece may reach: those of its two readers. Where
+    readers carry no floor, there is one only."""
+    if "_f2" not in df.columns:
+        return df
+    return df.withColumn("floor", F.explode(F.array_distinct(F.array_compact(F.array("_f2", "_f1"))))).drop("_f1", "_f2")
+
+
 def ring(r: Column, rho: Column, hole: Column | bool = True) -> tuple[Column, Column]:
     """Inner and outer radius of what is within `rho` of a reader's circle; without a hole (inner
     radius -1) the circle itself belongs to it."""
@@ -63,11 +75,13 @@ def _snapshot(live: DataFrame, devices: DataFrame, t: Column, keep: list[str], v
     in2, out2 = ring(F.col("r2"), F.when(act, F.lit(0.0)).otherwise(until), ~act & hole)
     if slack_ms:
         out2 = F.when(act & (F.col("n_readings") > 1), out2 + reach(v_max, F.lit(slack_ms)) / 2).otherwise(out2)
-    return out.select(
-        *keep, "object_id", "active",
+    floors = [c for c in ("_f1", "_f2") if c in out.columns]
+    out = out.select(
+        *keep, *floors, "object_id", "active",
         F.coalesce("c1x", "c2x").alias("c1x"), F.coalesce("c1y", "c2y").alias("c1y"), F.when(lone, F.lit(-1.0)).otherwise(in1).alias("in1"), F.when(lone, F.col("r2")).otherwise(out1).alias("out1"),
         "c2x", "c2y", in2.alias("in2"), out2.alias("out2"), F.coalesce("prev_device", "device_id").alias("d1"), F.col("device_id").alias("d2"),
     )
+    return _on_floors(out)
 
 
 def in_ring(x: str, y: str, n: int) -> str:
@@ -95,7 +109,8 @@ def boxed_snapshot(regions: DataFrame, box: str = "meet") -> DataFrame:
 
 def snapshot_boxes(regions: DataFrame, box: str = "meet") -> DataFrame:
     """object_id, x0, y0, x1, y1."""
-    return boxed_snapshot(regions, box).select("object_id", "x0", "y0", "x1", "y1")
+    out = boxed_snapshot(regions, box)
+    return out.select("object_id", *(c for c in out.columns if c == "floor"), "x0", "y0", "x1", "y1")
 
 
 def interval(spans: DataFrame, devices: DataFrame, ts: int, te: int, v_max: float = V_MAX, case4: str = "exact", exclude_ranges: bool = False) -> DataFrame:
@@ -125,7 +140,10 @@ def interval(spans: DataFrame, devices: DataFrame, ts: int, te: int, v_max: floa
     if case4 == "literal":
         both = has_gap & on.isNotNull() & back.isNotNull()
         gaps = [F.when(has_gap, piece("gap", True, gap, on, F.when(~both, back))), F.when(both, piece("gap", True, gap, null, back))]
-    out = out.select("object_id", "span_lo", F.explode(F.array_compact(F.array(circle, *gaps))).alias("p")).select("object_id", "span_lo", "p.*")
+    floors = [c for c in ("_f1", "_f2") if c in out.columns]
+    out = out.select("object_id", "span_lo", *floors, F.explode(F.array_compact(F.array(circle, *gaps))).alias("p")).select("object_id", "span_lo", *floors, "p.*")
+    if floors:
+        out = _on_floors(out.withColumn("_f1", F.when(F.col("kind") == "gap", F.col("_f1"))))
     far = F.sqrt((F.col("c1x") - F.col("c2x")) * (F.col("c1x") - F.col("c2x")) + (F.col("c1y") - F.col("c2y")) * (F.col("c1y") - F.col("c2y"))) - F.col("r1") - F.col("r2")
     return out.withColumn("infeasible", (F.col("kind") == "gap") & (far > F.col("budget")))
 
@@ -161,4 +179,4 @@ def piece_boxes(pieces: DataFrame) -> DataFrame:
 
 def coarse_boxes(boxed: DataFrame) -> DataFrame:
     """One box an object over all its pieces."""
-    return boxed.groupBy("object_id").agg(F.min("x0").alias("x0"), F.min("y0").alias("y0"), F.max("x1").alias("x1"), F.max("y1").alias("y1"))
+    return boxed.groupBy("object_id", *(c for c in boxed.columns if c == "floor")).agg(F.min("x0").alias("x0"), F.min("y0").alias("y0"), F.max("x1").alias("x1"), F.max("y1").alias("y1"))

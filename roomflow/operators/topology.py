@@ -7,7 +7,7 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..sources.space import TILE, Space, tiles
+from ..sources.space import TILE, Space, keys, tiles
 from .presence import interval_hits, snapshot_hits
 
 
@@ -22,7 +22,7 @@ def in_sight(a: DataFrame, b: DataFrame, halls: DataFrame) -> DataFrame:
 
     def placed(p: DataFrame, name: str) -> DataFrame:
         at = p.withColumns({"tx": F.floor(F.col("x") / TILE).cast("int"), "ty": F.floor(F.col("y") / TILE).cast("int")})
-        return at.join(spread, ["tx", "ty"]).where("x >= x0 AND x <= x1 AND y >= y0 AND y <= y1").select("hall_id", F.col("node_id").alias(f"{name}_id"), F.col("x").alias(f"{name}x"), F.col("y").alias(f"{name}y"))
+        return at.join(spread, keys(at, spread, "tx", "ty")).where("x >= x0 AND x <= x1 AND y >= y0 AND y <= y1").select("hall_id", F.col("node_id").alias(f"{name}_id"), F.col("x").alias(f"{name}x"), F.col("y").alias(f"{name}y"))
 
     pairs = placed(a, "a").join(placed(b, "b"), "hall_id")
     return pairs.groupBy("a_id", "b_id").agg(F.min(_distance("ax", "ay", "bx", "by")).alias("w"))
@@ -46,19 +46,20 @@ def door_distances(space: Space) -> DataFrame:
     legs = in_sight(nodes, nodes, halls)
     if space.one_hallway:  # one convex hallway: all in sight
         return legs
-    return legs.groupBy(F.lit(0).alias("floor")).applyInPandas(_shortest, "a_id long, b_id long, w double")
+    floor = legs.join(nodes.select(F.col("node_id").alias("a_id"), "floor"), "a_id") if space.floors > 1 else legs.withColumn("floor", F.lit(0))
+    return floor.groupBy("floor").applyInPandas(_shortest, "a_id long, b_id long, w double")
 
 
 def reader_to_doors(space: Space) -> DataFrame:
     """(device_id, partition_id, w): shortest walk from a reader to every room's door."""
     halls = space.hallways()
-    readers = space.devices().select(F.col("device_id").cast("long").alias("node_id"), F.col("cx").alias("x"), F.col("cy").alias("y"))
+    readers = space.devices().select(F.col("device_id").cast("long").alias("node_id"), F.col("cx").alias("x"), F.col("cy").alias("y"), *space.floor_key)
     near = in_sight(readers, space.hallway_nodes(), halls)
     if not space.one_hallway:
         onward = door_distances(space)
         far = near.alias("n").join(onward.alias("d"), F.col("n.b_id") == F.col("d.a_id")).select(F.col("n.a_id"), F.col("d.b_id"), (F.col("n.w") + F.col("d.w")).alias("w"))
         near = near.unionByName(far).groupBy("a_id", "b_id").agg(F.min("w").alias("w"))
-    return near.where("b_id < 100").select(F.col("a_id").cast("int").alias("device_id"), F.col("b_id").cast("int").alias("partition_id"), "w")
+    return near.where(F.col("b_id") < 100 * space.floors).select(F.col("a_id").cast("int").alias("device_id"), F.col("b_id").cast("int").alias("partition_id"), "w")
 
 
 def walk_points(space: Space, points: DataFrame) -> DataFrame:
@@ -67,15 +68,15 @@ def walk_points(space: Space, points: DataFrame) -> DataFrame:
     rooms = space.rooms().select("partition_id", "door_x", "door_y")
     inside = points.where("partition_id >= 0").join(rooms, "partition_id").withColumn("_leg", _distance("px", "py", "door_x", "door_y"))
     inside = inside.join(reader_to_doors(space), "partition_id").select("device_id", "poi_id", "px", "py", (F.col("_leg") + F.col("w")).alias("walk"))
-    places = points.where("partition_id < 0").select("poi_id", "px", "py").withColumn("node_id", F.xxhash64("poi_id", "px", "py")).withColumnsRenamed({"px": "x", "py": "y"})
+    places = points.where("partition_id < 0").select("poi_id", "px", "py", *space.floor_key).withColumn("node_id", F.xxhash64("poi_id", "px", "py")).withColumnsRenamed({"px": "x", "py": "y"})
     halls = space.hallways()
-    readers = space.devices().select(F.col("device_id").cast("long").alias("node_id"), F.col("cx").alias("x"), F.col("cy").alias("y"))
-    seen = in_sight(readers, places.select("node_id", "x", "y"), halls)
+    readers = space.devices().select(F.col("device_id").cast("long").alias("node_id"), F.col("cx").alias("x"), F.col("cy").alias("y"), *space.floor_key)
+    seen = in_sight(readers, places.select("node_id", "x", "y", *space.floor_key), halls)
     if not space.one_hallway:
         nodes = space.hallway_nodes()
         first = in_sight(readers, nodes, halls).join(door_distances(space).select(F.col("a_id").alias("b_id"), F.col("b_id").alias("c_id"), F.col("w").alias("w2")), "b_id")
         first = first.groupBy("a_id", "c_id").agg(F.min(F.col("w") + F.col("w2")).alias("w"))
-        last = in_sight(nodes, places.select("node_id", "x", "y"), halls).select(F.col("a_id").alias("c_id"), "b_id", F.col("w").alias("w2"))
+        last = in_sight(nodes, places.select("node_id", "x", "y", *space.floor_key), halls).select(F.col("a_id").alias("c_id"), "b_id", F.col("w").alias("w2"))
         seen = seen.unionByName(first.join(last, "c_id").groupBy("a_id", "b_id").agg(F.min(F.col("w") + F.col("w2")).alias("w"))).groupBy("a_id", "b_id").agg(F.min("w").alias("w"))
     hall = seen.join(places, F.col("b_id") == F.col("node_id")).select(F.col("a_id").cast("int").alias("device_id"), "poi_id", F.col("x").alias("px"), F.col("y").alias("py"), F.col("w").alias("walk"))
     return inside.unionByName(hall)

@@ -41,17 +41,18 @@ def times(source: str, divisor: int) -> str:
         l_orderkey * 8 + l_linenumber AS reading_id FROM lineitem JOIN orders ON l_orderkey = o_orderkey"""
 
 
-def base(plan: str = "corridor", r: float = 1.5, source: str = "events", divisor: int = 720_000, share: float | None = None, gap: int = 20_000, of: int | None = None) -> str:
+def base(plan: str = "corridor", r: float = 1.5, source: str = "events", divisor: int = 720_000, share: float | None = None, gap: int = 20_000, of: int | None = None, where: str | None = None) -> str:
     """WITH dev, poi, pts, sight, rec, span."""
     x, y = PLANS[plan]("object_id", "t_ms", DUCK)
     # materialised before the filter: pushed into the scan, it has DuckDB break off with an internal
     # error of its dictionary cache
-    some = f" WHERE object_id % 100 < {of}" if of else ""
+    where = f"object_id % 100 < {of}" if of else where
+    some = f" WHERE {where}" if where else ""
     return f"""WITH dev AS ({readers(plan, r)}), poi0 AS ({places(plan, share)}),
     poi AS (SELECT *, CAST(round((x1 - x0) / 0.5) * round((y1 - y0) / 0.5) AS BIGINT) AS n_points, (x1 - x0) * (y1 - y0) AS area FROM poi0),
     pts AS (SELECT poi_id, partition_id, n_points, x0 + (i + {D(0.5)}) * {D(0.5)} AS px, y0 + (j + {D(0.5)}) * {D(0.5)} AS py
             FROM poi, range(20) a(i), range(20) b(j) WHERE i < round((x1 - x0) / 0.5) AND j < round((y1 - y0) / 0.5)),
-    raw0 AS {'MATERIALIZED' if of else ''} ({times(source, divisor)}), raw AS (SELECT * FROM raw0{some}), pos AS (SELECT *, {x} AS x, {y} AS y FROM raw),
+    raw0 AS {'MATERIALIZED' if where else ''} ({times(source, divisor)}), raw AS (SELECT * FROM raw0{some}), pos AS (SELECT *, {x} AS x, {y} AS y FROM raw),
     sight AS (SELECT object_id, device_id, t_ms, reading_id FROM pos JOIN dev ON (x - cx) * (x - cx) + (y - cy) * (y - cy) <= r * r),
     brk AS (SELECT *, CASE WHEN lag(device_id) OVER w IS DISTINCT FROM device_id OR t_ms - lag(t_ms) OVER w > {gap} THEN 1 ELSE 0 END AS b
             FROM sight WINDOW w AS (PARTITION BY object_id ORDER BY t_ms, device_id)),
@@ -65,6 +66,14 @@ def base(plan: str = "corridor", r: float = 1.5, source: str = "events", divisor
     both_ AS (SELECT s.*, d.cx AS c2x, d.cy AS c2y, d.r AS r2, p.cx AS c1x, p.cy AS c1y, p.r AS r1 FROM span s JOIN dev d USING (device_id) LEFT JOIN dev p ON p.device_id = s.prev_device)"""
 
 
+def two_floors(flows: str, k: int, share: float | None = None) -> str:
+    """The k busiest places of two floors: even objects walk on the first, odd ones on the second,
+    whose places go on from 375. `flows` are the CTEs that make them."""
+    chosen = f" AND (p_partkey * 7919) % 375 < {3.75 * share}" if share else ""
+    every = " UNION ALL ".join(f"SELECT poi_id + {375 * f} AS poi_id, flow FROM ({base(share=share, where=f'object_id % 2 = {f}') + flows} SELECT poi_id, flow FROM flows)" for f in (0, 1))
+    return f"WITH flows AS ({every}), poi AS (SELECT p_partkey AS poi_id FROM part WHERE p_partkey < 750{chosen}) " + top(k)
+
+
 def snap(t: int, v: float = 1.1, ring: str = "annulus", active: str = "disc", slack: int = 0) -> str:
     hole1, hole2 = ("r1", "r2") if ring == "annulus" else (D(-1), D(-1))
     act1 = "r1" if active == "literal" else D(-1)

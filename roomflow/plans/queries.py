@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators import bounds, presence, regions, topology
-from ..sources.space import Space, tiles
+from ..sources.space import Space, keys, tiles
 from ..sources.store import SpanStore
 from . import topk
 
@@ -32,22 +32,26 @@ def bounded(space: Space, pois: DataFrame, boxed: DataFrame, flows: Callable[[Da
     try:
         nodes = bounds.at_driver(bounds.pack(leaf))
         members: dict[int, list] = defaultdict(list)
-        for p in pois.select("poi_id", *bounds.CORNERS, bounds.centre(bounds.SIDE).alias("node")).collect():  # places of a building
+        floor = bounds.floor_of(pois)
+        for p in pois.select("poi_id", *floor, *bounds.CORNERS, bounds.centre(bounds.SIDE, floor).alias("node")).collect():  # places of a building
             members[p.node].append(p)
         hull = {g: (min(p.x0 for p in own), min(p.y0 for p in own), max(p.x1 for p in own), max(p.y1 for p in own)) for g, own in members.items()}
-        met = {g: [n for n in nodes if n.x0 <= x1 and x0 <= n.x1 and n.y0 <= y1 and y0 <= n.y1] for g, (x0, y0, x1, y1) in hull.items()}
+        level = {g: own[0].floor if floor else None for g, own in members.items()}
+        met = {g: [n for n in nodes if (not floor or n.floor == level[g]) and n.x0 <= x1 and x0 <= n.x1 and n.y0 <= y1 and y0 <= n.y1] for g, (x0, y0, x1, y1) in hull.items()}
         groups = {g: (sum(n.n for n in met[g]), sorted(p.poi_id for p in own)) for g, own in members.items()}
         points = space.points(pois)
         several = "piece" in boxed.columns
 
         def expand(chosen: list[int]) -> dict[int, float]:
             cells = sorted({n.node for g in chosen for n in met[g]})
-            rows = [(p.poi_id, p.x0, p.y0, p.x1, p.y1) for g in chosen for p in members[g]]
-            places = spark.createDataFrame(rows, "poi_id long, x0 double, y0 double, x1 double, y1 double")
+            rows = [(p.poi_id, level[g], p.x0, p.y0, p.x1, p.y1) for g in chosen for p in members[g]]
+            places = spark.createDataFrame(rows, "poi_id long, floor int, x0 double, y0 double, x1 double, y1 double")
+            places = places if floor else places.drop("floor")
             own = leaf
             if len(cells) < len(nodes) <= bounds.MOST_NODES and len(cells) <= 256:  # else nearly all objects are asked
                 own = leaf.where(F.col("node").isin(cells))
-            boxes = boxed.select("object_id", *bounds.CORNERS).join(own.select("object_id"), "object_id", "left_semi") if several and own is not leaf else boxed.select("object_id", *bounds.CORNERS) if several else own
+            boxes = boxed.select("object_id", *floor, *bounds.CORNERS)
+            boxes = own if not several else boxes if own is leaf else boxes.join(own.select("object_id"), "object_id", "left_semi")
             pairs = bounds.meeting(places, boxes, ["poi_id"], ["object_id"])
             pairs = pairs.distinct() if several else pairs
             limit = bounds.upper(pairs) if bound == "count" else bounds.area_upper(places, boxes, pairs, points)
@@ -60,8 +64,8 @@ def bounded(space: Space, pois: DataFrame, boxed: DataFrame, flows: Callable[[Da
 
         work = topk.best_first(groups, expand, evaluate, k, first)
         if measure:
-            seen = pois.join(F.broadcast(_ids(space, list(work.flows))), "poi_id", "left_semi").select("poi_id", *bounds.CORNERS)
-            met_by = bounds.meeting(seen, boxed.select("object_id", *bounds.CORNERS), ["poi_id"], ["object_id"])
+            seen = pois.join(F.broadcast(_ids(space, list(work.flows))), "poi_id", "left_semi").select("poi_id", *floor, *bounds.CORNERS)
+            met_by = bounds.meeting(seen, boxed.select("object_id", *floor, *bounds.CORNERS), ["poi_id"], ["object_id"])
             work.objects, work.derived = leaf.count(), met_by.select("object_id").distinct().count()
         return work
     finally:
@@ -100,7 +104,7 @@ def interval_work(spans: DataFrame, space: Space, pois: DataFrame, ts: int, te:
     """The bounded search over an interval: one box an object, or a box for each of its pieces."""
     pieces = regions.piece_boxes(regions.interval(spans, space.devices(), ts, te, v_max)).persist()
     flows = _interval_flows(space, check)
-    lists = regions.coarse_boxes(pieces) if boxes == "coarse" else pieces.select("object_id", *bounds.CORNERS, F.lit(1).alias("piece"))
+    lists = regions.coarse_boxes(pieces) if boxes == "coarse" else pieces.select("object_id", *bounds.floor_of(pieces), *bounds.CORNERS, F.lit(1).alias("piece"))
     lists = lists.persist()
     try:
         return bounded(space, pois, lists, lambda points: flows(pieces, points), k, bound, first, measure)
@@ -133,11 +137,11 @@ def interval_top_k(spans: DataFrame, space: Space, pois: DataFrame, ts: int, te:
 def detected_only(spans: DataFrame, space: Space, pois: DataFrame, t: int, k: int) -> DataFrame:
     """Baseline without uncertainty: objects whose reader's circle touches the place at time t.
     Circles and places meet by the tiles they touch."""
-    seen = regions.with_readers(spans.where((F.col("t_start") <= t) & (F.col("t_end") >= t)), space.devices())
+    seen = regions.with_readers(spans.where((F.col("t_start") <= t) & (F.col("t_end") >= t)), space.devices()).withColumnsRenamed({"_f2": "floor"})
     near = "(greatest(x0, least(c2x, x1)) - c2x) * (greatest(x0, least(c2x, x1)) - c2x) + (greatest(y0, least(c2y, y1)) - c2y) * (greatest(y0, least(c2y, y1)) - c2y) <= r2 * r2"
-    circles = tiles(seen.select("object_id", "c2x", "c2y", "r2"), "(c2x - r2)", "(c2y - r2)", "(c2x + r2)", "(c2y + r2)")
-    places = tiles(pois.select("poi_id", *bounds.CORNERS), *bounds.CORNERS)
-    touched = circles.join(places, ["tx", "ty"]).where(near)
+    circles = tiles(seen.select("object_id", *bounds.floor_of(seen), "c2x", "c2y", "r2"), "(c2x - r2)", "(c2y - r2)", "(c2x + r2)", "(c2y + r2)")
+    places = tiles(pois.select("poi_id", *bounds.floor_of(pois), *bounds.CORNERS), *bounds.CORNERS)
+    touched = circles.join(places, keys(circles, places, "tx", "ty")).where(near)
     return topk.cut(touched.groupBy("poi_id").agg(F.count_distinct("object_id").cast("double").alias("flow")), pois, k)
 
 

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..operators import regions, tracking
 from ..sources.store import SpanStore
-from ..sources import readings
+from ..sources import generator, readings
 from ..sources.space import Space, share
 from . import queries as q
 from . import topk
@@ -29,22 +29,29 @@ class Workload:
     """Inputs of one data set at one detection range. Its spans are written once to a time index,
     which all queries read by partition pruning."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, source: str = "events", plan: str = "corridor", radius: float = RANGE, divisor: int = readings.HOUR, fraction: int = 100):
-        self.spark, self.space = spark, Space(spark, plan, radius)
+    def __init__(self, spark: SparkSession, sf_dir: str, source: str = "events", plan: str = "corridor", radius: float = RANGE, divisor: int = readings.HOUR, fraction: int = 100, walkers: int = 10_000, floors: int = 1):
+        self.spark, self.space = spark, Space(spark, plan, radius, floors=floors)
 
         def read(name: str) -> DataFrame:
             return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
-        times = readings.event_times(read("events"), divisor) if source == "events" else readings.shipment_times(read("lineitem"), read("orders"))
-        if fraction < 100:
-            times = times.where(F.col("object_id") % 100 < fraction)
-        self.times = times
-        self.readings = readings.sightings(times, self.space)
+        if source == "walkers":  # random waypoints, a sighting a second
+            generator.register(spark)
+            made = spark.read.format("indoor_walk").options(objects=walkers, seconds=3600, radius=radius, partitions=max(8, walkers // 500)).load()
+            self.times, self.readings = None, made
+        else:
+            self.times = self._times(read, source, divisor, fraction)
+            self.readings = readings.sightings(self.times, self.space)
         self.pois = self.space.pois(read("part")).persist()  # 375 rows
         self._boxes: dict[tuple[int, int], DataFrame] = {}
         self._records: DataFrame | None = None
         self._store: SpanStore | None = None
 
+    @staticmethod
+    def _times(read: Callable[[str], DataFrame], source: str, divisor: int, fraction: int) -> DataFrame:
+        times = readings.event_times(read("events"), divisor) if source == "events" else readings.shipment_times(read("lineitem"), read("orders"))
+        return times.where(F.col("object_id") % 100 < fraction) if fraction < 100 else times
+
     @property
     def records(self) -> DataFrame:
         if self._records is None:
@@ -115,32 +122,44 @@ def sweep_k(run: Callable[[int], DataFrame]) -> DataFrame:
     return run(max(KS)).select(settings.alias("setting"), "rank", "poi_id", "flow")
 
 
+#: Of each experiment: options of its workload, the settings it runs through, and what a setting is.
+EXPERIMENTS: dict[str, tuple[dict, tuple, str]] = {
+    "instant_k": ({}, KS, "k"),
+    "instant_share": ({}, SHARES, "percent"),
+    "instant_range": ({}, RANGES, "radius"),
+    "interval_range": ({}, RANGES, "radius"),
+    "interval_k": ({}, KS, "k"),
+    "interval_share": ({}, SHARES, "percent"),
+    "interval_objects": ({"source": "lineitem"}, FRACTIONS, "fraction"),
+    "interval_length": ({}, MINUTES, "minutes"),
+    "airport_instant_k": ({"source": "lineitem"}, KS, "k"),
+    "airport_instant_share": ({"source": "lineitem"}, SHARES, "percent"),
+    "airport_interval_k": ({"source": "lineitem"}, KS, "k"),
+    "airport_interval_share": ({"source": "lineitem"}, SHARES, "percent"),
+    "airport_interval_length": ({"source": "lineitem"}, MINUTES, "minutes"),
+}
+WALKERS = (10_000, 20_000, 30_000, 40_000, 50_000)  # fixed values: numbers of generated objects
+
+
+def at_setting(spark: SparkSession, sf_dir: str, name: str, value: object) -> tuple[Workload, dict]:
+    """The workload and the query's parameters at one setting of an experiment."""
+    options, _, what = EXPERIMENTS.get(name) or ({"source": "walkers"}, WALKERS, "walkers")
+    own = {what: value} if what in ("radius", "fraction", "walkers") else {}
+    return workload(spark, sf_dir, **options, **own), {} if own else {what: value}
+
+
 def experiments(spark: SparkSession, sf_dir: str, **how) -> dict[str, Callable[[], DataFrame]]:
     """The thirteen experiments by name; `how` chooses the method (method='bounded', boxes=...)."""
-    return {name: (lambda n=name, s=settings, run=run: sweep_k(run) if s is KS else sweep(s, run)) for name, (settings, run) in settings_of(spark, sf_dir, **how).items()}
-
-
-def settings_of(spark: SparkSession, sf_dir: str, **how) -> dict[str, tuple[tuple, Callable[[object], DataFrame]]]:
-    """Of each experiment the settings it runs through, and the query at one of them."""
-    snap = {k: v for k, v in how.items() if k in ("method", "box", "bound", "check")}
-    span = {k: v for k, v in how.items() if k in ("method", "boxes", "bound", "check")}
-
-    def of(**options) -> Workload:
-        return workload(spark, sf_dir, **options)
-
-    air = {"source": "lineitem"}
-    return {
-        "instant_k": (KS, lambda k: of().snapshot(k=k, **snap)),
-        "instant_share": (SHARES, lambda p: of().snapshot(percent=p, **snap)),
-        "instant_range": (RANGES, lambda r: of(radius=r).snapshot(**snap)),
-        "interval_range": (RANGES, lambda r: of(radius=r).interval(**span)),
-        "interval_k": (KS, lambda k: of().interval(k=k, **span)),
-        "interval_share": (SHARES, lambda p: of().interval(percent=p, **span)),
-        "interval_objects": (FRACTIONS, lambda f: of(fraction=f, **air).interval(**span)),
-        "interval_length": (MINUTES, lambda m: of().interval(minutes=m, **span)),
-        "airport_instant_k": (KS, lambda k: of(**air).snapshot(k=k, **snap)),
-        "airport_instant_share": (SHARES, lambda p: of(**air).snapshot(percent=p, **snap)),
-        "airport_interval_k": (KS, lambda k: of(**air).interval(k=k, **span)),
-        "airport_interval_share": (SHARES, lambda p: of(**air).interval(percent=p, **span)),
-        "airport_interval_length": (MINUTES, lambda m: of(**air).interval(minutes=m, **span)),
-    }
+
+    def runner(name: str) -> Callable[[], DataFrame]:
+        kind = "snapshot" if "instant" in name else "interval"
+        own = {k: v for k, v in how.items() if k in ("method", "bound", "check", "box" if kind == "snapshot" else "boxes")}
+
+        def run(value: object) -> DataFrame:
+            w, given = at_setting(spark, sf_dir, name, value)
+            return getattr(w, kind)(**given, **own)
+
+        _, settings, what = EXPERIMENTS[name]
+        return lambda: sweep_k(run) if what == "k" else sweep(settings, run)
+
+    return {name: runner(name) for name in EXPERIMENTS}

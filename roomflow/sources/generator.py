@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
@@ -22,11 +24,9 @@ class WalkReader(DataSourceReader):
         step = -(-self.n // self.parts)
         return [Objects(i, min(i + step, self.n)) for i in range(0, self.n, step)]
 
-    def read(self, part: Objects) -> Iterator[tuple]:
+    def read(self, part: Objects) -> Iterator[pa.RecordBatch]:
         """Random waypoints in the corridor plan: to a random room's door through the hallway, into
         the room, a stay, and back, at 1.1 m/s; a sighting each second inside a reader's circle."""
-        import numpy as np
-
         doors = np.array([(8.0 * (i % 50) + 4, 8.0 if i < 50 else 14.0) for i in range(100)])
         readers = np.vstack([doors, [(8.0 * (j + 4), 11.0) for j in range(43)]])
         for o in range(part.first, part.last):
@@ -47,8 +47,8 @@ class WalkReader(DataSourceReader):
             t = np.arange(self.seconds, dtype=np.float64)
             xy = np.column_stack([np.interp(t, times, [p[0] for p in path]), np.interp(t, times, [p[1] for p in path])])
             d2 = ((xy[:, None, :] - readers[None]) ** 2).sum(2)
-            for s, r in zip(*np.nonzero(d2 <= self.radius**2), strict=True):
-                yield (o, int(r), int(s) * 1000, o * self.seconds + int(s))
+            s, r = np.nonzero(d2 <= self.radius**2)
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(s), o)), pa.array(r.astype(np.int32)), pa.array(s * 1000), pa.array(o * self.seconds + s)], names=["object_id", "device_id", "t_ms", "reading_id"])
 
 
 class IndoorWalk(DataSource):

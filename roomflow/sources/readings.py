@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.walk import PLANS
-from .space import Space, tiles
+from .space import Space, keys, tiles
 
 HOUR = 720_000  # microseconds of `events` to a model millisecond: 30 days make 3600 s
 DENSE, FAST, RAPID = 4_320_000, 8_640_000, 17_280_000  # 600, 300 and 150 s
@@ -37,9 +37,11 @@ def sightings(times: DataFrame, space: Space) -> DataFrame:
     their circles touch, so a place meets the few readers of its tile by an equi-join."""
     at = walked(times, space.plan)
     at = at.withColumns({"tx": F.floor(F.col("x") / 8.0).cast("int"), "ty": F.floor(F.col("y") / 8.0).cast("int")})
+    if space.floors > 1:  # an object stays on its floor
+        at = at.withColumn("floor", (F.col("object_id") % space.floors).cast("int"))
     near = F.broadcast(tiles(space.devices(), "(cx - r)", "(cy - r)", "(cx + r)", "(cy + r)"))
     inside = "(x - cx) * (x - cx) + (y - cy) * (y - cy) <= r * r"
-    return at.join(near, ["tx", "ty"]).where(inside).select("object_id", "device_id", "t_ms", "reading_id")
+    return at.join(near, keys(at, near, "tx", "ty")).where(inside).select("object_id", "device_id", "t_ms", "reading_id")
 
 
 def from_events(events: DataFrame, space: Space, divisor: int = HOUR) -> DataFrame:
