@@ -191,7 +191,7 @@ for _name, _how in {
     "snapshot_topk_exhaustive": {}, "snapshot_topk_bounded": {"method": "bounded"}, "snapshot_topk_bounded_merge": {"method": "bounded", "box": "merge"}, "snapshot_topk_bounded_area": {"method": "bounded", "bound": "area"},
 }.items():
     query(o.snapshot_top(T, K, share=4), _name)(lambda spark, d, how=_how: events(spark, d).snapshot(k=K, t=T, **how))
-    if _how:
+    if _how or _name == "snapshot_topk_exhaustive":
         query(o.snapshot_top(T, K), f"{_name}_all")(lambda spark, d, how=_how: events(spark, d).snapshot(k=K, percent=100, t=T, **how))
 for _name, _how in {"snapshot_topk_active": {}, "snapshot_topk_active_bounded": {"method": "bounded"}}.items():
     query(o.snapshot_top(T_ACTIVE, K, share=10), _name)(lambda spark, d, how=_how: events(spark, d).snapshot(k=K, percent=10, t=T_ACTIVE, **how))
@@ -347,10 +347,10 @@ for _name, _how in {"exhaustive": {}, "bounded_coarse": {"method": "bounded", "b
     query(o.interval_top(GTS, GTE, K, share=10, **GRID), f"lattice_interval_topk_{_name}")(
         lambda spark, d, how=_how: q.interval_top_k((w := lattice(spark, d)).between(GTS, GTE), w.space, share(w.pois, 10), GTS, GTE, K, **how)
     )
-
-
-    if _how:
-        query(o.interval_top(TS, TE, K), f"interval_topk_{_name}_all")(lambda spark, d, how=_how: events(spark, d).interval(k=K, percent=100, minutes=10, **how))
+    query(o.interval_top(TS, TE, K), f"interval_topk_{_name}_all")(lambda spark, d, how=_how: events(spark, d).interval(k=K, percent=100, minutes=10, **how))
+    query(o.interval_top(GTS, GTE, K, **GRID), f"lattice_interval_topk_{_name}_all")(
+        lambda spark, d, how=_how: q.interval_top_k((w := lattice(spark, d)).between(GTS, GTE), w.space, w.pois, GTS, GTE, K, **how)
+    )
 
 
 def _boxed(w: Workload, ts: int, te: int) -> DataFrame:
