@@ -128,7 +128,7 @@ class CharCnn:
         return out
 
 
-def train(windows: list[bytes], labels: list[int], recall: float = 0.98, epochs: int = 6, batch: int = 64, seed: int = 7) -> CharCnn:
+def train(windows: list[bytes], labels: list[int], recall: float = 0.98, epochs: int = 12, batch: int = 64, seed: int = 7) -> CharCnn:
     """Adam on the logistic loss over three quarters of the findings. On the last quarter, a
     logistic fit calibrates the scores, and of the thresholds that keep `recall` of the true
     findings the highest is taken, whatever precision that costs."""
@@ -181,6 +181,16 @@ def made_findings(n: int, seed: int = 11, inside: bool = False) -> tuple[list[by
     def word(k: int) -> str:
         return "".join(syllables[i] for i in rng.integers(0, len(syllables), k))
 
+    def spoken() -> str:  # consonants and vowels in turn, unlike any format's random letters
+        return "".join(("bcdfghklmnprstvwz", "aeiou")[k % 2][int(rng.integers(0, (17, 5)[k % 2]))] for k in range(int(rng.integers(3, 11))))
+
+    def named(joint: str) -> str:
+        parts = [word(int(rng.integers(1, 4))) if rng.random() < 0.5 else spoken() for _ in range(int(rng.integers(2, 5)))]
+        return joint.join([*parts, *([str(int(rng.integers(0, 2100)))] if rng.random() < 0.4 else [])]).rjust(16, "a")
+
+    def ending() -> str:
+        return (".html", ".com", ".org", ".pdf", ".example.com", "/", "")[int(rng.integers(0, 7))]
+
     secret = [
         lambda: "ghp_" + pick(mixed, 36), lambda: "xoxb-" + pick(digits, 11) + "-" + pick(mixed, 24), lambda: "sk_live_" + pick(mixed, 24),
         lambda: "AIza" + pick(mixed + "_-", 35), lambda: "eyJ" + pick(mixed, 30) + "." + pick(mixed + "_-", 60), lambda: pick(mixed + "+/", 40),
@@ -190,6 +200,9 @@ def made_findings(n: int, seed: int = 11, inside: bool = False) -> tuple[list[by
         lambda: word(int(rng.integers(5, 9))), lambda: word(2) + "/" + word(3) + "/" + word(2) + ".html", lambda: word(2) + "." + pick(digits, 2) + "." + word(3) + ".com",
         lambda: pick(digits, 16), lambda: "20" + pick(digits, 2) + "-0" + pick(digits, 1) + "-1" + pick(digits, 1) + "T0" + pick(digits, 1) + "-00-00", lambda: word(3).upper() + "-" + word(3).upper(),
         lambda: "-" * 20, lambda: "=" * int(rng.integers(16, 40)), lambda: "." * 18, lambda: word(3).capitalize() + "_" + word(3),
+        # names that people write: words joined by signs, now and then a number, a host, an ending
+        lambda: named("-"), lambda: named("_"), lambda: named("/") + ending(), lambda: named("-") + "/" + named("-") + ending(), lambda: "www." + named("-") + "." + named("") + ending(),
+        lambda: "".join(spoken().capitalize() for _ in range(int(rng.integers(3, 6)))), lambda: named(".") + ending(),
     ]
     windows, labels = [], []
     for i in range(n):

@@ -44,6 +44,22 @@ def test_pages(spark, tmp_path):
     assert warc.round_trip(spark, df.limit(0)).count() == 0
 
 
+def test_long_pages(spark, tmp_path):
+    """A payload longer than an archive, columns of clashing names, repeated rows."""
+    rows = [(1, "u", "x" * 3_000_000, "a"), (1, "u", "x" * 3_000_000, "b"), (2, "u", "y", "c")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string, sha1 string").withColumns({"payload_bytes": F.lit(1), "first_id": F.lit(1)})
+    folder = str(tmp_path / "w")
+    manifest = warc.write_archives(df, folder, archive_bytes=1 << 20)
+    back = warc.read_archives(manifest, folder).toPandas()
+    assert sorted(back.payload_bytes) == [1, 3_000_000, 3_000_000] and set(back.record_type) == {"response"} and manifest.count() >= 2
+
+
+def test_every_archive_has_a_dictionary():
+    for records in ([b"one"], [b"same"] * 9, [b"", b"q"], [b"record %d of many" % i for i in range(99)]):
+        data = warc.pack_archive(records, 2048)
+        assert int.from_bytes(data[:4], "little") == warc.DICT_MAGIC and list(warc.unpack_archive(io.BytesIO(data))) == records
+
+
 def test_pages_table(spark, sf):
     pages = pd.read_parquet(f"{sf}/pages.parquet")
     out = queries.op1_warc_archives(spark, sf).toPandas().merge(pages, on="page_id")
@@ -161,6 +177,16 @@ def test_urls(spark):
     assert url_filter.filter_urls(pages.limit(0), queries.RULES, listed.limit(0)).count() == 0
 
 
+def test_odd_urls(spark):
+    """Repeated rows each get their verdict; very long addresses are judged whole."""
+    long = "http://x.net/" + "a" * 200_000
+    pages = spark.createDataFrame([(1, long), (1, long), (2, long + "b"), (3, long + "/?q")], "page_id long, url string").withColumns({"host": F.lit("h"), "_url": F.lit("v")})
+    listed = spark.createDataFrame([(long.removeprefix("http://"),)] * 2, "canonical_url string")
+    for size in (32 << 20, 0):
+        out = [(r.page_id, r.host, r.verdict) for r in url_filter.filter_urls(pages, queries.RULES, listed, broadcast_bytes=size).collect()]
+        assert sorted(out) == [(1, "x.net", "block"), (1, "x.net", "block"), (2, "x.net", "allow"), (3, "x.net", "block")]
+
+
 def test_bloom_has_no_misses(spark):
     keys = spark.range(3000).select(F.concat(F.lit("k"), "id").alias("u"))
     asked = spark.range(2000, 9000).select(F.concat(F.lit("k"), "id").alias("u"))

@@ -129,6 +129,38 @@ def test_scan(spark, odd_docs, no_docs):
     assert secrets.scan(odd_docs, net).count() == 12 and secrets.scan(no_docs, secrets.fit(no_docs, made=200)).count() == 0
 
 
+def plain_spans(text):
+    """The three patterns as the contract words them, one kind after the other."""
+    out = []
+    for kind, (name, pattern, group, least) in enumerate((("assign", r"""(?:[Pp][Aa][Ss][Ss][Ww][Oo][Rr][Dd]|[Pp][Aa][Ss][Ss][Ww][Dd]|[Ss][Ee][Cc][Rr][Ee][Tt]|[Tt][Oo][Kk][Ee][Nn]|[Aa][Pp][Ii]_?[Kk][Ee][Yy])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", 1, 8), ("access", "AKIA[A-Z0-9]+", 0, 16), ("hex", "[0-9a-f]+", 0, 32))):
+        out += [(m.start(), kind, f"{name}:{m.start()}:{m.end()}") for m in re.finditer(pattern, text) if len(m.group(group)) >= least]
+    return [x for _, _, x in sorted(out)]
+
+
+def test_base_spans_of_the_table(spark):
+    sf = "/root/testdata/sf0.01"  # the smallest table holds few secrets
+    docs, out = pd.read_parquet(f"{sf}/documents.parquet"), queries.op3_secret_scan(spark, sf).toPandas().set_index("doc_id")
+    assert len(out) == len(docs) and out[["n_assign", "n_access", "n_hex"]].sum().sum() > 0
+    for doc, text in zip(docs.doc_id, docs.text, strict=True):
+        want, row = plain_spans(text or ""), out.loc[doc]
+        assert row.base_sha256 == hashlib.sha256(",".join(want).encode()).hexdigest()
+        assert [row.n_assign, row.n_access, row.n_hex] == [sum(x.startswith(k) for x in want) for k in ("assign:", "access:", "hex:")]
+        assert set(want) <= set(row.spans.split(",")) | {""} and len(row.spans.split(",")) - (not row.spans) == len(want) + row.n_learned
+
+
+def test_planted_secrets(spark):
+    """Keys without a telling word in front, in formats that the patterns do not know, are found by
+    the network; ordinary long runs are left alone."""
+    rng = np.random.default_rng(21)
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    keys = ["ghp_" + "".join(letters[i] for i in rng.integers(0, 62, 36)) for _ in range(60)] + ["".join(letters[i] for i in rng.integers(0, 62, 40)) for _ in range(60)]
+    plain = [f"die-unabhaengigkeitserklaerung/kapitel-{i}/abschnitt.html" for i in range(60)] + [f"www.beispiel-seite-{i}.example.com" for i in range(60)]
+    rows = [(i, f"please look at {x} before the day ends") for i, x in enumerate(keys + plain)]
+    net = secrets.train(*secrets.made_findings(4000))
+    out = secrets.scan(spark.createDataFrame(rows, "doc_id long, text string"), net).toPandas().set_index("doc_id")
+    assert (out.n_learned[range(120)] > 0).mean() >= 0.95 and (out.n_learned[range(120, 240)] > 0).mean() <= 0.05
+
+
 # repeated substrings
 
 def plain_repeats(texts, window, later):
@@ -217,6 +249,27 @@ def test_gamma_quantiles():
     assert np.allclose(1 - (1 + x) * np.exp(-x), (np.arange(65536) + 0.5) / 65536, atol=1e-9)
 
 
+def test_likeness_of_the_table(spark, sf, docs):
+    """near_edited and near_next against the exact generalised Jaccard similarity of every pair."""
+    out = queries.op5_fingerprints(spark, sf).toPandas().set_index("doc_id")
+    down = docs.sort_values("doc_id", ascending=False)
+    texts, ids = [t or "" for t in down.text], down.doc_id.tolist()
+    errors = []
+    for doc, text, after in zip(ids, texts, texts[1:] + texts[:1], strict=True):
+        k = len(text) // 3
+        for name, other in (("near_edited", text[: len(text) - k] + after[:k]), ("near_next", after)):
+            a, b = fingerprints.terms(text), fingerprints.terms(other)
+            union = sum((a | b).values())
+            errors.append(out.loc[doc, name] - (sum((a & b).values()) / union if union else 1.0))
+    assert abs(np.mean(errors)) < 0.01 and np.std(errors) < 0.06
+
+
+def test_next_of_repeated_ids(spark):
+    df = spark.createDataFrame([(1, "a b"), (1, "c d"), (1, "a b"), (0, "a b")], "doc_id long, text string")
+    got = sorted((r.doc_id, r.n_chars, r.near_next) for r in fingerprints.compare_with_next(df).collect())
+    assert got == [(0, 3, 0.0), (1, 3, 0.0), (1, 3, 1.0), (1, 3, 1.0)]  # c d, a b, a b, then 0's a b
+
+
 def test_next_documents(spark, sf, docs):
     out = queries.op5_fingerprints(spark, sf).toPandas().set_index("doc_id")
     down = docs.sort_values("doc_id", ascending=False).text.tolist()
