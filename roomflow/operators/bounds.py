@@ -9,7 +9,6 @@ with all.
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 SIDE = 16.0  # metres; the lattice cells of the lowest nodes
@@ -112,8 +111,3 @@ def list_sizes(pois: DataFrame, boxes: DataFrame) -> DataFrame:
     """poi_id, length of the join list, 0 for places that nothing meets."""
     out = pois.select("poi_id").join(upper(join_list(pois, boxes)), "poi_id", "left")
     return out.select("poi_id", F.coalesce("bound", F.lit(0)).cast("long").alias("list_size"))
-
-
-def ranked(flows: DataFrame) -> DataFrame:
-    """Rank by flow, ties by id."""
-    return flows.withColumn("rank", F.row_number().over(W.orderBy(F.desc("flow"), F.asc("poi_id"))))

@@ -42,11 +42,3 @@ def sightings(times: DataFrame, space: Space) -> DataFrame:
     near = F.broadcast(tiles(space.devices(), "(cx - r)", "(cy - r)", "(cx + r)", "(cy + r)"))
     inside = "(x - cx) * (x - cx) + (y - cy) * (y - cy) <= r * r"
     return at.join(near, keys(at, near, "tx", "ty")).where(inside).select("object_id", "device_id", "t_ms", "reading_id")
-
-
-def from_events(events: DataFrame, space: Space, divisor: int = HOUR) -> DataFrame:
-    return sightings(event_times(events, divisor), space)
-
-
-def from_lineitem(lineitem: DataFrame, orders: DataFrame, space: Space) -> DataFrame:
-    return sightings(shipment_times(lineitem, orders), space)
