@@ -8,8 +8,6 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-BINS = 4096
-
 
 def capped_targets(sizes: list[int], weights: list[float], share: float, cap: float) -> list[float]:
     """Splits share * sum(sizes) by weight; a target stops at cap times its own size, and the

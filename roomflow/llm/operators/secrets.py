@@ -16,7 +16,6 @@ from ..common import small_batches, text_slices
 
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
-HEX = re.compile(r"[0-9a-f]+")
 LONG_HEX = re.compile(r"[0-9a-f]{32,}")  # same runs: a run is taken from its start or not at all
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_=.-]{16,}")
 PART = re.compile(r"[A-Za-z0-9+_-]{16,}")  # of a candidate, between delimiters
