@@ -15,14 +15,14 @@ def _both_ways(edges: DataFrame) -> DataFrame:
 def _large_star(edges: DataFrame) -> DataFrame:
     """Hangs each node's larger neighbours on the smallest node around it."""
     sym = _both_ways(edges)
-    low = sym.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
+    low = staged(sym.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m")), "lows")
     return sym.join(low, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
 
 
 def _small_star(edges: DataFrame) -> DataFrame:
     """Hangs each node and its smaller neighbours on the smallest of them."""
     down = edges.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
-    low = down.groupBy("a").agg(F.min("b").alias("m"))
+    low = staged(down.groupBy("a").agg(F.min("b").alias("m")), "lows")
     others = down.join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
     return others.unionByName(low.select("a", F.col("m").alias("b"))).where("a <> b").distinct()
 
@@ -35,8 +35,9 @@ def components(edges: DataFrame) -> DataFrame:
     round at most. The driver sees a count and a checksum.
     """
     edges, before = edges.where("a <> b"), None
+    # minima are staged, or the planner could not split the joins at the centre of a large star
     while True:
-        edges = staged(_small_star(_large_star(edges)), "components")
+        edges = staged(_small_star(staged(_large_star(edges), "stars")), "components")
         now = edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
         if now == before or not now[0]:
             break
