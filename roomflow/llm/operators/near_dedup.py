@@ -282,7 +282,7 @@ def near_classes(docs: DataFrame, words: int = 5, percent: int = 80, id_col: str
     sets = sets_of(staged(left.select("cls").distinct(), "ends"))
     left = left.join(regs.select("cls", "n", "regs"), "cls").join(sets, "cls").repartition(parts, "key", "i", "j").sortWithinPartitions(*order)
     new = left.mapInArrow(_within(percent, exact=True), "a long, b long")
-    labels = components(links.unionByName(staged(new.repartition("a"), "links")))
+    labels = components(links.unionByName(staged(new.repartition("a", "b"), "links")))
 
     low = classes.join(labels.withColumnRenamed("node", "cls"), "cls", "left").withColumn("component", F.coalesce("component", "cls")).select("set_hash", "component", "low")
     low = staged(low, "lows")
