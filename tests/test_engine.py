@@ -162,6 +162,35 @@ def test_box_joins(spark):
     assert sorted(map(tuple, bounds.meeting(a, b, ["poi_id"], ["object_id"]).collect())) == want and len(want) > 30
 
 
+def test_blocks_equal_points(spark, sf):
+    """What pieces and regions hold by whole blocks of points is what they hold point by point."""
+    w = Workload(spark, sf)
+    points = w.space.points(w.pois)
+    for exclude in (False, True):
+        pieces = regions.interval(w.between(1_500_000, 2_100_000), w.space.devices(), 1_500_000, 2_100_000, exclude_ranges=exclude)
+        want = set(map(tuple, presence.covered(presence.interval_hits(pieces, points)).collect()))
+        assert want == set(map(tuple, presence.covered(presence.interval_masks(pieces, points)).collect())) and want
+    r = regions.snapshot(w.at(1_800_000), w.space.devices(), 1_800_000)
+    want = {tuple(x) for x in presence.snapshot_hits(r, points).groupBy("poi_id").count().collect()}
+    assert want == {tuple(x) for x in presence.snapshot_masks(r, points).groupBy("poi_id").agg(F.sum(F.bit_count("mask"))).where("2 > 1").collect() if x[1]}
+
+
+@pytest.mark.parametrize("name", ["sweep_interval_objects", "sweep_interval_objects_bounded"])
+def test_one_index_a_sweep(spark, sf, name, monkeypatch):
+    """Settings of a sweep over objects read one index."""
+    workloads._kept.cache_clear()
+    written, write = [], SpanStore.write.__func__
+    monkeypatch.setattr(SpanStore, "write", classmethod(lambda cls, *a, **k: (written.append(1), write(cls, *a, **k))[1]))
+    assert catalogue.QUERIES[name](spark, sf).count() == 25 and len(written) == 1
+
+
+def test_one_pass_for_all_shares(spark, sf, monkeypatch):
+    """Flows of the exhaustive sweep over shares are computed once."""
+    asked, own = [], q.interval_top_k
+    monkeypatch.setattr(q, "interval_top_k", lambda *a, **k: (asked.append(1), own(*a, **k))[1])
+    assert catalogue.QUERIES["sweep_airport_interval_share"](spark, sf).count() == 25 and len(asked) == 1
+
+
 def test_speeding_gap_is_empty(spark):
     df = spark.createDataFrame([(1, 0, 0, 0, 1, 1, None, None, None, -1, 0), (1, 40, 1000, 1000, 1, 2, 0, 0, 0, 0, 1000)], merge.SPANS)
     p = regions.interval(df, Space(spark).devices(), 0, 1000).where("kind = 'gap'").first()
