@@ -191,6 +191,16 @@ def test_one_pass_for_all_shares(spark, sf, monkeypatch):
     assert catalogue.QUERIES["sweep_airport_interval_share"](spark, sf).count() == 25 and len(asked) == 1
 
 
+@pytest.mark.parametrize("name", ["door_distances", "lattice_door_distances"])
+def test_doors_come_from_a_table(spark, sf, name):
+    assert any("events.parquet" in f for f in catalogue.QUERIES[name](spark, sf).inputFiles())
+
+
+def test_aggregate_needs_no_python(spark, sf):
+    plan = catalogue.QUERIES["interval_presence_by_aggregate"](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "ArrowAggregatePython" not in plan and "AggregateInPandas" not in plan
+
+
 def test_speeding_gap_is_empty(spark):
     df = spark.createDataFrame([(1, 0, 0, 0, 1, 1, None, None, None, -1, 0), (1, 40, 1000, 1000, 1, 2, 0, 0, 0, 0, 1000)], merge.SPANS)
     p = regions.interval(df, Space(spark).devices(), 0, 1000).where("kind = 'gap'").first()
