@@ -15,7 +15,7 @@ from roomflow.plans import queries as q
 from roomflow.plans import topk, workloads
 from roomflow.plans.queries import interval_top_k, snapshot_top_k
 from roomflow.plans.workloads import Workload
-from roomflow.sources import generator
+from roomflow.sources import generator, readings
 from roomflow.sources.space import Space, share
 from roomflow.sources.store import SpanStore
 from roomflow.streaming import merge
@@ -201,6 +201,21 @@ def test_aggregate_needs_no_python(spark, sf):
     assert "ArrowAggregatePython" not in plan and "AggregateInPandas" not in plan
 
 
+@pytest.mark.parametrize("options", [{}, {"plan": "grid"}, {"source": "lineitem"}], ids=str)
+def test_no_filter_repeats_the_walk(spark, sf, options):
+    """A walker's place is arithmetic of some length; no derived filter or join condition holds it again."""
+    plan = Workload(spark, sf, **options).readings._jdf.queryExecution().executedPlan().toString()
+    cycle = "64000" if options.get("plan") == "grid" else "40000"
+    assert cycle in plan
+    assert not [line for line in plan.splitlines() if ("Join" in line or "Filter" in line) and cycle in line]
+
+
+def test_a_null_time_is_nowhere(spark):
+    """Of rows without object or time there are no sightings, at no place, the first tile's neither."""
+    df = spark.createDataFrame([(None, 0, 1), (0, None, 2), (0, 0, 3)], "object_id long, t_ms long, reading_id long")
+    assert {r.reading_id for r in readings.sightings(df, Space(spark)).collect()} == {3}
+
+
 def test_speeding_gap_is_empty(spark):
     df = spark.createDataFrame([(1, 0, 0, 0, 1, 1, None, None, None, -1, 0), (1, 40, 1000, 1000, 1, 2, 0, 0, 0, 0, 1000)], merge.SPANS)
     p = regions.interval(df, Space(spark).devices(), 0, 1000).where("kind = 'gap'").first()
