@@ -361,3 +361,39 @@ def test_windows(spark, sf):
     for (b, d), n in list(got.items())[:40]:
         own = seen[(seen.device_id == d) & (seen.t_ms >= b * 1000) & (seen.t_ms < b * 1000 + 600_000)]
         assert n == own.object_id.nunique()
+
+
+ASKED = [(1_500_000, 2_100_000, 100), (900_000, 2_700_000, 100), (1_000_000, 1_000_500, 100), (900_000, 2_700_000, 40)]
+
+
+def test_pieces_of_several_intervals(spark, sf):
+    """One pass gives each interval the pieces that it has by itself, each with its box."""
+    w = Workload(spark, sf)
+    made = regions.intervals(w.spans, [(ts, te, F.col("object_id") % 100 < of) for ts, te, of in ASKED])
+    made = regions.boxed_once(regions.placed(made, w.space.devices())).persist()
+    names = ["object_id", "kind", "c1x", "c1y", "c2x", "c2y", "budget", "clip1", "clip2", "d1", "d2", *bounds.CORNERS]
+    for i, (ts, te, of) in enumerate(ASKED):
+        own = regions.piece_boxes(regions.interval(w.between(ts, te).where(F.col("object_id") % 100 < of), w.space.devices(), ts, te))
+        got = [tuple(r) for r in made.where(F.shiftright("of", i).bitwiseAND(1) == 1).select(*names).collect()]
+        assert sorted(got, key=str) == sorted((tuple(r) for r in own.select(*names).collect()), key=str) and got
+    assert made.count() < sum(made.where(F.shiftright("of", i).bitwiseAND(1) == 1).count() for i in range(4))
+
+
+@pytest.mark.parametrize("boxes", ["coarse", "fine"])
+def test_searches_in_one_go(spark, sf, boxes):
+    """Searches that share pieces, lists and flows answer as each does by itself."""
+    w = Workload(spark, sf)
+    asked = [(*a, share(w.pois, p)) for a, p in zip(ASKED, (4, 10, 100, 100), strict=True)]
+    for own, work in zip(asked, q.interval_works(w.spans, w.space, asked, 5, boxes), strict=True):
+        ts, te, of, pois = own
+        alone = q.interval_work(w.between(ts, te).where(F.col("object_id") % 100 < of), w.space, pois, ts, te, 5, boxes)
+        assert (work.flows, work.places, work.groups, work.opened, work.lists, work.rounds) == (alone.flows, alone.places, alone.groups, alone.opened, alone.lists, alone.rounds)
+
+
+@pytest.mark.parametrize("name", ["sweep_interval_objects_bounded"])
+def test_one_pass_a_bounded_sweep(spark, sf, name, monkeypatch):
+    """A bounded sweep over an interval deals its pieces once, not once a setting, and joins no boxes by a shuffle."""
+    read, own = [], SpanStore.between
+    monkeypatch.setattr(SpanStore, "between", lambda *a: (read.append(1), own(*a))[1])
+    settings = {r.setting for r in catalogue.QUERIES[name](spark, sf).collect()}
+    assert len(settings) in (5, 6) and len(read) == 1
