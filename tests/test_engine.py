@@ -390,7 +390,7 @@ def test_searches_in_one_go(spark, sf, boxes):
         assert (work.flows, work.places, work.groups, work.opened, work.lists, work.rounds) == (alone.flows, alone.places, alone.groups, alone.opened, alone.lists, alone.rounds)
 
 
-@pytest.mark.parametrize("name", ["sweep_interval_objects_bounded", "sweep_airport_interval_length_bounded"])
+@pytest.mark.parametrize("name", ["sweep_interval_objects_bounded", "sweep_airport_interval_length_bounded", "sweep_airport_interval_share_bounded"])
 def test_one_pass_a_bounded_sweep(spark, sf, name, monkeypatch):
     """A bounded sweep over an interval deals its pieces once, not once a setting, and joins no boxes by a shuffle."""
     read, own = [], SpanStore.between
